@@ -7,6 +7,12 @@ from pyspark.sql import DataFrame, SparkSession
 from tracewalk.llm.common import table
 
 
+def op1_jpeg_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracewalk.llm.media import media_columns
+
+    return media_columns(table(spark, sf_dir, "documents"))
+
+
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracewalk.llm.tokens import count_tokens
 
@@ -15,6 +21,7 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict:
     return {
+        "op1_jpeg_media": op1_jpeg_media,
         "op8_token_counts": op8_token_counts,
     }
 
