@@ -9,13 +9,16 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from tracewalk.session import ship
 
 #: Bytes of text that one numpy step handles at most (a longer single text forms a step of its own).
 STEP_BYTES = 2 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    return ship(spark).read.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def checkpoint_dir(spark: SparkSession) -> str:
@@ -38,6 +41,11 @@ def written(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def bounded(df: DataFrame, rows: int) -> DataFrame:
+    """df marked for broadcast if it has `rows` rows at most; else as it is, so that the join shuffles."""
+    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
+
+
 def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """UTF-8 bytes of a string array and its n+1 offsets; a null is an empty text."""
     if isinstance(column, pa.ChunkedArray):
@@ -113,12 +121,12 @@ def span_hashes(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndar
     return mix((sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64))
 
 
-def words(data: np.ndarray, offsets: np.ndarray, lower: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Words [^ tab..CR]+ of the texts: 64-bit hashes, starts, ends, and the n+1 offsets of each text's words."""
+def words(data: np.ndarray, offsets: np.ndarray, lower: bool = True, gaps: np.ndarray = _SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Words of the texts (by default [^ tab..CR]+; gaps: which bytes part them): 64-bit hashes, starts, ends, and the n+1 offsets of each text's words."""
     if not len(data):
         none = np.zeros(0, np.int64)
         return none.astype(np.uint64), none, none, np.zeros(len(offsets), np.int64)
-    space = _SPACE[data]
+    space = gaps[data]
     before = np.empty(len(data) + 1, bool)
     before[1:] = space
     before[0] = True

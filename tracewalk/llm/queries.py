@@ -13,6 +13,18 @@ def op1_jpeg_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media_columns(table(spark, sf_dir, "documents"))
 
 
+def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracewalk.llm.toxicity import toxicity
+
+    return toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op5_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracewalk.llm.urls import filter_urls
+
+    return filter_urls(table(spark, sf_dir, "pages"))
+
+
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracewalk.llm.tokens import count_tokens
 
@@ -22,6 +34,8 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict:
     return {
         "op1_jpeg_media": op1_jpeg_media,
+        "op3_toxicity": op3_toxicity,
+        "op5_url_filter": op5_url_filter,
         "op8_token_counts": op8_token_counts,
     }
 
