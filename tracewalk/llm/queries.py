@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from tracewalk.llm.common import table
 
@@ -25,18 +26,39 @@ def op5_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return filter_urls(table(spark, sf_dir, "pages"))
 
 
+def op6_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracewalk.llm.language import identify
+
+    return identify(table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")).select("doc_id", "language", "text_language", F.round("confidence", 6).alias("confidence"), "accepted")
+
+
+def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracewalk.llm.licenses import scan
+
+    return scan(table(spark, sf_dir, "documents")).select("doc_id", "n_blocks", "licenses")
+
+
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracewalk.llm.tokens import count_tokens
 
     return count_tokens(table(spark, sf_dir, "documents"))
 
 
+def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracewalk.llm.decontaminate import contamination
+
+    return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def queries() -> dict:
     return {
         "op1_jpeg_media": op1_jpeg_media,
         "op3_toxicity": op3_toxicity,
         "op5_url_filter": op5_url_filter,
+        "op6_language": op6_language,
+        "op7_license_scan": op7_license_scan,
         "op8_token_counts": op8_token_counts,
+        "op10_decontamination": op10_decontamination,
     }
 
 
