@@ -75,6 +75,22 @@ def steps(batches: Iterator[pa.RecordBatch], text: str, most: int = STEP_BYTES)
             at = to
 
 
+def fold(data: np.ndarray) -> np.ndarray:
+    """UTF-8 bytes with the capitals of Latin-1 and basic Cyrillic letters made small (A to Z are left to the word tables)."""
+    if not len(data) or not (data >= 0xC3).any():
+        return data
+    out = data.copy()
+    lead, tail = data[:-1], data[1:]
+    latin = np.flatnonzero((lead == 0xC3) & (tail >= 0x80) & (tail <= 0x9E) & (tail != 0x97)) + 1
+    out[latin] += 0x20
+    near = np.flatnonzero((lead == 0xD0) & (tail >= 0x90) & (tail <= 0x9F)) + 1
+    out[near] += 0x20
+    far = np.flatnonzero((lead == 0xD0) & (tail >= 0xA0) & (tail <= 0xAF)) + 1
+    out[far] -= 0x20
+    out[far - 1] = 0xD1
+    return out
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """Finaliser of 64-bit hashes (multiply-xorshift)."""
     x = x.astype(np.uint64, copy=True)

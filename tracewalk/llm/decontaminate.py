@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import shingles, steps, text_bytes, words
+from tracewalk.llm.common import fold, shingles, steps, text_bytes, words
 
 K1, B, THRESHOLD, BLOCK, QUESTION, ANSWER, SHARD = 1.2, 0.75, 0.5, 8, 0.6, 0.6, 50_000
 _GAPS = np.ones(256, bool)
@@ -32,7 +32,7 @@ _SENTENCE = re.compile(r"(?<=[.!?])\s+")
 
 def _word_hashes(texts: list[str]) -> list[np.ndarray]:
     data, offsets = text_bytes(pa.array(texts, pa.string()))
-    word, _, _, at = words(data, offsets, gaps=_GAPS)
+    word, _, _, at = words(fold(data), offsets, gaps=_GAPS)
     return [word[a:b] for a, b in zip(at[:-1], at[1:], strict=True)]
 
 
@@ -204,7 +204,7 @@ def _scan(df: DataFrame, index: ItemIndex, text: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches, "__text"):
             data, offsets = text_bytes(batch.column(place))
-            word, _, _, at = words(data, offsets, gaps=_GAPS)
+            word, _, _, at = words(fold(data), offsets, gaps=_GAPS)
             owner, first, last = passages(at, index.span)
             hits: list[list] = [[] for _ in range(batch.num_rows)]
             term = index.term_of(word)

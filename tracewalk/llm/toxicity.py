@@ -1,6 +1,7 @@
 """Toxicity by a factorization machine over hashed terms.
 
-Terms are lower-cased words and their openings of 5 and 8 bytes, hashed into 2^BITS buckets. Document counts of every bucket
+Terms are lower-cased words and their openings of 5, 7 and 9 bytes, hashed into 2^BITS buckets; a repeated term also counts as a
+second one. Document counts of every bucket
 for each label, over all rows of the fitting sample, select the most telling buckets; the machine learns a weight and a
 vector for each of them, so that pairs of terms count beyond the sum of both.
 
@@ -19,28 +20,41 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import bounded, prefix_sums, span_hashes, steps, text_bytes, words
+from tracewalk.llm.common import bounded, fold, prefix_sums, span_hashes, steps, text_bytes, words
 from tracewalk.llm.common import _LOWER  # noqa: PLC2701
 
-BITS, SELECTED, FACTORS, FIT_ROWS = 20, 4096, 8, 40_000
+BITS, SELECTED, FACTORS, FIT_ROWS, OFTEN = 20, 4096, 8, 40_000, 3
 _GAPS = np.ones(256, bool)
 _GAPS[48:58] = _GAPS[65:91] = _GAPS[97:123] = _GAPS[128:] = False
 
 
 def terms(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Bucket of every term and the text it belongs to (with repeats)."""
+    data = fold(data)
     word, start, end, at = words(data, offsets, gaps=_GAPS)
     text = np.repeat(np.arange(len(at) - 1), np.diff(at))
     parts, owners = [word], [text]
     if len(start):
         sums = prefix_sums(data, _LOWER)
-        for n in (5, 8):
+        for n in (5, 7, 9):
             long = np.flatnonzero(end - start > n)
             parts.append(span_hashes(sums, start[long], start[long] + n) ^ np.uint64(n))
             owners.append(text[long])
     return (np.concatenate(parts) >> np.uint64(64 - BITS)).astype(np.int64), np.concatenate(owners)
 
 
+def distinct_terms(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Text and bucket of the distinct terms, by text; a term that a text has OFTEN times or more counts as a second one."""
+    bucket, owner = terms(data, offsets)
+    key = np.sort((owner << BITS) + bucket)
+    first = np.flatnonzero(np.diff(key, prepend=-1))
+    often = key[first][np.diff(first, append=len(key)) >= OFTEN]
+    again = (often >> BITS << BITS) + ((often * 40503 + 77) & ((1 << BITS) - 1))
+    key = np.sort(np.concatenate([key[first], again]))
+    key = key[np.diff(key, prepend=-1) != 0]
+    return key >> BITS, key & ((1 << BITS) - 1)
+
+
 def distinct_pairs(owner: np.ndarray, value: np.ndarray, values: int) -> tuple[np.ndarray, np.ndarray]:
     key = np.sort(owner * values + value)
     key = key[np.diff(key, prepend=-1) != 0]
@@ -109,8 +123,7 @@ def fit(documents: DataFrame, labels: DataFrame, text: str = "text", key: str =
         seen = np.zeros((2, 1 << BITS), np.int64)
         rows = np.zeros(2, np.int64)
         for batch in steps(batches, "__text"):
-            bucket, owner = terms(*text_bytes(batch.column(1)))
-            owner, bucket = distinct_pairs(owner, bucket, 1 << BITS)
+            owner, bucket = distinct_terms(*text_bytes(batch.column(1)))
             mark = batch.column(2).to_numpy() > 0
             rows += [int((~mark).sum()), int(mark.sum())]
             for k in (0, 1):
@@ -146,7 +159,7 @@ def fit(documents: DataFrame, labels: DataFrame, text: str = "text", key: str =
 
 def features(table: np.ndarray, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Distinct selected features of the texts, by text."""
-    bucket, owner = terms(data, offsets)
+    owner, bucket = distinct_terms(data, offsets)
     feature = table[bucket]
     hit = feature >= 0
     return distinct_pairs(owner[hit], feature[hit], 1 << BITS)
