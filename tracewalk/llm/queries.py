@@ -20,6 +20,12 @@ def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracewalk.llm.packing import pack_documents
+
+    return pack_documents(table(spark, sf_dir, "documents"))
+
+
 def op5_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracewalk.llm.urls import filter_urls
 
@@ -44,6 +50,12 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return count_tokens(table(spark, sf_dir, "documents"))
 
 
+def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracewalk.llm.lines import dedup_lines
+
+    return dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "n_lines", "n_removed", "text")
+
+
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracewalk.llm.decontaminate import contamination
 
@@ -54,10 +66,12 @@ def queries() -> dict:
     return {
         "op1_jpeg_media": op1_jpeg_media,
         "op3_toxicity": op3_toxicity,
+        "op4_packing": op4_packing,
         "op5_url_filter": op5_url_filter,
         "op6_language": op6_language,
         "op7_license_scan": op7_license_scan,
         "op8_token_counts": op8_token_counts,
+        "op9_line_dedup": op9_line_dedup,
         "op10_decontamination": op10_decontamination,
     }
 
