@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tracewalk.llm import sql
 from tracewalk.llm.common import table
 
 
@@ -14,6 +15,12 @@ def op1_jpeg_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media_columns(table(spark, sf_dir, "documents"))
 
 
+def op2_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tracewalk.llm.ngram_join import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracewalk.llm.toxicity import toxicity
 
@@ -65,6 +72,7 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict:
     return {
         "op1_jpeg_media": op1_jpeg_media,
+        "op2_ngram_join": op2_ngram_join,
         "op3_toxicity": op3_toxicity,
         "op4_packing": op4_packing,
         "op5_url_filter": op5_url_filter,
@@ -77,4 +85,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_ngram_join": sql.NGRAM_JOIN}
