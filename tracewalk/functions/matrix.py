@@ -40,10 +40,12 @@ def power(mat: np.ndarray, n: int) -> tuple[np.ndarray, int]:
 def finite_series(mat: np.ndarray, l: int, start: int = 0) -> np.ndarray:
     """Sum of the powers start (0 or 1) to l: one inverse, one power, one product."""
     one = np.eye(len(mat))
-    left = one - mat
-    if np.linalg.matrix_rank(left) < len(left):
-        left = full_rank(left)
-    return np.linalg.solve(left, one - power(mat, l + 1)[0]) - (one if start else 0)
+    left, right = one - mat, one - power(mat, l + 1)[0]
+    try:
+        out = np.linalg.solve(left, right)
+    except np.linalg.LinAlgError:  # no inverse: repaired first
+        out = np.linalg.solve(full_rank(left), right)
+    return out - (one if start else 0)
 
 
 def full_rank(mat: np.ndarray, tiny: float = 1e-8) -> np.ndarray:
