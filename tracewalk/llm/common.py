@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from tracewalk.session import ship
 
 #: Bytes of text that one numpy step handles at most (a longer single text forms a step of its own).
-STEP_BYTES = 2 << 20
+STEP_BYTES = 1 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -184,7 +184,7 @@ def passages(at: np.ndarray, span: int) -> tuple[np.ndarray, np.ndarray, np.ndar
 
 
 def matches(df: DataFrame, benchmark: DataFrame, text: str = "text", key: str = "doc_id", item: str = "item_id", item_text: str = "text", threshold: float = THRESHOLD, shard_items: int = SHARD) -> list[DataFrame]:
-    """For each shard of the benchmark: df's columns and __hits, an array of the verified (item, score, question, answer, first word, last word)."""
+    """For each shard of the benchmark: df's columns as c0, c1, ... and __hits, an array of the verified (item, score, question, answer, first word, last word)."""
     tests = benchmark.select(F.col(item).cast("long").alias("item"), F.col(item_text).cast("string").alias("text")).where("text is not null and text != ''")
     shards = max(1, -(-tests.count() // shard_items))
     out = []
@@ -198,8 +198,9 @@ _HIT = pa.struct([("item", pa.int64()), ("score", pa.float64()), ("question", pa
 
 
 def _scan(df: DataFrame, index: ItemIndex, text: str) -> DataFrame:
-    source = df.withColumn("__text", F.col(text).cast("string"))
-    place = len(source.columns) - 1
+    names = df.columns
+    source = df.select(*(F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(names)), F.col(f"`{text}`").cast("string").alias("__text"))
+    place = len(names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches, "__text"):
@@ -222,33 +223,32 @@ def _scan(df: DataFrame, index: ItemIndex, text: str) -> DataFrame:
                         hits[t].append({"item": index.ids[i], "score": float(score), "question": question, "answer": answer, "first_word": int(first[p] - at[t]), "last_word": int(last[p] - at[t])})
             yield pa.RecordBatch.from_arrays([*batch.columns[:place], pa.array(hits, pa.list_(_HIT))], names=[*batch.schema.names[:place], "__hits"])
 
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields)
+    fields = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(df.schema.fields))
     return source.mapInArrow(run, f"{fields}, __hits array<struct<item:bigint,score:double,question:double,answer:double,first_word:bigint,last_word:bigint>>")
 
 
+def _named(scanned: DataFrame, names: list[str]) -> DataFrame:
+    return scanned.select(*(F.col(f"c{i}").alias(c) for i, c in enumerate(names)))
+
+
 def contamination(df: DataFrame, benchmark: DataFrame, text: str = "text", key: str = "doc_id", **options) -> DataFrame:
     """key, contaminated, n_items, items (sorted ids, comma between) and best score of every row; narrow for each shard."""
-    parts = [m.select(key, "__hits") for m in matches(df.select(key, text), benchmark, text, key, **options)]
+    parts = [m.select(F.col("c0").alias("__key"), "__hits") for m in matches(df.select(F.col(key), F.col(text)), benchmark, text, key, **options)]
     if len(parts) == 1:
         rows = parts[0]
     else:
         rows = parts[0].unionByName(parts[1])
         for p in parts[2:]:
             rows = rows.unionByName(p)
-        rows = rows.groupBy(key).agg(F.flatten(F.collect_list("__hits")).alias("__hits"))
+        rows = rows.groupBy("__key").agg(F.flatten(F.collect_list("__hits")).alias("__hits"))
     items = F.array_sort(F.array_distinct(F.transform("__hits", lambda h: h["item"])))
-    return rows.select(key, (F.size("__hits") > 0).alias("contaminated"), F.size(items).alias("n_items"), F.array_join(F.transform(items, lambda x: x.cast("string")), ",").alias("items"), F.coalesce(F.array_max(F.transform("__hits", lambda h: h["score"])), F.lit(0.0)).alias("best_score"))
+    return rows.select(F.col("__key").alias(key), (F.size("__hits") > 0).alias("contaminated"), F.size(items).alias("n_items"), F.array_join(F.transform(items, lambda x: x.cast("string")), ",").alias("items"), F.coalesce(F.array_max(F.transform("__hits", lambda h: h["score"])), F.lit(0.0)).alias("best_score"))
 
 
-def clean(df: DataFrame, benchmark: DataFrame, text: str = "text", key: str = "doc_id", **options) -> DataFrame:
+def clean(df: DataFrame, benchmark: DataFrame, text: str = "text", key: str = "doc_id", item: str = "item_id", item_text: str = "text", threshold: float = THRESHOLD, shard_items: int = SHARD) -> DataFrame:
     """Rows of df without any verified hit, with df's columns; a larger benchmark's shards follow one another."""
-    columns = df.columns
-    tests = benchmark.count()
-    shard_items = options.get("shard_items", SHARD)
-    if tests <= shard_items:
-        return matches(df, benchmark, text, key, **options)[0].where(F.size("__hits") == 0).select(*(F.col(f"`{c}`") for c in columns))
-    shards = -(-tests // shard_items)
+    names, shards = df.columns, max(1, -(-benchmark.count() // shard_items))
     for shard in range(shards):
-        part = benchmark.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(shards)) == shard)
-        df = matches(df, part, text, key, shard_items=1 << 62)[0].where(F.size("__hits") == 0).select(*(F.col(f"`{c}`") for c in columns))
+        part = benchmark.where(F.pmod(F.xxhash64(item, item_text), F.lit(shards)) == shard)
+        df = _named(matches(df, part, text, key, item, item_text, threshold, 1 << 40)[0].where(F.size("__hits") == 0), names)
     return df

@@ -77,7 +77,8 @@ def identify(df: DataFrame, text: str = "text", declared: str = "lang", host: st
     """df with language, confidence (of the posterior), text_language and accepted; rows stay where they are."""
     names = [c for c in df.columns if c not in ("language", "confidence", "text_language", "accepted")]
     suffix = F.lit(None).cast("string") if suffix is None else suffix
-    base = df.select(*(F.col(f"`{c}`") for c in names), F.col(text).cast("string").alias("__text"), F.lower(F.col(declared).cast("string")).alias("__declared"), F.col(host).cast("string").alias("__host"), suffix.alias("__suffix"))
+    own = [f"c{i}" for i in range(len(names))]  # no name of df can clash with one used here
+    base = df.select(*(F.col(f"`{c}`").alias(o) for c, o in zip(names, own, strict=True)), F.col(text).cast("string").alias("__text"), F.lower(F.col(declared).cast("string")).alias("__declared"), F.col(host).cast("string").alias("__host"), suffix.alias("__suffix"))
     top = base.where("__declared is not null and __declared != ''").groupBy("__declared").count().orderBy(F.desc("count"), "__declared").limit(most_languages).collect()
     languages = [r["__declared"] for r in top]
     if not languages:
@@ -147,4 +148,4 @@ def identify(df: DataFrame, text: str = "text", declared: str = "lang", host: st
     joined = joined.withColumns({"language": name(F.col("__logit")), "text_language": F.when(F.col("__letters") > 0, name(F.col("__evidence"))).otherwise("und")})
     if wanted is not None:
         accepted = accepted & F.col("language").isin(wanted)
-    return joined.select(*(F.col(f"`{c}`") for c in names), "language", "confidence", "text_language", accepted.alias("accepted"))
+    return joined.select(*(F.col(o).alias(c) for c, o in zip(names, own, strict=True)), "language", "confidence", "text_language", accepted.alias("accepted"))

@@ -126,13 +126,14 @@ def repeated_runs(df: DataFrame, text: str = "text", key: str = "doc_id", min_wo
 def dedup_lines(df: DataFrame, text: str = "text", key: str = "doc_id", min_words: int = MIN_WORDS) -> DataFrame:
     """df with later repeated runs deleted from its text, and n_lines (as it was) and n_removed."""
     names = [c for c in df.columns if c not in ("n_lines", "n_removed")]
-    spans = repeated_runs(df, text, key, min_words).withColumnsRenamed({"key": "__key", "spans": "__spans"})
-    joined = df.select(*(F.col(f"`{c}`") for c in names)).join(spans, F.col(f"`{key}`") == F.col("__key"), "left").drop("__key")
-    lines = F.split(F.col(f"`{text}`"), "\n", -1)
+    own = {c: f"c{i}" for i, c in enumerate(names)}  # no name of df can clash with one used here
+    base = df.select(*(F.col(f"`{c}`").alias(o) for c, o in own.items()))
+    body, mark = F.col(own[text]), own[key]
+    spans = repeated_runs(base, own[text], mark, min_words).withColumnsRenamed({"key": "__key", "spans": "__spans"})
+    joined = base.join(spans, F.col(mark) == F.col("__key"), "left")
+    lines = F.split(body.cast("string"), "\n", -1)
     goes = lambda i: F.exists("__spans", lambda s: (s["first"] <= i) & (i <= s["last"]))
     joined = joined.withColumns({"n_lines": F.coalesce(F.size(lines), F.lit(0)), "__kept": F.when(F.col("__spans").isNotNull(), F.filter(lines, lambda line, i: ~goes(i)))})
-    return joined.select(
-        *(F.when(F.col("__kept").isNull(), F.col(f"`{c}`")).otherwise(F.array_join("__kept", "\n")).alias(c) if c == text else F.col(f"`{c}`") for c in names),
-        "n_lines",
-        F.when(F.col("__kept").isNull(), 0).otherwise(F.col("n_lines") - F.size("__kept")).alias("n_removed"),
-    )
+    cut = F.when(F.col("__kept").isNull(), body).otherwise(F.array_join("__kept", "\n"))
+    removed = F.when(F.col("__kept").isNull(), 0).otherwise(F.col("n_lines") - F.size("__kept"))
+    return joined.select(*((cut if c == text else F.col(o)).alias(c) for c, o in own.items()), "n_lines", removed.alias("n_removed"))

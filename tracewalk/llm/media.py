@@ -367,7 +367,7 @@ def store_media(df: DataFrame, text: str = "text", key: str = "doc_id") -> DataF
     source = df.select(F.col(key).alias("__key"), F.col(text).cast("string").alias("__text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in steps(batches, "__text"):
+        for batch in steps(batches, "__text", 2 << 20):
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(store(*text_bytes(batch.column(1))), pa.binary())], names=[key, "media"])
 
     return source.mapInArrow(run, f"`{key}` {df.schema[key].dataType.simpleString()}, media binary")
@@ -399,7 +399,7 @@ def media_columns(df: DataFrame, text: str = "text", key: str = "doc_id") -> Dat
     names = [key, "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "width", "height"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in steps(batches, "__text"):
+        for batch in steps(batches, "__text", 2 << 20):
             images = store(*text_bytes(batch.column(1)))
             rows = []
             for image, (head, coefficients) in zip(images, read_all(images), strict=True):

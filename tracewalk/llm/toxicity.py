@@ -24,6 +24,8 @@ from tracewalk.llm.common import bounded, fold, prefix_sums, span_hashes, steps,
 from tracewalk.llm.common import _LOWER  # noqa: PLC2701
 
 BITS, SELECTED, FACTORS, FIT_ROWS, OFTEN = 20, 4096, 8, 40_000, 3
+#: Standard errors by which a bucket's log-ratio must differ from none.
+EVIDENCE = 3.0
 _GAPS = np.ones(256, bool)
 _GAPS[48:58] = _GAPS[65:91] = _GAPS[97:123] = _GAPS[128:] = False
 
@@ -139,7 +141,7 @@ def fit(documents: DataFrame, labels: DataFrame, text: str = "text", key: str =
         return table, FactorizationMachine(1).fit(np.zeros(0, np.int64), np.zeros(0, np.int64), np.repeat([0.0, 1.0], [none, some]))
     share, back = (F.col("toxic") + 0.5) / (some + 1.0), (F.col("clean") + 0.5) / (none + 1.0)
     evidence = F.abs(F.log(share / back)) / F.sqrt(1 / (F.col("toxic") + 0.5) + 1 / (F.col("clean") + 0.5))
-    best = counts.where("bucket >= 0").orderBy(F.round(evidence, 9).desc(), "bucket").limit(selected).collect()
+    best = counts.where("bucket >= 0").where(evidence >= EVIDENCE).orderBy(F.round(evidence, 9).desc(), "bucket").limit(selected).collect()
     table[[r["bucket"] for r in best]] = np.arange(len(best))
 
     def active(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -153,7 +155,7 @@ def fit(documents: DataFrame, labels: DataFrame, text: str = "text", key: str =
     rows = sample.mapInArrow(active, f"key {kind}, label int, features array<int>").toArrow().combine_chunks().sort_by("key")
     lists = rows.column("features").combine_chunks()
     size = np.diff(lists.offsets.to_numpy())
-    machine = FactorizationMachine(len(best)).fit(np.repeat(np.arange(len(size)), size), lists.flatten().to_numpy().astype(np.int64), (rows.column("label").to_numpy() > 0).astype(float))
+    machine = FactorizationMachine(max(1, len(best))).fit(np.repeat(np.arange(len(size)), size), lists.flatten().to_numpy().astype(np.int64), (rows.column("label").to_numpy() > 0).astype(float))
     return table, machine
 
 
