@@ -173,7 +173,7 @@ SPATIAL_ROUND2 = (
 CLUSTER_PROFILE = (
     ROUND1
     + f""", m AS (SELECT cycle, cluster, count(*) AS size, {', '.join(f'avg(w{i}) AS mean_{i}' for i in range(4))}, {', '.join(f'sum(w{i}) / sum(w0 + w1 + w2 + w3) AS p{i}' for i in range(4))} FROM k1 GROUP BY ALL)
-    SELECT cycle, cluster, size, {', '.join(f'round(mean_{i}, 6) AS mean_{i}' for i in range(4))}, round(-({' + '.join(f'CASE WHEN p{i} > 0 THEN p{i} * ln(p{i}) ELSE 0 END' for i in range(4))}), 6) AS diversity FROM m"""
+    SELECT cycle, cluster, size, {', '.join(f'round(mean_{i}, 6) AS mean_{i}' for i in range(4))}, round(0 - ({' + '.join(f'CASE WHEN p{i} > 0 THEN p{i} * ln(p{i}) ELSE 0 END' for i in range(4))}), 6) AS diversity FROM m"""
 )
 QUALITY_FIXED = f"""WITH {factors(LINE_CELLS, LINE, 4)}, k AS (SELECT *, extent % 3 AS cluster FROM f),
     z AS (SELECT u.cycle, u.cluster AS p, v.cluster AS q, sum({score(4)}) AS mass FROM k u JOIN k v ON u.cycle = v.cycle GROUP BY ALL),
@@ -189,16 +189,16 @@ QUALITY_FIXED = f"""WITH {factors(LINE_CELLS, LINE, 4)}, k AS (SELECT *, extent
 
 def cycle_sims(cells: str, patterns: tuple[str, ...], idle: str = "similar") -> str:
     """CTE sims: i, j, pattern, sim by extents."""
-    neither = f"n - act_i - act_j + both"
-    alike = "both * CASE WHEN both > 0 THEN 1 - sqrt(greatest(0, x + y - 2 * z) / (x + y + 2 * z)) ELSE 0 END"
-    sim = {"similar": f"({alike} + {neither}) / n", "dissimilar": f"{alike} / n", "skip": f"coalesce({alike} / nullif(act_i + act_j - both, 0), 1)"}[idle]
+    neither = "n - act_i - act_j + com"
+    alike = "com * CASE WHEN com > 0 THEN 1 - sqrt(greatest(0, x + y - 2 * z) / (x + y + 2 * z)) ELSE 0 END"
+    sim = {"similar": f"({alike} + {neither}) / n", "dissimilar": f"{alike} / n", "skip": f"coalesce({alike} / nullif(act_i + act_j - com, 0), 1)"}[idle]
     names = ", ".join(f"'{p}'" for p in patterns)
     return f"""c AS ({cells}), nn AS (SELECT CAST(count(DISTINCT (lun, extent)) AS DOUBLE) AS n FROM c),
         y AS (SELECT c.*, cnt * cnt / sum(cnt) OVER (PARTITION BY cycle, pattern) AS v FROM c),
         q AS (SELECT cycle, pattern, sum(v * v) AS xx, count(*) AS act FROM y GROUP BY ALL),
-        z AS (SELECT a.cycle AS i, b.cycle AS j, a.pattern, sum(a.v * b.v) AS z, count(*) AS both FROM y a JOIN y b ON a.pattern = b.pattern AND a.lun = b.lun AND a.extent = b.extent AND a.cycle < b.cycle GROUP BY ALL),
+        z AS (SELECT a.cycle AS i, b.cycle AS j, a.pattern, sum(a.v * b.v) AS z, count(*) AS com FROM y a JOIN y b ON a.pattern = b.pattern AND a.lun = b.lun AND a.extent = b.extent AND a.cycle < b.cycle GROUP BY ALL),
         g AS (SELECT a.cycle AS i, b.cycle AS j, p.pattern FROM (SELECT DISTINCT cycle FROM c) a JOIN (SELECT DISTINCT cycle FROM c) b ON a.cycle < b.cycle CROSS JOIN (SELECT unnest([{names}]) AS pattern) p),
-        j AS (SELECT g.i, g.j, g.pattern, nn.n, coalesce(a.xx, 0) AS x, coalesce(b.xx, 0) AS y, coalesce(a.act, 0) AS act_i, coalesce(b.act, 0) AS act_j, coalesce(z.z, 0) AS z, coalesce(z.both, 0) AS both
+        j AS (SELECT g.i, g.j, g.pattern, nn.n, coalesce(a.xx, 0) AS x, coalesce(b.xx, 0) AS y, coalesce(a.act, 0) AS act_i, coalesce(b.act, 0) AS act_j, coalesce(z.z, 0) AS z, coalesce(z.com, 0) AS com
               FROM g CROSS JOIN nn LEFT JOIN q a ON a.cycle = g.i AND a.pattern = g.pattern LEFT JOIN q b ON b.cycle = g.j AND b.pattern = g.pattern LEFT JOIN z ON z.i = g.i AND z.j = g.j AND z.pattern = g.pattern),
         sims AS (SELECT i, j, pattern, {sim} AS sim FROM j)"""
 
@@ -225,8 +225,8 @@ ENTROPY = f"""WITH c AS ({ORDER_CELLS}), l AS (SELECT DISTINCT cycle, cycle % 3
     r AS (SELECT pattern, k / sum(k) OVER (PARTITION BY cluster, lun, extent, pattern) AS r FROM n)
     SELECT pattern, round(0.2 * sum(-r * ln(r)), 6) AS entropy FROM r GROUP BY pattern"""
 
-PREDICT = f"""WITH {unified_cycles(ORDER_CELLS, ORDER)}, l AS (SELECT max(cycle) - 1 AS at FROM c),
-    p AS (SELECT i + 1 AS cycle FROM u, l WHERE j = at ORDER BY round(sim, 12) DESC, i DESC LIMIT 3)
+PREDICT = f"""WITH {unified_cycles(ORDER_CELLS, ORDER)}, l AS (SELECT max(cycle) - 1 AS here FROM c),
+    p AS (SELECT i + 1 AS cycle FROM u, l WHERE j = here ORDER BY round(sim, 12) DESC, i DESC LIMIT 3)
     SELECT lun, extent, pattern, round(sum(cnt) / 3, 6) AS cnt FROM c WHERE cycle IN (SELECT cycle FROM p) GROUP BY ALL"""
 
 _BOTH = "SELECT i, j, sim FROM u UNION ALL SELECT j, i, sim FROM u"
@@ -308,7 +308,7 @@ SQL: dict[str, str] = {
     "w_quality_fixed": QUALITY_FIXED,
     "w_efficiency": "SELECT l, l - 1 AS plain, CAST(ceil(log2(l + 1)) AS BIGINT) + 1 AS accelerated FROM (SELECT unnest(range(2, 33)) AS l)",
     "w_hot_population": both_hot(POPULATION),
-    "w_hot_burstiness": both_hot(f', {_PER} SELECT win AS "window", pattern, n_cycles, count(*) AS extents, round(count(*) / sum(count(*)) OVER (PARTITION BY win, pattern), 6) AS share FROM per GROUP BY ALL'),
+    "w_hot_burstiness": both_hot(f', {_PER}, bh AS (SELECT win, pattern, n_cycles, count(*) AS extents FROM per GROUP BY ALL) SELECT win AS "window", pattern, n_cycles, extents, round(extents / sum(extents) OVER (PARTITION BY win, pattern), 6) AS share FROM bh'),
     "w_duration_share": duration((300, 450, 800, 1200)),
     "w_longest_run": f"WITH {hot('lineitem')}, g AS (SELECT *, cycle - row_number() OVER (PARTITION BY win, pattern, lun, extent ORDER BY cycle) AS g FROM hot), r AS (SELECT win, pattern, lun, extent, g, count(*) AS n FROM g GROUP BY ALL), x AS (SELECT win, pattern, lun, extent, max(n) AS run FROM r GROUP BY ALL) SELECT pattern, run, count(*) AS extents FROM x GROUP BY ALL",
     "w_hot_overlap": both_hot(""", d AS (SELECT DISTINCT win, pattern, lun, extent FROM hot), n AS (SELECT pattern, win, count(*) AS k FROM d GROUP BY ALL),
