@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -398,30 +397,37 @@ def w_quality_fixed(spark, sf_dir):
     return quality.dunn(placed, t.m).join(quality.dbi(placed, heads, t.m), "cycle").select("cycle", r6("dunn").alias("dunn"), r6("dbi").alias("dbi"))
 
 
-def quality_of(t: Trace, k: int, form: str = "cosine") -> dict[str, DataFrame]:
-    """Mean indices of the three methods for one k, all judged on the same factors."""
+def quality_table(t: Trace, ks: tuple[int, ...], form: str = "cosine") -> DataFrame:
+    """method, k, dunn, dbi: mean indices of the three methods over the cycles, all judged on the same factors.
+
+    Every method and k is a trial of its own; a trial's cycle is a cycle of its own, so that all are judged in one pass.
+    """
     wide = written(wide_of(t), "wide")
     factors = walk.factors_of(wide, t.m, form=form)
-    ours = spatial.spatial_clusters(wide, t.m, Options(k=k, form=form))
-    found = {"graph": (written(ours.assign.select(*KEY, "cluster"), "labels"), ours.centroids)}
-    for name in ("kmedoids", "kmeans"):
-        rows = written(baselines.baseline_clusters(wide, t.m, k, name), "labels")
-        found[name] = (rows.select(*KEY, "cluster"), rows.where("is_head").select("cycle", "cluster", "lun", "extent"))
-    out = {}
-    for name, (labels, heads) in found.items():
-        placed = factors.join(labels, list(KEY))
-        both = quality.dunn(placed, t.m, "mean").join(quality.dbi(placed, heads, t.m), "cycle", "left")
-        out[name] = both.agg(F.avg(F.when(F.col("dunn") < float("inf"), F.col("dunn"))).alias("dunn"), F.avg("dbi").alias("dbi")).withColumn("k", F.lit(k))
-    return out
+    trials, labels, heads = [], None, None
+    for k in ks:
+        ours = spatial.spatial_clusters(wide, t.m, Options(k=k, form=form))
+        parts = [("graph", ours.assign.select(*KEY, "cluster"), ours.centroids)]
+        for name in ("kmedoids", "kmeans"):
+            rows = baselines.baseline_clusters(wide, t.m, k, name)
+            parts.append((name, rows.select(*KEY, "cluster"), rows.where("is_head").select("cycle", "cluster", "lun", "extent")))
+        for name, some, few in parts:
+            trial = len(trials)
+            trials.append((trial, name, k))
+            mark = lambda df, n=trial: df.withColumn("trial", F.lit(n))
+            labels = mark(some) if labels is None else labels.unionByName(mark(some))
+            heads = mark(few) if heads is None else heads.unionByName(mark(few))
+    many = len(trials)
+    own = lambda df: df.withColumn("cycle", F.col("cycle") * many + F.col("trial"))
+    placed = own(factors.join(written(labels, "labels"), list(KEY)))
+    both = quality.dunn(placed, t.m, "mean").join(quality.dbi(placed, own(heads), t.m), "cycle", "left")
+    mean = both.groupBy((F.col("cycle") % many).cast("int").alias("trial")).agg(F.avg(F.when(F.col("dunn") < float("inf"), F.col("dunn"))).alias("dunn"), F.avg("dbi").alias("dbi"))
+    names = wide.sparkSession.createDataFrame(trials, "trial int, method string, k int")
+    return mean.join(F.broadcast(names), "trial").select("method", "k", "dunn", "dbi")
 
 
 def w_quality_spatial_k(spark, sf_dir):
-    out = None
-    for name, t in (("orders", order_trace(spark, sf_dir)), ("events", event_trace(spark, sf_dir))):
-        for k in (2, 3, 5, 8):
-            part = stacked(quality_of(t, k), "method").withColumn("trace", F.lit(name))
-            out = part if out is None else out.unionByName(part)
-    return out
+    return stacked({name: quality_table(t, (2, 3, 4, 5, 6, 7, 8)) for name, t in (("orders", order_trace(spark, sf_dir)), ("events", event_trace(spark, sf_dir)))})
 
 
 def w_quality_temporal_k(spark, sf_dir):
