@@ -10,7 +10,8 @@ smaller l of both.
 Postings meet by shingle. First every document is matched with its list's least document; verified links contract
 into components. What is left are lists whose documents lie in several components, and there all pairs between
 components are matched. Pairs inside a component can't change a result, so copies are never paired with each other.
-Verification is exact, on whole sets, in blocks of bounded size around one document.
+Candidates are screened by histograms of their hashes, an upper bound of what they can share, and then verified
+exactly, on whole sets, both in blocks of bounded size around one document.
 
 Null and empty texts have no shingles, link with nothing and form their own component. Rows with a null id get a null component. Rows
 that share an id count as one document. Fewer than five words form one shingle. Ties can't arise: components are least ids.
@@ -18,7 +19,7 @@ that share an id count as one document. Fewer than five words form one shingle.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -142,8 +143,36 @@ def postings(source: DataFrame, heavy: np.ndarray, counts: np.ndarray) -> DataFr
     return source.mapInArrow(run, "token long, doc long, n int, l byte")
 
 
+def histogram(s: np.ndarray) -> bytes:
+    """Shingles of the set in each of a power of two of hash ranges, about half as many ranges as shingles."""
+    bits = min(max(int(len(s)).bit_length() - 1, 6), 14)
+    return np.minimum(np.bincount((s >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits), 255).astype(np.uint8).tobytes()
+
+
+def may_link(one: bytes, two: bytes, n: int, m: int) -> bool:
+    """Whether two sets of n and m shingles with these histograms can share enough: in each range they share the smaller count at most."""
+    a, b = np.frombuffer(one, np.uint8).astype(np.int64), np.frombuffer(two, np.uint8).astype(np.int64)
+    if a.max(initial=0) == 255 or b.max(initial=0) == 255:
+        return True
+    size = min(len(a), len(b))
+    most = int(np.minimum(a.reshape(size, -1).sum(1), b.reshape(size, -1).sum(1)).sum())
+    return 100 * most >= PERCENT * (n + m - most)
+
+
+def link(one: bytes, two: bytes, n: int, m: int) -> bool:
+    both = np.sort(np.concatenate([np.frombuffer(one, np.uint64), np.frombuffer(two, np.uint64)]))
+    same = int(np.count_nonzero(both[1:] == both[:-1]))
+    return 100 * same >= PERCENT * (n + m - same)
+
+
 def verified(pairs: DataFrame, source: DataFrame) -> DataFrame:
-    """The pairs (a, b) that link, by exact comparison of whole sets in blocks around b."""
+    """The pairs (a, b) that link: those whose small histograms allow it are compared exactly, on whole sets."""
+    screened = compared(pairs, source, histogram, may_link)
+    return compared(screened, source, lambda s: s.tobytes(), link)
+
+
+def compared(pairs: DataFrame, source: DataFrame, encode: Callable[[np.ndarray], bytes], test: Callable[[bytes, bytes, int, int], bool]) -> DataFrame:
+    """The pairs (a, b) that pass a test of their encoded sets, in blocks of bounded size around b."""
     pairs = written(pairs.select("a", "b"), "pairs")
     blocks = pairs.groupBy("b").agg(F.count("*").alias("n")).select("b", F.ceil(F.col("n") / BLOCK_ROWS).alias("salts"))
     blocks = written(blocks, "blocks")
@@ -151,43 +180,38 @@ def verified(pairs: DataFrame, source: DataFrame) -> DataFrame:
     other = pairs.join(blocks, "b").select(F.col("a").alias("doc"), F.col("b").alias("block"), F.pmod(F.xxhash64("a"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("role"))
     sends = own.unionByName(other).groupBy("doc").agg(F.collect_list(F.struct("block", "salt", "role")).alias("sends"))
     sends = written(sends, "sends")
+    kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.binary())
+
+    def record(rows: list[tuple]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["block", "salt", "role", "doc", "n", "code"])
 
     def fan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches, "__text"):
             rows = []
             for doc, sends_, s in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), sets(*text_bytes(batch.column(1))), strict=True):
-                raw = s.tobytes()
+                code = encode(s)
                 for x in sends_:
-                    rows.append((x["block"], x["salt"], x["role"], doc, raw))
-                    if len(rows) >= 256:
-                        yield _rows(rows)
+                    rows.append((x["block"], x["salt"], x["role"], doc, len(s), code))
+                    if len(rows) >= 512:
+                        yield record(rows)
                         rows = []
             if rows:
-                yield _rows(rows)
-
-    def _rows(rows: list[tuple]) -> pa.RecordBatch:
-        columns = list(zip(*rows, strict=True))
-        kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.binary())
-        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["block", "salt", "role", "doc", "shingles"])
+                yield record(rows)
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, head = None, np.zeros(0, np.uint64)
+        at, head, size = None, b"", 0
         for batch in batches:
             a, b = [], []
-            for block, salt, role, doc, raw in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                s = np.frombuffer(raw, np.uint64)
+            for block, salt, role, doc, n, code in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if role == 0:
-                    at, head = (block, salt), s
-                elif at == (block, salt):
-                    both = np.sort(np.concatenate([head, s]))
-                    same = int(np.count_nonzero(both[1:] == both[:-1]))
-                    if 100 * same >= PERCENT * (len(head) + len(s) - same):
-                        a.append(doc)
-                        b.append(block)
+                    at, head, size = (block, salt), code, n
+                elif at == (block, salt) and test(head, code, size, n):
+                    a.append(doc)
+                    b.append(block)
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
     texts = source.join(bounded(sends, BROADCAST_ROWS), "doc").select("doc", "__text", "sends")
-    rows = texts.mapInArrow(fan, "block long, salt int, role int, doc long, shingles binary")
+    rows = texts.mapInArrow(fan, "block long, salt int, role int, doc long, n int, code binary")
     n = max(int(source.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1)
     return rows.repartition(n, "block", "salt").sortWithinPartitions("block", "salt", "role").mapInArrow(compare, "a long, b long")
 
@@ -232,6 +256,7 @@ def candidate_links(source: DataFrame) -> DataFrame:
 
 def one_of_each(df: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
     """df without the documents that are not the least of their component; columns stay."""
-    gone = near_duplicates(df, text, key).where(F.col("component_id") != F.col(key).cast("long")).select(F.col(key).alias("__gone")).distinct()
-    gone = written(gone, "gone")
-    return df.join(bounded(gone, BROADCAST_ROWS), F.col(f"`{key}`") == F.col("__gone"), "left_anti")
+    pair = df.select(F.col(f"`{key}`").alias("doc_id"), F.col(f"`{text}`").alias("text"))
+    gone = written(near_duplicates(pair).where(F.col("component_id") != F.col("doc_id").cast("long")).select("doc_id").distinct(), "gone")
+    gone = bounded(gone, BROADCAST_ROWS)
+    return df.join(gone, df[key] == gone["doc_id"], "left_anti")
