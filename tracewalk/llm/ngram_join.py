@@ -1,15 +1,15 @@
 """N-gram Jaccard join with adaptive multi-match prefixes.
 
 A document is its set of distinct 5-word shingles; two link when 100 * intersection >= 80 * union. Equal sets are folded into
-one representative first. Shingles follow one global order: light ones by hash, then heavy ones (those that occur often, counted inside each
-slice of the corpus) by frequency. A document with n shingles must share at least t = ceil(0.8 n) of them with any partner, so
+one representative first. Shingles follow one global order: rare ones by hash, then frequent ones by the frequency tier of their cell in
+a sketch of fixed size. A document with n shingles must share at least t = ceil(0.8 n) of them with any partner, so
 that among its first n - t + l shingles there are l common ones. Each document chooses its own l: where heavy
 shingles make the plain prefix costly by estimate, the prefix is lengthened and as many more matches are asked for. Pairs need the
 smaller l of both.
 
-Postings meet by shingle. First every document is matched with its list's least document; verified links contract
-into components. What is left are lists whose documents lie in several components, and there all pairs between
-components are matched. Pairs inside a component can't change a result, so copies are never paired with each other.
+Postings meet by shingle. First every document is matched with one list head, the least document of a list, that it shares most with;
+verified links contract into components. What is left are lists whose documents lie in several components, and
+there all pairs between components are matched. Pairs inside a component can't change a result, so copies are never paired with each other.
 Candidates are screened by histograms of their hashes, an upper bound of what they can share, and then verified
 exactly, on whole sets, both in blocks of bounded size around one document.
 
@@ -23,15 +23,15 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tracewalk.llm.common import bounded, mix, shingles, steps, text_bytes, words, written
 from tracewalk.llm.components import components
 
 WORDS, PERCENT = 5, 80
-#: Slice of shingles counted at once, occurrences in it that are reported, occurrences that make a shingle heavy, and the bound on the list of heavy ones.
-SLICE, LOCAL, HEAVY, MOST_HEAVY = 4_000_000, 3, 12, 1 << 17
+#: Slice of shingles counted at once, occurrences from which a shingle's cell counts, and cells of the frequency sketch (one byte each).
+SLICE, OFTEN, SKETCH_BITS = 4_000_000, 4, 22
 MAX_MATCHES, BLOCK_ROWS, BROADCAST_ROWS = 4, 64, 2_000_000
 
 
@@ -67,38 +67,44 @@ def signatures(source: DataFrame) -> DataFrame:
     return source.mapInArrow(run, "doc long, n_shingles long, one long, two long")
 
 
-def heavy_shingles(source: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted hashes of the most frequent shingles, MOST_HEAVY at most, and their counts.
+def frequency_sketch(source: DataFrame) -> np.ndarray:
+    """Frequency tier (twice the logarithm of the count) of every cell of hashed shingles, 0 for rare ones; 2^SKETCH_BITS bytes at any size.
 
-    Every slice reports what it holds LOCAL times or more, so each shingle with more than LOCAL occurrences for every
-    slice of the corpus is found; the order of the others rests on their hashes alone. Any order gives the same links.
+    Two counts meet in it: exact ones of the shingles that come first by hash in any document, where plain prefixes
+    and their extensions lie, and those of shingles that a slice of the corpus holds twice or more. The order of shingles is a
+    function of the sketch and the hash alone, the same for each document, so that shared cells cost time but no links.
     """
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kept, size = [], 0
 
-        def report() -> pa.RecordBatch:
-            every = np.sort(np.concatenate(kept))
+        def counted(parts: list[np.ndarray], least: int) -> pa.RecordBatch:
+            every = np.sort(np.concatenate(parts))
             first = np.flatnonzero(np.append(True, every[1:] != every[:-1]))
             n = np.diff(first, append=len(every))
-            often = n >= LOCAL
-            return pa.RecordBatch.from_arrays([pa.array(every[first][often].view(np.int64)), pa.array(n[often])], names=["token", "n"])
+            some = n >= least
+            return pa.RecordBatch.from_arrays([pa.array(every[first][some].view(np.int64)), pa.array(n[some]), pa.array(np.full(int(some.sum()), least, np.int8))], names=["token", "n", "kind"])
 
         for batch in steps(batches, "__text"):
             found = [s for s in sets(*text_bytes(batch.column(1))) if len(s)]
-            kept += found
-            size += sum(map(len, found))
+            if not found:
+                continue
+            yield counted([s[: len(s) * 3 // 10 + 2] for s in found], 1)
+            kept += [s[len(s) * 3 // 10 + 2 :] for s in found]
+            size += sum(map(len, kept[-len(found) :]))
             if size > SLICE:
-                yield report()
+                yield counted(kept, 2)
                 kept, size = [], 0
         if kept:
-            yield report()
+            yield counted(kept, 2)
 
-    counted = source.mapInArrow(count, "token long, n long").groupBy("token").agg(F.sum("n").alias("n")).where(F.col("n") >= HEAVY)
-    rows = counted.orderBy(F.desc("n"), "token").limit(MOST_HEAVY).toArrow()
-    token, n = rows.column("token").to_numpy().astype(np.int64).view(np.uint64), rows.column("n").to_numpy()
-    order = np.argsort(token)
-    return token[order], n[order]
+    seen = source.mapInArrow(count, "token long, n long, kind byte").groupBy("token").agg(F.sum("n").alias("n"), F.max("kind").alias("kind")).where((F.col("n") >= OFTEN) | (F.col("kind") == 2))
+    cell = F.col("token").bitwiseAND((1 << SKETCH_BITS) - 1)
+    cells = seen.groupBy(cell.alias("cell")).agg(F.max("n").alias("n"))
+    rows = cells.select(F.col("cell").cast("int").alias("cell"), F.least(F.floor(2 * F.log2("n")), F.lit(63)).cast("byte").alias("tier")).where("tier > 0").toArrow()
+    sketch = np.zeros(1 << SKETCH_BITS, np.uint8)
+    sketch[rows.column("cell").to_numpy()] = rows.column("tier").to_numpy()
+    return sketch
 
 
 def choose_prefix(n: int, cost: np.ndarray) -> tuple[int, int]:
@@ -110,27 +116,21 @@ def choose_prefix(n: int, cost: np.ndarray) -> tuple[int, int]:
     return best, base + best
 
 
-def postings(source: DataFrame, heavy: np.ndarray, counts: np.ndarray) -> DataFrame:
+def postings(source: DataFrame, sketch: np.ndarray) -> DataFrame:
     """token, doc, n (set size) and l (matches asked for) of every document's adaptive prefix."""
-    shared = source.sparkSession.sparkContext.broadcast((heavy, counts))
+    shared = source.sparkSession.sparkContext.broadcast(sketch)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        frequent, number = shared.value
-        tier = (np.log2(np.maximum(number, 2)) * 2).astype(np.uint64).clip(1, 63)
+        tiers = shared.value
+        cost_of = 2 ** (np.arange(64) / 2)
         for batch in steps(batches, "__text"):
             docs, size, matches, tokens, length = [], [], [], [], []
             for doc, s in zip(batch.column(0).to_pylist(), sets(*text_bytes(batch.column(1))), strict=True):
                 if doc is None or not len(s):
                     continue
-                order = s >> np.uint64(6)
-                cost = np.ones(len(s))
-                if len(frequent):
-                    at = np.minimum(np.searchsorted(frequent, s), len(frequent) - 1)
-                    hot = np.flatnonzero(frequent[at] == s)
-                    order[hot] |= tier[at[hot]] << np.uint64(58)
-                    cost[hot] = number[at[hot]]
-                turn = np.argsort(order, kind="stable")
-                m, k = choose_prefix(len(s), cost[turn])
+                tier = tiers[(s & np.uint64((1 << SKETCH_BITS) - 1)).astype(np.int64)]
+                turn = np.argsort((s >> np.uint64(6)) | (tier.astype(np.uint64) << np.uint64(58)), kind="stable")
+                m, k = choose_prefix(len(s), cost_of[tier[turn]])
                 tokens.append(s[turn[:k]])
                 docs.append(doc)
                 size.append(len(s))
@@ -233,22 +233,21 @@ def near_duplicates(df: DataFrame, text: str = "text", key: str = "doc_id") -> D
 def candidate_links(source: DataFrame) -> DataFrame:
     """Verified links (a, b) between documents with different sets; they connect all that any links connect."""
     fits = lambda n, m: 100 * F.least(n, m) >= PERCENT * F.greatest(n, m)
-    lists = postings(source, *heavy_shingles(source))
-    from pyspark.sql import Window
-
     by = Window.partitionBy("token")
-    lists = lists.withColumns({"many": F.count("*").over(by), "hub": F.min(F.struct("doc", "n", "l")).over(by)}).where("many > 1")
+    lists = postings(source, frequency_sketch(source)).withColumns({"many": F.count("*").over(by), "hub": F.min(F.struct("doc", "n", "l")).over(by)}).where("many > 1")
     lists = written(lists.select("token", "doc", "n", "l", F.col("hub.doc").alias("hub"), F.col("hub.n").alias("hub_n"), F.col("hub.l").alias("hub_l")), "postings")
+    # every document with the list head that it shares most with
     first = lists.where("doc != hub").where(fits(F.col("n"), F.col("hub_n")))
     first = first.groupBy(F.col("doc").alias("a"), F.col("hub").alias("b")).agg(F.count("*").alias("shared"), F.min(F.least("l", "hub_l")).alias("l")).where("shared >= l")
+    first = first.groupBy("a").agg(F.max(F.struct("shared", -F.col("b"))).alias("best")).select("a", (-F.col("best.col2")).alias("b"))
     links = written(verified(first, source), "links")
     roots = written(components(links), "roots")
-    placed = lists.join(roots.withColumnRenamed("node", "doc"), "doc", "left").withColumn("root", F.coalesce("root", "doc"))
-    placed = written(placed.select("token", "doc", "n", "l", "hub", "root"), "placed")
-    mixed = written(placed.groupBy("token").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low != high").select("token"), "mixed")
-    rest = placed.join(mixed, "token").where("doc != hub")
-    left = rest.select("token", *(F.col(c).alias(f"a_{c}") for c in ("doc", "n", "l", "root")))
-    right = rest.select("token", *(F.col(c).alias(f"b_{c}") for c in ("doc", "n", "l", "root")))
+    placed = lists.select("token", "doc", "n", "l").join(roots.withColumnRenamed("node", "doc"), "doc", "left").withColumn("root", F.coalesce("root", "doc"))
+    mixed = placed.withColumns({"low": F.min("root").over(by), "high": F.max("root").over(by)}).where("low != high").select("token", "doc", "n", "l", "root")
+    mixed = written(mixed, "mixed")
+    # what is left: all pairs between components
+    left = mixed.select("token", *(F.col(c).alias(f"a_{c}") for c in ("doc", "n", "l", "root")))
+    right = mixed.select("token", *(F.col(c).alias(f"b_{c}") for c in ("doc", "n", "l", "root")))
     second = left.join(right, "token").where((F.col("a_doc") > F.col("b_doc")) & (F.col("a_root") != F.col("b_root")) & fits(F.col("a_n"), F.col("b_n")))
     second = second.groupBy(F.col("a_doc").alias("a"), F.col("b_doc").alias("b")).agg(F.count("*").alias("shared"), F.min(F.least("a_l", "b_l")).alias("l")).where("shared >= l")
     return written(links.unionByName(verified(second, source)), "all-links")
