@@ -23,7 +23,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from tracewalk.llm.common import bounded, mix, shingles, steps, text_bytes, words, written
@@ -80,7 +80,7 @@ def frequency_sketch(source: DataFrame) -> np.ndarray:
 
         def counted(parts: list[np.ndarray], least: int) -> pa.RecordBatch:
             every = np.sort(np.concatenate(parts))
-            first = np.flatnonzero(np.append(True, every[1:] != every[:-1]))
+            first = np.flatnonzero(np.append(True, every[1:] != every[:-1])[: len(every)])
             n = np.diff(first, append=len(every))
             some = n >= least
             return pa.RecordBatch.from_arrays([pa.array(every[first][some].view(np.int64)), pa.array(n[some]), pa.array(np.full(int(some.sum()), least, np.int8))], names=["token", "n", "kind"])
@@ -226,10 +226,21 @@ def near_duplicates(df: DataFrame, text: str = "text", key: str = "doc_id") -> D
     roots = components(links)
     member = marked.join(classes, ["one", "two"], "left")
     member = member.join(roots.withColumnRenamed("node", "set_id"), "set_id", "left")
-    linked = F.col("n_shingles") > 0
+    linked = (F.col("n_shingles") > 0) & F.col("doc").isNotNull()
     return member.select(F.col("doc").cast(df.schema[key].dataType).alias(key), "n_shingles", F.when(linked, F.coalesce("root", "set_id", "doc")).otherwise(F.col("doc")).alias("component_id"), F.when(linked, F.coalesce("set_id", "doc")).otherwise(F.col("doc")).alias("set_id"))
 
 
+def enough(shared: Column, n: Column, m: Column, l: Column, k: Column) -> Column:
+    """Whether two sets of n and m shingles that share so many of their prefixes for l and k matches may link.
+
+    Shingles that both hold up to the earlier of the two prefix ends are in both prefixes, so that what they share beyond is at most
+    what one set has beyond its prefix, ceil(0.8 n) - l.
+    """
+    needed = F.ceil(F.lit(PERCENT) * (n + m) / (100 + PERCENT))
+    beyond = lambda size, matches: F.ceil(F.lit(PERCENT) * size / 100) - matches
+    return (shared >= F.least(l, k)) & (shared >= needed - F.greatest(beyond(n, l), beyond(m, k)))
+
+
 def candidate_links(source: DataFrame) -> DataFrame:
     """Verified links (a, b) between documents with different sets; they connect all that any links connect."""
     fits = lambda n, m: 100 * F.least(n, m) >= PERCENT * F.greatest(n, m)
@@ -238,7 +249,8 @@ def candidate_links(source: DataFrame) -> DataFrame:
     lists = written(lists.select("token", "doc", "n", "l", F.col("hub.doc").alias("hub"), F.col("hub.n").alias("hub_n"), F.col("hub.l").alias("hub_l")), "postings")
     # every document with the list head that it shares most with
     first = lists.where("doc != hub").where(fits(F.col("n"), F.col("hub_n")))
-    first = first.groupBy(F.col("doc").alias("a"), F.col("hub").alias("b")).agg(F.count("*").alias("shared"), F.min(F.least("l", "hub_l")).alias("l")).where("shared >= l")
+    first = first.groupBy(F.col("doc").alias("a"), F.col("hub").alias("b")).agg(F.count("*").alias("shared"), *(F.min(c).alias(c) for c in ("n", "l", "hub_n", "hub_l")))
+    first = first.where(enough(*map(F.col, ("shared", "n", "hub_n", "l", "hub_l"))))
     first = first.groupBy("a").agg(F.max(F.struct("shared", -F.col("b"))).alias("best")).select("a", (-F.col("best.col2")).alias("b"))
     links = written(verified(first, source), "links")
     roots = written(components(links), "roots")
@@ -249,7 +261,8 @@ def candidate_links(source: DataFrame) -> DataFrame:
     left = mixed.select("token", *(F.col(c).alias(f"a_{c}") for c in ("doc", "n", "l", "root")))
     right = mixed.select("token", *(F.col(c).alias(f"b_{c}") for c in ("doc", "n", "l", "root")))
     second = left.join(right, "token").where((F.col("a_doc") > F.col("b_doc")) & (F.col("a_root") != F.col("b_root")) & fits(F.col("a_n"), F.col("b_n")))
-    second = second.groupBy(F.col("a_doc").alias("a"), F.col("b_doc").alias("b")).agg(F.count("*").alias("shared"), F.min(F.least("a_l", "b_l")).alias("l")).where("shared >= l")
+    second = second.groupBy(F.col("a_doc").alias("a"), F.col("b_doc").alias("b")).agg(F.count("*").alias("shared"), *(F.min(c).alias(c) for c in ("a_n", "a_l", "b_n", "b_l")))
+    second = second.where(enough(*map(F.col, ("shared", "a_n", "b_n", "a_l", "b_l"))))
     return written(links.unionByName(verified(second, source)), "all-links")
 
 
