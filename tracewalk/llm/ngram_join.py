@@ -33,6 +33,8 @@ WORDS, PERCENT = 5, 80
 #: Slice of shingles counted at once, occurrences from which a shingle's cell counts, and cells of the frequency sketch (one byte each).
 SLICE, OFTEN, SKETCH_BITS = 4_000_000, 4, 22
 MAX_MATCHES, BLOCK_ROWS, BROADCAST_ROWS = 4, 64, 2_000_000
+#: Rounds in which documents try members of their lists' first components, and how many each time; what they leave is matched in full.
+CONTRACTIONS, TRIES = 2, 3
 
 
 def sets(data: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
@@ -253,10 +255,20 @@ def candidate_links(source: DataFrame) -> DataFrame:
     first = first.where(enough(*map(F.col, ("shared", "n", "hub_n", "l", "hub_l"))))
     first = first.groupBy("a").agg(F.max(F.struct("shared", -F.col("b"))).alias("best")).select("a", (-F.col("best.col2")).alias("b"))
     links = written(verified(first, source), "links")
-    roots = written(components(links), "roots")
-    placed = lists.select("token", "doc", "n", "l").join(roots.withColumnRenamed("node", "doc"), "doc", "left").withColumn("root", F.coalesce("root", "doc"))
-    mixed = placed.withColumns({"low": F.min("root").over(by), "high": F.max("root").over(by)}).where("low != high").select("token", "doc", "n", "l", "root")
-    mixed = written(mixed, "mixed")
+    for turn in range(CONTRACTIONS + 1):
+        roots = written(components(links), "roots")
+        placed = lists.select("token", "doc", "n", "l").join(roots.withColumnRenamed("node", "doc"), "doc", "left").withColumn("root", F.coalesce("root", "doc"))
+        mixed = placed.withColumns({"low": F.min("root").over(by), "high": F.max("root").over(by)}).where("low != high")
+        mixed = written(mixed.select("token", "doc", "n", "l", "root", "low"), "mixed")
+        if turn == CONTRACTIONS:
+            break
+        # documents outside the list's first component try some of its members, another one in each list
+        drawn = F.min(F.when(F.col("root") == F.col("low"), F.struct(F.xxhash64("doc", "token", F.lit(turn)).alias("h"), "doc", "n"))).over(by)
+        tries = mixed.withColumn("member", drawn).where("root != low").where(fits(F.col("n"), F.col("member.n")))
+        tries = tries.groupBy(F.col("doc").alias("a"), F.col("member.doc").alias("b")).agg(F.count("*").alias("shared"))
+        rank = Window.partitionBy("a").orderBy(F.desc("shared"), F.xxhash64("a", "b"))
+        tries = tries.withColumn("r", F.row_number().over(rank)).where(F.col("r") <= TRIES)
+        links = written(links.unionByName(verified(tries, source)), "links")
     # what is left: all pairs between components
     left = mixed.select("token", *(F.col(c).alias(f"a_{c}") for c in ("doc", "n", "l", "root")))
     right = mixed.select("token", *(F.col(c).alias(f"b_{c}") for c in ("doc", "n", "l", "root")))
