@@ -43,12 +43,12 @@ def reduce_pca(wide: DataFrame, m: int, d: int) -> DataFrame:
 def factor_sets(df: DataFrame, factors: list[str], label: str, order: int = 2) -> DataFrame:
     """factors, accuracy of every set of `order` factors: its value combinations are pooled into high and low by their case ratio
     against the overall one, and judged by balanced accuracy."""
-    whole = df.agg(F.sum(F.when(F.col(label) == 1, 1.0).otherwise(0.0)).alias("cases"), F.sum(F.when(F.col(label) == 0, 1.0).otherwise(0.0)).alias("controls"))
+    whole = df.agg(F.sum(F.when(F.col(label) == 1, 1.0).otherwise(0.0)).alias("__cases"), F.sum(F.when(F.col(label) == 0, 1.0).otherwise(0.0)).alias("__controls"))
     out = None
     for chosen in combinations(factors, order):
-        cell = df.where(F.col(label).isNotNull()).groupBy(*chosen).agg(F.sum(F.when(F.col(label) == 1, 1.0).otherwise(0.0)).alias("a"), F.sum(F.when(F.col(label) == 0, 1.0).otherwise(0.0)).alias("b"))
-        marked = cell.join(F.broadcast(whole)).withColumn("high", F.col("a") * F.col("controls") >= F.col("b") * F.col("cases"))
-        rate = (F.sum(F.when(F.col("high"), F.col("a")).otherwise(0.0)) / F.first("cases") + F.sum(F.when(~F.col("high"), F.col("b")).otherwise(0.0)) / F.first("controls")) / 2
+        cell = df.where(F.col(label).isNotNull()).groupBy(*chosen).agg(F.sum(F.when(F.col(label) == 1, 1.0).otherwise(0.0)).alias("__a"), F.sum(F.when(F.col(label) == 0, 1.0).otherwise(0.0)).alias("__b"))
+        marked = cell.join(F.broadcast(whole)).withColumn("__high", F.col("__a") * F.col("__controls") >= F.col("__b") * F.col("__cases"))
+        rate = (F.sum(F.when(F.col("__high"), F.col("__a")).otherwise(0.0)) / F.first("__cases") + F.sum(F.when(~F.col("__high"), F.col("__b")).otherwise(0.0)) / F.first("__controls")) / 2
         row = marked.agg(rate.alias("accuracy")).select(F.lit(" x ".join(chosen)).alias("factors"), "accuracy")
         out = row if out is None else out.unionByName(row)
     return out
@@ -57,7 +57,7 @@ def factor_sets(df: DataFrame, factors: list[str], label: str, order: int = 2) -
 def reduce_mdr(df: DataFrame, factors: list[str], label: str) -> DataFrame:
     """df with pooled ('high' or 'low') for the given factors."""
     cases, controls = F.sum(F.when(F.col(label) == 1, 1.0).otherwise(0.0)), F.sum(F.when(F.col(label) == 0, 1.0).otherwise(0.0))
-    whole = df.agg(cases.alias("cases"), controls.alias("controls"))
-    cell = df.groupBy(*factors).agg(cases.alias("a"), controls.alias("b")).join(F.broadcast(whole))
-    pooled = cell.select(*factors, F.when(F.col("a") * F.col("controls") >= F.col("b") * F.col("cases"), "high").otherwise("low").alias("pooled"))
+    whole = df.agg(cases.alias("__cases"), controls.alias("__controls"))
+    cell = df.groupBy(*factors).agg(cases.alias("__a"), controls.alias("__b")).join(F.broadcast(whole))
+    pooled = cell.select(*factors, F.when(F.col("__a") * F.col("__controls") >= F.col("__b") * F.col("__cases"), "high").otherwise("low").alias("pooled"))
     return df.join(F.broadcast(pooled), factors, "left")
