@@ -5,7 +5,7 @@ import duckdb
 
 from tracewalk.llm import sql
 from tracewalk.llm.components import components
-from tracewalk.llm.lines import dedup_lines
+from tracewalk.llm.lines import dedup_lines, dedup_words
 from tracewalk.llm.ngram_join import choose_prefix, histogram, may_link, near_duplicates, one_of_each
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -146,3 +146,43 @@ def test_odd_rows_of_lines(spark, odd):
     got = {r["doc_id"]: r["text"] for r in dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == {1: passage, 2: "own start\nown end", 3: ""}
     assert dedup_lines(odd.limit(0)).count() == 0
+
+
+def brute_words(rows, least):
+    """Texts' words without later occurrences of any run of `least` words; the first one stays whole."""
+    seen, out = {}, {}
+    for i, t in sorted(rows):
+        seq, gone = WORD.findall(t), set()
+        for p in range(len(seq) - least + 1):
+            origin = seen.setdefault(tuple(seq[p : p + least]), (i, p))
+            if origin != (i, p):
+                gone |= set(range(max(p, origin[1] + least) if origin[0] == i else p, p + least))
+        out[i] = [w for p, w in enumerate(seq) if p not in gone]
+    return out
+
+
+def test_runs_inside_lines_are_deleted(spark):
+    rng = random.Random(3)
+    say = lambda n: " ".join(f"w{rng.randrange(5000)}" for _ in range(n))
+    passage = say(60)
+    one, two = f"{say(40)} {passage} {say(30)}", f"{say(7)}\n{say(20)} {passage} {say(25)}\n{say(5)}"
+    half = passage.split(" ")
+    three = say(9) + " " + " ".join(half[:25]) + "\n" + " ".join(half[25:])
+    rows = [(1, one), (2, two), (3, three), (4, "a b " * 100), (5, f"{passage}\n"), (6, " ".join(half[:49]) + " end")]
+    rows += [(10 + k, f"{say(rng.randrange(30))}\n  {' '.join(half[rng.randrange(8) :])} {say(rng.randrange(30))}") for k in range(20)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert all(r["n_removed"] == 0 for r in dedup_lines(df).where("doc_id in (2, 3)").collect())  # lines alone can't find it
+    got = {r["doc_id"]: r for r in dedup_words(df).collect()}
+    want = brute_words(rows, 50)
+    assert {i: WORD.findall(r["text"]) for i, r in got.items()} == want
+    assert got[2]["text"] == two.replace(passage + " ", "") and got[3]["text"] == three.split(" w" + half[0][1:])[0] and got[5]["text"] == ""
+    assert all(r["n_words"] - r["n_removed"] == len(want[i]) for i, r in got.items())
+
+
+def test_odd_rows_of_words(spark, odd):
+    got = dedup_words(odd)
+    assert got.columns == [*odd.columns, "n_words", "n_removed"] and got.count() == odd.count()
+    by = {r["n"]: r for r in got.collect()}
+    assert by[3]["text"] is None and by[4]["text"] == "" and by[8]["text"] == "   \t\n " and by[10]["text"] == "one two"
+    assert len(by[5]["text"].split()) == 977 + 49 and by[6]["text"] == "tail" or by[6]["n_removed"] > 29_000
+    assert dedup_words(odd.limit(0)).count() == 0

@@ -11,6 +11,10 @@ Lines compare by their words (case counts, white space doesn't). A blank line go
 stays null and an empty one empty. Rows with a null id are left alone; rows that share an id count as one document and
 are treated alike. A run repeated inside one text is deleted there too, all but its first occurrence. Other columns are
 kept, whatever their names, but for n_lines and n_removed, which are replaced.
+
+dedup_lines sees whole lines only. dedup_words does the same with single words: every run of min_words words is a window,
+wherever it begins and ends in a line, so that any such run that occurs again is deleted. It covers all that dedup_lines
+deletes (up to equal 64-bit hashes), but for words of the first occurrence itself, which stay when a run overlaps its own copy.
 """
 
 from __future__ import annotations
@@ -19,7 +23,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tracewalk.llm.common import mix, steps, text_bytes, words, written, _powers
@@ -137,3 +142,102 @@ def dedup_lines(df: DataFrame, text: str = "text", key: str = "doc_id", min_word
     cut = F.when(F.col("__kept").isNull(), body).otherwise(F.array_join("__kept", "\n"))
     removed = F.when(F.col("__kept").isNull(), 0).otherwise(F.col("n_lines") - F.size("__kept"))
     return joined.select(*((cut if c == text else F.col(o)).alias(c) for c, o in own.items()), "n_lines", removed.alias("n_removed"))
+
+
+def word_prints(word: np.ndarray, at: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of the windows of min_words words: text, first word in the buffer, content; opens of the groups that select one run of words, and its hash."""
+    run = max(1, min_words // 3)
+    number = np.maximum(0, np.diff(at) - min_words + 1)
+    owner = np.repeat(np.arange(len(number)), number)
+    first = np.arange(number.sum()) - np.repeat(np.cumsum(number) - number, number) + at[owner]
+    if not len(first):
+        none = np.zeros(0, np.int64)
+        return none, none, none, none, none
+    begin = np.arange(len(word) - run + 1)
+    hashes = _spans(word, begin, begin + run)
+    chosen = least(hashes, first, first + min_words - run)
+    opens = np.flatnonzero(np.diff(chosen, prepend=-1))  # selections only move ahead
+    return owner, first, _spans(word, first, first + min_words).view(np.int64), opens, hashes[chosen[opens]].view(np.int64)
+
+
+def repeated_words(source: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
+    """From __key, __mark (hash of the text) and __text: __key, __mark and the sorted first and last words (exclusive) of the runs to delete."""
+    kind = source.schema["__key"].dataType.simpleString()
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in steps(batches, "__text"):
+            word, _, _, at = words(*text_bytes(batch.column(2)), lower=False)
+            some, n = np.unique(word_prints(word, at, min_words)[4], return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(n)], names=["fingerprint", "n"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in steps(batches, "__text"):
+            word, _, _, at = words(*text_bytes(batch.column(2)), lower=False)
+            owner, first, content, opens, prints = word_prints(word, at, min_words)
+            if len(opens):
+                mine = owner[opens]
+                lists = pa.ListArray.from_arrays(pa.array(np.append(opens, len(content)), pa.int32()), pa.array(content))
+                rows = pa.array(mine)
+                yield pa.RecordBatch.from_arrays([pa.array(prints), batch.column(0).take(rows), batch.column(1).take(rows), pa.array((first[opens] - at[mine]).astype(np.int32)), lists], names=["fingerprint", "key", "mark", "start", "contents"])
+
+    repeated = source.mapInArrow(count, "fingerprint long, n long").groupBy("fingerprint").agg(F.sum("n").alias("n")).where("n > 1").select("fingerprint")
+    repeated = written(repeated, "word-fingerprints")
+    prints = source.mapInArrow(run, f"fingerprint long, key {kind}, mark long, start int, contents array<long>")
+    opened = prints.join(repeated, "fingerprint").select("key", "mark", "start", F.posexplode("contents").alias("step", "content"))
+    opened = written(opened.select("content", "key", "mark", (F.col("start") + F.col("step")).alias("start")), "word-windows")
+    origin = opened.groupBy("content").agg(F.count("*").alias("n"), F.min(F.struct("key", "mark", "start")).alias("origin")).where("n > 1").select("content", "origin")
+    origin = written(origin, "word-origins")
+    same = (F.col("key") == F.col("origin.key")) & (F.col("mark") == F.col("origin.mark"))
+    later = opened.join(origin, "content").where(~(same & (F.col("start") == F.col("origin.start"))))
+    later = later.select("key", "mark", F.when(same, F.greatest("start", F.col("origin.start") + min_words)).otherwise(F.col("start")).alias("first"), (F.col("start") + min_words).alias("last"))
+    along = Window.partitionBy("key", "mark").orderBy("last", "first")
+    later = later.withColumns({"before": F.lag("last").over(along), "after": F.lead("first").over(along)})
+    opens, ends = F.col("before").isNull() | (F.col("first") > F.col("before")), F.col("after").isNull() | (F.col("after") > F.col("last"))
+    edges = later.where(opens | ends).groupBy("key", "mark").agg(F.array_sort(F.collect_list(F.when(opens, F.col("first")))).alias("__first"), F.array_sort(F.collect_list(F.when(ends, F.col("last")))).alias("__last"))
+    return edges.withColumnsRenamed({"key": "__key", "mark": "__mark"})
+
+
+def _without(data: bytes, start: np.ndarray, end: np.ndarray, first: list[int], last: list[int]) -> bytes:
+    """data without the words of the runs; the white space before a run stays, that behind it goes (at the end of a text, the other way round)."""
+    out, upto = [], 0
+    for a, b in zip(first, last, strict=True):
+        if b < len(start):
+            out.append(data[upto : start[a]])
+            upto = start[b]
+        else:
+            out.append(data[upto : end[a - 1]] if a else b"")
+            upto = end[b - 1] if a else len(data)
+    return b"".join([*out, data[upto:]])
+
+
+def dedup_words(df: DataFrame, text: str = "text", key: str = "doc_id", min_words: int = MIN_WORDS) -> DataFrame:
+    """df with later repeats of any run of min_words words deleted from its text, and n_words (as it was) and n_removed.
+
+    The first occurrence is that of the least (id, hash of the text, word). Rows of one id and text are treated alike, rows with
+    a null id are left alone, a text of which no word is left becomes empty.
+    """
+    names = [c for c in df.columns if c not in ("n_words", "n_removed")]
+    own = [f"c{i}" for i in range(len(names))]  # no name of df can clash with one used here
+    place, mark = names.index(text), own[names.index(key)]
+    base = df.select(*((F.col(f"`{c}`").cast("string") if c == text else F.col(f"`{c}`")).alias(o) for c, o in zip(names, own, strict=True)))
+    body = F.col(own[place])
+    source = base.select(F.col(mark).alias("__key"), F.xxhash64(body).alias("__mark"), body.alias("__text")).where("__key is not null and __text is not null")
+    joined = base.join(repeated_words(source, min_words), (F.col(mark) == F.col("__key")) & (F.xxhash64(body) == F.col("__mark")), "left").select(*own, "__first", "__last")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in steps(batches, own[place]):
+            column = batch.column(place)
+            data, offsets = text_bytes(column)
+            _, start, end, at = words(data, offsets, lower=False)
+            removed, change, cut = np.zeros(batch.num_rows, np.int64), np.zeros(batch.num_rows, bool), []
+            first, last = batch.column(len(own)), batch.column(len(own) + 1)
+            for i in np.flatnonzero(first.is_valid().to_numpy(zero_copy_only=False)).tolist():
+                a, b = first[i].as_py(), last[i].as_py()
+                mine = slice(at[i], at[i + 1])
+                cut.append(_without(data[offsets[i] : offsets[i + 1]].tobytes(), start[mine] - offsets[i], end[mine] - offsets[i], a, b).decode())
+                removed[i], change[i] = sum(b) - sum(a), True
+            texts = column if not cut else pc.replace_with_mask(column, pa.array(change), pa.array(cut, column.type))
+            yield pa.RecordBatch.from_arrays([*(texts if j == place else c for j, c in enumerate(batch.columns[: len(own)])), pa.array(np.diff(at)), pa.array(removed)], names=[*own, "n_words", "n_removed"])
+
+    fields = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in base.schema.fields)
+    return joined.mapInArrow(run, f"{fields}, n_words long, n_removed long").select(*(F.col(o).alias(c) for c, o in zip(names, own, strict=True)), "n_words", "n_removed")
