@@ -131,3 +131,17 @@ def test_odd_rows_of_decontamination(spark, odd):
     assert contamination(odd.select("doc_id", "text"), bench.limit(0)).where("contaminated").count() == 0
     assert clean(odd, bench).columns == odd.columns
     assert split_item("Is it so? Yes.") == ("Is it so?", "Yes.")
+
+
+def test_every_notice_of_a_block():
+    import textwrap
+
+    found = lambda text: {x[0] for _, b in blocks(text) for x in LicenseScanner().find(b)}
+    for name, notice in TEMPLATES.items():
+        assert found(notice) == {name} and found(notice.upper()) == {name}, name
+        for width in (40, 78):
+            assert found(textwrap.fill(notice, width, initial_indent=" * ", subsequent_indent=" * ")) == {name}, name
+        assert found("words of some other matter stand here in a row " * 3 + notice) == {name}, name
+    short = [k for k in TEMPLATES if len(TEMPLATES[k]) < 100]
+    assert found("\n".join(TEMPLATES[k] for k in short)) == set(short)
+    assert found(" ".join(TEMPLATES.values())) == set(TEMPLATES) - {"Apache-2.0"} or found(" ".join(TEMPLATES.values())) == set(TEMPLATES)
