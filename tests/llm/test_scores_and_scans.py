@@ -145,3 +145,39 @@ def test_every_notice_of_a_block():
     short = [k for k in TEMPLATES if len(TEMPLATES[k]) < 100]
     assert found("\n".join(TEMPLATES[k] for k in short)) == set(short)
     assert found(" ".join(TEMPLATES.values())) == set(TEMPLATES) - {"Apache-2.0"} or found(" ".join(TEMPLATES.values())) == set(TEMPLATES)
+
+
+def test_url_scores_equal_unhashed_models(spark):
+    """More contexts than a table of 2^18 slots can tell apart."""
+    import random
+    from collections import Counter
+    from zlib import crc32
+
+    from tracewalk.llm.urls import ORDER, STRENGTH
+
+    rng = random.Random(1)
+    urls = [f"http://{rng.choice(['a.com/', 'b.net/es/', 'c.org/'])}{''.join(rng.choice('abcdefghijklmnopqrstuvwxyz0123456789') for _ in range(60))}" for _ in range(3000)]
+    counts = Counter()
+    for u in urls:
+        kind = 0 if "a.com" in u else 1 if "b.net" in u else None
+        if kind is None or crc32(u.encode()) % 5 == 0:
+            continue
+        for i in range(len(u)):
+            for k in range(ORDER + 1):
+                before = u[max(0, i - k) : i].rjust(k, "\0")
+                counts[kind, before] += 1
+                counts[kind, before, u[i]] += 1
+    assert len({x[1:] for x in counts if len(x) == 3}) > 1 << 18
+
+    def score(u):
+        total = 0.0
+        for i in range(len(u)):
+            p = [1 / 256, 1 / 256]
+            for k in range(ORDER + 1):
+                before = u[max(0, i - k) : i].rjust(k, "\0")
+                p = [(counts[x, before, u[i]] + STRENGTH * p[x]) / (counts[x, before] + STRENGTH) for x in (0, 1)]
+            total += np.log(p[0]) - np.log(p[1])
+        return total / len(u)
+
+    got = {r["page_id"]: r["score"] for r in filter_urls(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")).where("page_id < 300").collect()}
+    assert all(abs(got[i] - score(urls[i])) < 1e-9 for i in range(300))

@@ -1,7 +1,8 @@
 """URL filter: rules first, then a character language-model ratio.
 
 Two smoothed variable-order Markov models (orders 0 to ORDER, each order resting on the one below it) are counted over
-every URL that a rule allows or blocks. Contexts are hashed into tables of 2^BITS slots, which bounds the models at any size of input.
+every URL that a rule allows or blocks. The models hold every context that occurs (up to equal 64-bit hashes): grouped counts that grow with the
+distinct contexts of the labelled URLs, gathered as sorted arrays.
 A fifth of those URLs, by crc32, is kept from the counts and calibrates the threshold of the log-likelihood difference
 for each character, at the least balanced error.
 
@@ -18,9 +19,9 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import mix, text_bytes
+from tracewalk.llm.common import mix, steps, text_bytes
 
-ORDER, BITS, STRENGTH = 5, 18, 2.0
+ORDER, STRENGTH, STEP = 5, 2.0, 1 << 18
 RULES = (("allow", "com", "/"), ("block", "example.com", "/en/"), ("allow", "www.example.com", "/en/"), ("block", "net", "/es/"), ("block", "net", "/fr/"))
 _SPLIT = r"(?s)^.*?://([^/?#]*)([^?#]*)"
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -44,13 +45,13 @@ def rule_of(host: Column, path: Column, rules=RULES) -> tuple[Column, Column]:
 
 
 def contexts(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Slots of (context, character) and of the context, for each order (rows) and byte; the URL of each byte.
+    """Hashes of (context, character) and of the context, for each order (rows) and byte; the URL of each byte.
 
     Contexts stop at the start of their URL, which counts as a byte 0.
     """
     owner = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))
     inside = np.arange(len(data)) - offsets[owner]
-    joint, alone = np.zeros((ORDER + 1, len(data)), np.int64), np.zeros((ORDER + 1, len(data)), np.int64)
+    joint, alone = np.zeros((ORDER + 1, len(data)), np.uint64), np.zeros((ORDER + 1, len(data)), np.uint64)
     context = np.zeros(len(data), np.uint64)
     byte = data.astype(np.uint64) + np.uint64(1)
     for k in range(ORDER + 1):
@@ -59,51 +60,49 @@ def contexts(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndar
             before[k:] = byte[:-k]
             before[inside < k] = 0
             context = mix(context * np.uint64(0x100000001B3) + before + np.uint64(k))
-        alone[k] = (mix(context + np.uint64(k)) >> np.uint64(64 - BITS)).astype(np.int64)
-        joint[k] = (mix((context + np.uint64(k)) * np.uint64(0x9E3779B97F4A7C15) + byte) >> np.uint64(64 - BITS)).astype(np.int64)
-    return joint, alone, owner
+        base = mix(context + np.uint64(k)) * np.uint64(0x9E3779B97F4A7C15)
+        alone[k], joint[k] = mix(base), mix(base + byte)  # a byte is never 0 here
+    return joint.view(np.int64), alone.view(np.int64), owner
 
 
-def log_likelihood(counts: np.ndarray, joint: np.ndarray, alone: np.ndarray) -> np.ndarray:
-    """Of each byte under a model: counts[0] of (context, character) slots, counts[1] of contexts."""
-    p = np.full(joint.shape[1], 1 / 256)
-    for k in range(ORDER + 1):
-        p = (np.minimum(counts[0][joint[k]], counts[1][alone[k]]) + STRENGTH * p) / (counts[1][alone[k]] + STRENGTH)
-    return np.log(p)
+def counts_of(model: tuple[np.ndarray, np.ndarray], hashes: np.ndarray) -> np.ndarray:
+    """Counts (accepted, rejected) of each hash: 0 where the model has none."""
+    keys, counts = model
+    if not len(keys):
+        return np.zeros((2, *hashes.shape), np.int64)
+    at = np.minimum(np.searchsorted(keys, hashes), len(keys) - 1)
+    return counts[:, at] * (keys[at] == hashes)
 
 
-def difference(model: np.ndarray, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+def difference(model: tuple[np.ndarray, np.ndarray], data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     """Log-likelihood of accepted less rejected, by URL and character."""
     joint, alone, owner = contexts(data, offsets)
-    gap = log_likelihood(model[0], joint, alone) - log_likelihood(model[1], joint, alone)
-    return np.bincount(owner, gap, len(offsets) - 1) / np.maximum(1, np.diff(offsets))
+    p = np.full((2, len(data)), 1 / 256)
+    for k in range(ORDER + 1):
+        p = (counts_of(model, joint[k]) + STRENGTH * p) / (counts_of(model, alone[k]) + STRENGTH)
+    return np.bincount(owner, np.log(p[0]) - np.log(p[1]), len(offsets) - 1) / np.maximum(1, np.diff(offsets))
 
 
-def fit(labelled: DataFrame) -> tuple[np.ndarray, float]:
-    """Counts (accepted, rejected) x (joint, context) and the threshold, from __url and __verdict."""
+def fit(labelled: DataFrame) -> tuple[tuple[np.ndarray, np.ndarray], float]:
+    """The model (sorted hashes; accepted and rejected counts) and the threshold, from __url and __verdict."""
     held = F.crc32("__url") % 5 == 0
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen = np.zeros((4, 1 << BITS), np.int64)
-        for batch in batches:
-            data, offsets = text_bytes(batch.column(0))
-            joint, alone, owner = contexts(data, offsets)
+        for batch in steps(batches, "__url", STEP):
+            joint, alone, owner = contexts(*text_bytes(batch.column(0)))
             blocked = np.array([v == "block" for v in batch.column(1).to_pylist()], bool)[owner]
-            for k in (0, 1):
-                mine = blocked == bool(k)
-                seen[2 * k] += np.bincount(joint[:, mine].ravel(), minlength=1 << BITS)
-                seen[2 * k + 1] += np.bincount(alone[:, mine].ravel(), minlength=1 << BITS)
-        flat = seen.ravel()
-        some = np.flatnonzero(flat)
-        yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(flat[some])], names=["slot", "n"])
-
-    counted = labelled.where(~held).mapInArrow(count, "slot long, n long").groupBy("slot").agg(F.sum("n").alias("n")).toArrow()
-    model = np.zeros(4 << BITS)
-    model[counted.column("slot").to_numpy()] = counted.column("n").to_numpy()
-    model = model.reshape(2, 2, 1 << BITS)
+            keys, place = np.unique(np.concatenate([joint, alone]), return_inverse=True)
+            place = place.reshape(-1, len(owner))
+            good, bad = (np.bincount(place[:, blocked == x].ravel(), minlength=len(keys)) for x in (False, True))
+            yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(good), pa.array(bad)], names=["hash", "good", "bad"])
+
+    counted = labelled.where(~held).mapInArrow(count, "hash long, good long, bad long").groupBy("hash").agg(F.sum("good").alias("good"), F.sum("bad").alias("bad")).toArrow()
+    keys, good, bad = (counted.column(c).to_numpy() for c in ("hash", "good", "bad"))
+    order = np.argsort(keys)
+    model = keys[order], np.stack([good[order], bad[order]])
 
     def grade(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in steps(batches, "__url", STEP):
             bins = np.clip(np.rint(difference(model, *text_bytes(batch.column(0))) * 100), -1000, 1000).astype(np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(bins), batch.column(1)], names=["bin", "verdict"])
 
@@ -127,7 +126,7 @@ def filter_urls(pages: DataFrame, url: str = "url", key: str = "page_id", rules=
     model, threshold = fit(base.select("__url", "__verdict").where("__verdict is not null"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in steps(batches, "__url", STEP):
             score = difference(model, *text_bytes(batch.column(1)))
             yield pa.RecordBatch.from_arrays([batch.column(0), *batch.columns[2:], pa.array(score)], names=[key, "host", "path", "rule", "__verdict", "score"])
 
