@@ -2,12 +2,12 @@
 
 A payload is stored losslessly as the quantised coefficients of grey baseline images: 64 bytes are one 8x8 block, in scan
 order, each coefficient being the byte less 128. Restart markers end every RESTART blocks, so that a whole Arrow slice of
-images is Huffman-decoded in lock step, one lane for each restart interval. The reader takes any baseline image
+images is Huffman-decoded in lock step, one lane for each restart interval. The reader takes any baseline image of one scan
 (several components, subsampling, any tables, with or without restart markers) and derives the DC-only luminance
 thumbnail and a 64-bit difference hash of it.
 
 A null text is an empty one; an empty payload is one block of bytes 0. Equal texts give equal values. Payloads over
-4 GB (65,535 pixels a side) and progressive or arithmetic images are refused with a ValueError; a null or broken media value
+4 GB (65,535 pixels a side) and progressive or arithmetic images and those of several scans are refused with a ValueError; a null or broken media value
 gives null features. Repeated rows give repeated results and other columns are passed by.
 """
 
