@@ -181,3 +181,14 @@ def test_url_scores_equal_unhashed_models(spark):
 
     got = {r["page_id"]: r["score"] for r in filter_urls(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")).where("page_id < 300").collect()}
     assert all(abs(got[i] - score(urls[i])) < 1e-9 for i in range(300))
+
+
+def test_suffix_of_a_page_decides(spark):
+    from tracewalk.llm.language import identify_pages
+
+    say = {"de": "der schnelle braune Fuchs springt und der Hund schläft", "fr": "le renard brun saute par dessus le chien qui dort"}
+    rows = [(i, f"http://h{i}.{x}/a", f'<html class="c" lang="{x.upper()}-XX"><script>the script</script><p>{say[x]}</p></html>') for i, x in enumerate(["de", "fr"] * 40)]
+    rows += [(100, "http://new.de:80/", "<html><p>42 ok</p></html>"), (101, "http://new.fr/", "<html><p>42 ok</p></html>"), (102, None, None), (103, "no address", "")]
+    got = {r["page_id"]: r for r in identify_pages(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert len(got) == len(rows) and got[0]["language"] == "de" and got[1]["language"] == "fr"
+    assert got[100]["text_language"] == got[101]["text_language"] and (got[100]["language"], got[101]["language"]) == ("de", "fr")

@@ -15,7 +15,9 @@ among those wanted. Other columns are kept as they are, whatever their names; re
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
+from html import unescape
 
 import numpy as np
 import pyarrow as pa
@@ -149,3 +151,20 @@ def identify(df: DataFrame, text: str = "text", declared: str = "lang", host: st
     if wanted is not None:
         accepted = accepted & F.col("language").isin(wanted)
     return joined.select(*(F.col(o).alias(c) for c, o in zip(names, own, strict=True)), "language", "confidence", "text_language", accepted.alias("accepted"))
+
+
+_UNSEEN = re.compile(r"(?is)<!--.*?-->|<(script|style)\b.*?</\1\s*>")
+_TAG = re.compile(r"(?s)<[^>]*>")
+_LANG = r"(?is)<html\b[^>]*?\slang\s*=\s*[\"']?([a-z]+)"
+
+
+def identify_pages(pages: DataFrame, url: str = "url", html: str = "html", **options) -> DataFrame:
+    """identify() on web pages, with all four kinds of evidence: visible text, lang of <html> (its primary tag), and host and suffix of the address."""
+    from tracewalk.llm.urls import host_of
+
+    seen = F.udf(lambda x: None if x is None else " ".join(unescape(_TAG.sub(" ", _UNSEEN.sub(" ", x))).split()), "string")
+    host = F.regexp_replace(F.regexp_replace(host_of(F.col(url).cast("string")), r"^.*@", ""), r":[0-9]*$", "")
+    names = pages.columns
+    own = {"__page_text": seen(F.col(html).cast("string")), "__page_lang": F.nullif(F.regexp_extract(F.col(html).cast("string"), _LANG, 1), F.lit("")), "__page_host": F.nullif(host, F.lit(""))}
+    got = identify(pages.withColumns(own), "__page_text", "__page_lang", "__page_host", F.nullif(F.regexp_extract("__page_host", r"\.([a-z][a-z0-9-]*)\.?$", 1), F.lit("")), **options)
+    return got.select(*(F.col(f"`{c}`") for c in names if c not in ("language", "confidence", "text_language", "accepted")), "language", "confidence", "text_language", "accepted")

@@ -45,6 +45,13 @@ def op6_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify(table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")).select("doc_id", "language", "text_language", F.round("confidence", 6).alias("confidence"), "accepted")
 
 
+def op6_page_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pages, whose addresses give suffix and host."""
+    from tracewalk.llm.language import identify_pages
+
+    return identify_pages(table(spark, sf_dir, "pages").select("page_id", "url", "html")).select("page_id", "language", "text_language", F.round("confidence", 6).alias("confidence"), "accepted")
+
+
 def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tracewalk.llm.licenses import scan
 
@@ -84,6 +91,7 @@ def queries() -> dict:
         "op4_packing": op4_packing,
         "op5_url_filter": op5_url_filter,
         "op6_language": op6_language,
+        "op6_page_language": op6_page_language,
         "op7_license_scan": op7_license_scan,
         "op8_token_counts": op8_token_counts,
         "op9_line_dedup": op9_line_dedup,
