@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -22,15 +24,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def checkpoint_dir(spark: SparkSession) -> str:
-    """The shared folder of the cluster; a temporary one only where none is set."""
+    """The shared folder of the cluster. Where none is set, one machine (master local) gets a temporary one and a cluster an error."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found
-    own = spark.sparkContext.getCheckpointDir()
-    if own is None:
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="tracewalk-"))
-        own = spark.sparkContext.getCheckpointDir()
-    return own
+    context = spark.sparkContext
+    if context.getCheckpointDir() is None:
+        if not context.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        context.setCheckpointDir(tempfile.mkdtemp(prefix="tracewalk-"))
+    return context.getCheckpointDir()
 
 
 def written(df: DataFrame, label: str) -> DataFrame:
@@ -46,6 +49,40 @@ def bounded(df: DataFrame, rows: int) -> DataFrame:
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
 
 
+def lookup(left: DataFrame, right: DataFrame, on: list[str], number: str, parts: int = 1000) -> DataFrame:
+    """left joined with right (one row for each value of `on`, and how many rows of left have it), without a hot value in one task.
+
+    A value with more than 1/parts of all rows is hot; there are fewer than `parts` of them, so that they are broadcast at any size.
+    """
+    total = right.agg(F.sum(number)).first()[0] or 0
+    hot = F.col(number) * parts > total
+    if total < parts * 1000 or not right.where(hot).limit(1).count():
+        return left.join(right.drop(number), on)
+    some = F.broadcast(right.where(hot).drop(number))
+    rest = left.join(some.select(*on), on, "left_anti")
+    return left.join(some, on).unionByName(rest.join(right.where(~hot).drop(number), on))
+
+
+_KEPT: dict = {}
+
+
+def kept(key: tuple, build: Callable[[], object]) -> object:
+    """One object that a worker process keeps between tasks; it takes the place of the one kept before."""
+    if key not in _KEPT:
+        _KEPT.clear()
+        _KEPT[key] = build()
+    return _KEPT[key]
+
+
+def _trim() -> None:
+    """Give freed memory back to the system: reused workers otherwise stay as large as their largest task."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library, which has no such call
+        pass
+
+
 def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """UTF-8 bytes of a string array and its n+1 offsets; a null is an empty text."""
     if isinstance(column, pa.ChunkedArray):
@@ -60,8 +97,13 @@ def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data[offsets[0] : offsets[-1]], offsets - offsets[0]
 
 
-def steps(batches: Iterator[pa.RecordBatch], text: str, most: int = STEP_BYTES) -> Iterator[pa.RecordBatch]:
-    """Slices of the batches with about `most` bytes of text each, so that numpy temporaries stay small."""
+def steps(batches: Iterator[pa.RecordBatch], text: str, most: int = STEP_BYTES, keep: bool = False) -> Iterator[pa.RecordBatch]:
+    """Slices of the batches with about `most` bytes of text each, so that numpy temporaries stay small.
+
+    Unless told to keep it, the worker lets go what another operator's tasks have kept in it.
+    """
+    if not keep:
+        _KEPT.clear()
     for batch in batches:
         if not batch.num_rows:
             continue
@@ -73,6 +115,7 @@ def steps(batches: Iterator[pa.RecordBatch], text: str, most: int = STEP_BYTES)
             to = min(max(to, at + 1), batch.num_rows)
             yield batch.slice(at, to - at)
             at = to
+    _trim()
 
 
 def fold(data: np.ndarray) -> np.ndarray:
@@ -102,41 +145,72 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
-_BASE = np.uint64(0x9E3779B97F4A7C15)
-_INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
-_BYTE = mix((np.arange(256, dtype=np.uint64) + np.uint64(1)) * _BASE)
-_LOWER = _BYTE.copy()
-_LOWER[65:91] = _BYTE[97:123]
-#: Byte values of a second, independent hash.
-SECOND = mix(_BYTE + _BASE)
+#: Odd constants that tell apart the steps of the hashes below.
+_ODD = np.uint64(0x9E3779B97F4A7C15)
+_LENGTH = np.uint64(0xD1B54A32D192ED03)
+#: Spans from this many bytes on are hashed one by one.
+LONG_SPAN = 512
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
-_POWERS: list[np.ndarray] = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
-
 
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_POWERS[0]) < n:
-        size = max(n, STEP_BYTES + (1 << 16))
-        for i, base in enumerate((_BASE, _INVERSE)):
-            steps_ = np.full(size, base, np.uint64)
-            steps_[0] = 1
-            _POWERS[i] = np.multiply.accumulate(steps_)
-    return _POWERS[0], _POWERS[1]
 
-
-def prefix_sums(data: np.ndarray, table_: np.ndarray = _BYTE) -> np.ndarray:
-    up, _ = _powers(len(data) + 1)
-    out = np.zeros(len(data) + 1, np.uint64)
-    np.cumsum(table_[data] * up[: len(data)], out=out[1:])
+def lowered(data: np.ndarray) -> np.ndarray:
+    """The bytes with A to Z made small."""
+    return _LOWER[data]
+
+
+def span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray, seed: int = 0) -> np.ndarray:
+    """64-bit hashes of the byte spans [start, end): eight bytes at a time go through a full mixing step.
+
+    Every step depends on all bytes before it and no step is linear, so that no family of strings collides for algebraic reasons.
+    """
+    length = end - start
+    state = mix(length.astype(np.uint64) * _LENGTH + np.uint64(seed))
+    if not len(start):
+        return state
+    eight = np.ndarray(len(data) + 1, "<u8", np.concatenate([data, np.zeros(8, np.uint8)]), strides=(1,))
+    open_ = np.flatnonzero((length > 0) & (length < LONG_SPAN))
+    at, left = start[open_], length[open_]
+    while len(open_):
+        chunk = eight[at]
+        short = np.flatnonzero(left < 8)
+        chunk[short] &= (np.uint64(1) << (left[short] * 8).astype(np.uint64)) - np.uint64(1)
+        state[open_] = mix((state[open_] ^ chunk) + _ODD)
+        more = np.flatnonzero(left > 8)
+        open_, at, left = open_[more], at[more] + 8, left[more] - 8
+    for i in np.flatnonzero(length >= LONG_SPAN).tolist():
+        state[i] = xxhash.xxh64_intdigest(data[start[i] : end[i]].tobytes(), seed & (2**64 - 1))
+    return state
+
+
+def _joined(a: np.ndarray, b: np.ndarray, tag: np.ndarray | int) -> np.ndarray:
+    """Hash of two neighbours in order."""
+    return mix(a + mix(b ^ (np.atleast_1d(np.asarray(tag, np.uint64)) * _LENGTH + _ODD)))
+
+
+def run_hashes(item: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64-bit hashes of the sub-sequences [start, end) of hashed items, none of them empty.
+
+    A run is hashed as two blocks of the same power of two that overlap and cover it, and its length; blocks of a power are made of two
+    of the power below. Equal hashes mean equal runs, up to 64-bit chance.
+    """
+    out = np.zeros(len(start), np.uint64)
+    if not len(start):
+        return out
+    size = end - start
+    level = np.floor(np.log2(size)).astype(np.int64)
+    block = item.astype(np.uint64)
+    for k in range(int(level.max()) + 1):
+        if k:
+            half = 1 << (k - 1)
+            block = _joined(block[:-half], block[half:], k)
+        at = np.flatnonzero(level == k)
+        out[at] = _joined(block[start[at]], block[end[at] - (1 << k)], size[at] + 64)
     return out
 
 
-def span_hashes(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """Hashes of byte spans [start, end) from the prefix sums of their buffer."""
-    _, down = _powers(len(sums))
-    return mix((sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64))
-
-
 def words(data: np.ndarray, offsets: np.ndarray, lower: bool = True, gaps: np.ndarray = _SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Words of the texts (by default [^ tab..CR]+; gaps: which bytes part them): 64-bit hashes, starts, ends, and the n+1 offsets of each text's words."""
     if not len(data):
@@ -155,7 +229,7 @@ def words(data: np.ndarray, offsets: np.ndarray, lower: bool = True, gaps: np.nd
     after[cuts - 1] = True
     start = np.flatnonzero(start_flag)
     end = np.flatnonzero(~space & after) + 1
-    hashes = span_hashes(prefix_sums(data, _LOWER if lower else _BYTE), start, end)
+    hashes = span_hashes(lowered(data) if lower else data, start, end)
     return hashes, start, end, np.searchsorted(start, offsets)
 
 

@@ -27,7 +27,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import mix, steps, text_bytes, words, written, _powers
+from tracewalk.llm.common import run_hashes, steps, text_bytes, words, written
 
 MIN_WORDS = 50
 
@@ -45,15 +45,7 @@ def line_table(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nd
     number = breaks[start] - breaks[offsets[owner]]
     opens = np.flatnonzero((np.diff(owner, prepend=-1) != 0) | (np.diff(number, prepend=-1) != 0))
     close = np.append(opens[1:], len(word))
-    return owner[opens], number[opens], close - opens, _spans(word, opens, close)
-
-
-def _spans(item: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """Hashes of sub-sequences [start, end) of hashed items."""
-    up, down = _powers(len(item) + 1)
-    sums = np.zeros(len(item) + 1, np.uint64)
-    np.cumsum(item * up[: len(item)], out=sums[1:])
-    return mix((sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64))
+    return owner[opens], number[opens], close - opens, run_hashes(word, opens, close)
 
 
 def windows(owner: np.ndarray, size: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray]:
@@ -106,7 +98,7 @@ def fingerprints(df: DataFrame, text: str = "text", key: str = "doc_id", min_wor
             order = np.argsort(chosen, kind="stable")
             chosen, first, last = chosen[order], first[order], last[order]
             opens = np.flatnonzero(np.diff(chosen, prepend=-1))
-            content = _spans(hashes, first, last + 1).view(np.int64)
+            content = run_hashes(hashes, first, last + 1).view(np.int64)
             lists = pa.ListArray.from_arrays(pa.array(np.append(opens, len(chosen)), pa.int32()), pa.StructArray.from_arrays([pa.array(content), pa.array(number[first].astype(np.int32)), pa.array(number[last].astype(np.int32))], fields=list(window)))
             line = chosen[opens]
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(owner[line])), pa.array(hashes[line].view(np.int64)), pa.array(number[line].astype(np.int32)), lists], names=["key", "fingerprint", "line", "windows"])
@@ -154,10 +146,10 @@ def word_prints(word: np.ndarray, at: np.ndarray, min_words: int) -> tuple[np.nd
         none = np.zeros(0, np.int64)
         return none, none, none, none, none
     begin = np.arange(len(word) - run + 1)
-    hashes = _spans(word, begin, begin + run)
+    hashes = run_hashes(word, begin, begin + run)
     chosen = least(hashes, first, first + min_words - run)
     opens = np.flatnonzero(np.diff(chosen, prepend=-1))  # selections only move ahead
-    return owner, first, _spans(word, first, first + min_words).view(np.int64), opens, hashes[chosen[opens]].view(np.int64)
+    return owner, first, run_hashes(word, first, first + min_words).view(np.int64), opens, hashes[chosen[opens]].view(np.int64)
 
 
 def repeated_words(source: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:

@@ -139,7 +139,7 @@ def pack_documents(df: DataFrame, text: str = "text", key: str = "doc_id", windo
             kept.clear()
             return out
 
-        for batch in steps(batches, "__text"):
+        for batch in steps(batches, "__text", keep=True):
             kind = batch.schema.field(0).type
             count, ids = tokenizer.encode(*text_bytes(batch.column(1)))
             stop = np.cumsum(count)

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import SECOND, _SPACE, prefix_sums, span_hashes, steps, text_bytes
+from tracewalk.llm.common import _SPACE, kept, span_hashes, steps, text_bytes
 
 #: Slots of the piece table, ids that its pool holds before it starts anew, and ids of the longest piece it keeps.
 SLOTS, POOL_IDS, LONG_PIECE = 1 << 20, 6_000_000, 64
@@ -89,7 +89,7 @@ class PieceTokenizer:
     @staticmethod
     def _keys(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Two independent 64-bit hashes of each span."""
-        return span_hashes(prefix_sums(data), start, end), span_hashes(prefix_sums(data, SECOND), start, end)
+        return span_hashes(data, start, end), span_hashes(data, start, end, 0x5851F42D4C957F2D)
 
     def _keep(self, keys: tuple[np.ndarray, np.ndarray], ids: np.ndarray, sizes: np.ndarray) -> None:
         if self.used + len(ids) > POOL_IDS:
@@ -160,8 +160,12 @@ class PieceTokenizer:
         extra = np.zeros(0, np.uint32)
         if not hit.all():
             miss = np.flatnonzero(~hit)
-            _, first, back = np.unique(keys[0][miss], return_index=True, return_inverse=True)
-            one = miss[first]
+            turn = np.lexsort((keys[1][miss], keys[0][miss]))
+            sorted_keys = [k[miss[turn]] for k in keys]
+            opens_new = np.append(True, (sorted_keys[0][1:] != sorted_keys[0][:-1]) | (sorted_keys[1][1:] != sorted_keys[1][:-1]))
+            back = np.empty(len(miss), np.int64)
+            back[turn] = np.cumsum(opens_new) - 1
+            one = miss[turn[opens_new]]
             lead = data[start[one]] != 32
             got, sizes = [], np.zeros(len(one), np.int64)
             if (~lead).any():
@@ -197,15 +201,9 @@ class PieceTokenizer:
         return count, out
 
 
-_KEPT: dict[tuple[str, str], PieceTokenizer] = {}
-
-
 def piece_tokenizer(json_path: str, rank_path: str) -> PieceTokenizer:
     """One tokenizer for each worker process."""
-    key = (json_path, rank_path)
-    if key not in _KEPT:
-        _KEPT[key] = PieceTokenizer(*key)
-    return _KEPT[key]
+    return kept(("pieces", json_path, rank_path), lambda: PieceTokenizer(json_path, rank_path))
 
 
 def count_tokens(df: DataFrame, text: str = "text", keys: tuple[str, ...] = ("doc_id",), limit: int = 512, json_path: str | None = None, rank_path: str | None = None) -> DataFrame:
@@ -215,7 +213,7 @@ def count_tokens(df: DataFrame, text: str = "text", keys: tuple[str, ...] = ("do
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer = piece_tokenizer(json_path, rank_path)
-        for batch in steps(batches, "__text"):
+        for batch in steps(batches, "__text", keep=True):
             data, offsets = text_bytes(batch.column(len(keys)))
             counts, _ = tokenizer.encode(data, offsets, ids=False)
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(keys)], pa.array(np.diff(offsets)), pa.array(counts), pa.array(counts > limit)], names=[*keys, "n_bytes", "n_tokens", "over_limit"])

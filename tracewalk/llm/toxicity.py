@@ -20,8 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import bounded, fold, prefix_sums, span_hashes, steps, text_bytes, words
-from tracewalk.llm.common import _LOWER  # noqa: PLC2701
+from tracewalk.llm.common import bounded, fold, lowered, span_hashes, steps, text_bytes, words
 
 BITS, SELECTED, FACTORS, FIT_ROWS, OFTEN = 20, 4096, 8, 40_000, 3
 #: Standard errors by which a bucket's log-ratio must differ from none.
@@ -37,10 +36,10 @@ def terms(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray
     text = np.repeat(np.arange(len(at) - 1), np.diff(at))
     parts, owners = [word], [text]
     if len(start):
-        sums = prefix_sums(data, _LOWER)
+        low = lowered(data)
         for n in (5, 7, 9):
             long = np.flatnonzero(end - start > n)
-            parts.append(span_hashes(sums, start[long], start[long] + n) ^ np.uint64(n))
+            parts.append(span_hashes(low, start[long], start[long] + n, n))
             owners.append(text[long])
     return (np.concatenate(parts) >> np.uint64(64 - BITS)).astype(np.int64), np.concatenate(owners)
 
