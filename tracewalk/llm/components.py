@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import written
+from tracewalk.llm.common import lookup, written
 
 MAX_ROUNDS = 60
 
@@ -25,8 +25,12 @@ def components(links: DataFrame) -> DataFrame:
         open_ = edges.join(lowest.select(F.col("u").alias("v")), "v", "left_semi").limit(1).count() or lowest.where("n > 1").limit(1).count()
         if not open_:
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
-        hung = edges.join(lowest.select("u", "m"), "u").where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        hung = edges.join(lowest.where("n > 1").select("u", "m"), "u").where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         stars = lowest.select("u", F.col("m").alias("v")).unionByName(hung)
-        jump = stars.join(lowest.select(F.col("u").alias("v"), "m"), "v", "left").select("u", F.coalesce("m", "v").alias("v"))
-        edges = written(jump.distinct(), "edges")
+        stars = written(stars.distinct(), "stars")
+        heads = stars.groupBy("v").agg(F.count("*").alias("rows")).join(lowest.select(F.col("u").alias("v"), "m"), "v")
+        heads = written(heads, "heads")  # neighbours that have a lower one themselves
+        jump = lookup(stars, heads, ["v"], "rows").select("u", F.col("m").alias("v"))
+        stay = stars.join(lowest.select(F.col("u").alias("v")), "v", "left_anti").select("u", "v")
+        edges = written(jump.unionByName(stay).distinct(), "edges")
     raise RuntimeError("the components did not settle")

@@ -7,9 +7,13 @@ that among its first n - t + l shingles there are l common ones. Each document c
 shingles make the plain prefix costly by estimate, the prefix is lengthened and as many more matches are asked for. Pairs need the
 smaller l of both.
 
-Postings meet by shingle. First every document is matched with one list head, the least document of a list, that it shares most with;
-verified links contract into components. What is left are lists whose documents lie in several components, and
-there all pairs between components are matched. Pairs inside a component can't change a result, so copies are never paired with each other.
+Postings meet by shingle and carry their place in the order. For two sets of n and m shingles an intersection of at least
+need = 4/9 (n + m) is asked for, so that their first l common shingles lie at place n - need + l - 1 or before in the one and m - need + l - 1 or
+before in the other: each pair has its own, shorter prefix, and a text with many shingles of its own meets hardly anyone, however large
+the group that it varies. First every document is matched with one list head, the least document of a list (of a part of it, where the
+list is hot), that it shares most with; verified links contract into components. What is left are lists whose documents
+lie in several components; documents without any possible partner in another component are put aside there, and the others matched. Pairs
+inside a component can't change a result, so copies are never paired with each other.
 Candidates are screened by histograms of their hashes, an upper bound of what they can share, and then verified
 exactly, on whole sets, both in blocks of bounded size around one document.
 
@@ -26,15 +30,19 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import bounded, mix, shingles, steps, text_bytes, words, written
+from tracewalk.llm.common import bounded, lookup, mix, shingles, steps, text_bytes, words, written
 from tracewalk.llm.components import components
 
 WORDS, PERCENT = 5, 80
 #: Slice of shingles counted at once, occurrences from which a shingle's cell counts, and cells of the frequency sketch (one byte each).
 SLICE, OFTEN, SKETCH_BITS = 4_000_000, 4, 22
-MAX_MATCHES, BLOCK_ROWS, BROADCAST_ROWS = 4, 64, 2_000_000
+MAX_MATCHES, BLOCK_ROWS, BROADCAST_ROWS = 4, 64, 500_000
+#: Estimated documents of a shingle that one part of its list takes, and blocks that one row of a document's sends names.
+PART_DOCS, SENDS = 1 << 13, 1000
+#: Size bands for each doubling, by which partners are looked up.
+BANDS = 32
 #: Rounds in which documents try members of their lists' first components, and how many each time; what they leave is matched in full.
-CONTRACTIONS, TRIES = 2, 3
+CONTRACTIONS, TRIES = 1, 3
 
 
 def sets(data: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
@@ -119,14 +127,18 @@ def choose_prefix(n: int, cost: np.ndarray) -> tuple[int, int]:
 
 
 def postings(source: DataFrame, sketch: np.ndarray) -> DataFrame:
-    """token, doc, n (set size) and l (matches asked for) of every document's adaptive prefix."""
+    """token, part, doc, n (set size), l (matches asked for) and place of every document's adaptive prefix.
+
+    The list of a shingle that the sketch takes for hot is dealt into parts of about PART_DOCS documents; others have part -1.
+    """
     shared = source.sparkSession.sparkContext.broadcast(sketch)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tiers = shared.value
         cost_of = 2 ** (np.arange(64) / 2)
+        parts_of = np.ceil(cost_of / PART_DOCS).astype(np.int64)
         for batch in steps(batches, "__text"):
-            docs, size, matches, tokens, length = [], [], [], [], []
+            docs, size, matches, tokens, part, length = [], [], [], [], [], []
             for doc, s in zip(batch.column(0).to_pylist(), sets(*text_bytes(batch.column(1))), strict=True):
                 if doc is None or not len(s):
                     continue
@@ -134,15 +146,18 @@ def postings(source: DataFrame, sketch: np.ndarray) -> DataFrame:
                 turn = np.argsort((s >> np.uint64(6)) | (tier.astype(np.uint64) << np.uint64(58)), kind="stable")
                 m, k = choose_prefix(len(s), cost_of[tier[turn]])
                 tokens.append(s[turn[:k]])
+                parts = parts_of[tier[turn[:k]]]
+                part.append(np.where(parts > 1, (doc * 0x9E3779B1 & 0x7FFFFFFF) % parts, -1))
                 docs.append(doc)
                 size.append(len(s))
                 matches.append(m)
                 length.append(len(tokens[-1]))
             if docs:
                 wide = lambda x, kind: pa.array(np.repeat(np.array(x, kind), length))
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(tokens).view(np.int64)), wide(docs, np.int64), wide(size, np.int32), wide(matches, np.int8)], names=["token", "doc", "n", "l"])
+                place = np.concatenate([np.arange(k, dtype=np.int32) for k in length])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(tokens).view(np.int64)), pa.array(np.concatenate(part).astype(np.int32)), wide(docs, np.int64), wide(size, np.int32), wide(matches, np.int8), pa.array(place)], names=["token", "part", "doc", "n", "l", "place"])
 
-    return source.mapInArrow(run, "token long, doc long, n int, l byte")
+    return source.mapInArrow(run, "token long, part int, doc long, n int, l byte, place int")
 
 
 def histogram(s: np.ndarray) -> bytes:
@@ -176,11 +191,12 @@ def verified(pairs: DataFrame, source: DataFrame) -> DataFrame:
 def compared(pairs: DataFrame, source: DataFrame, encode: Callable[[np.ndarray], bytes], test: Callable[[bytes, bytes, int, int], bool]) -> DataFrame:
     """The pairs (a, b) that pass a test of their encoded sets, in blocks of bounded size around b."""
     pairs = written(pairs.select("a", "b"), "pairs")
-    blocks = pairs.groupBy("b").agg(F.count("*").alias("n")).select("b", F.ceil(F.col("n") / BLOCK_ROWS).alias("salts"))
-    blocks = written(blocks, "blocks")
-    own = blocks.select(F.col("b").alias("doc"), F.col("b").alias("block"), F.explode(F.sequence(F.lit(0), (F.col("salts") - 1).cast("int"))).alias("salt"), F.lit(0).alias("role"))
-    other = pairs.join(blocks, "b").select(F.col("a").alias("doc"), F.col("b").alias("block"), F.pmod(F.xxhash64("a"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("role"))
-    sends = own.unionByName(other).groupBy("doc").agg(F.collect_list(F.struct("block", "salt", "role")).alias("sends"))
+    salts = lambda rows, of: F.ceil(F.col(rows) / of).cast("int")
+    blocks = written(pairs.groupBy("b").agg(F.count("*").alias("n")).select("b", salts("n", BLOCK_ROWS).alias("salts")), "blocks")
+    spread = pairs.groupBy("a").agg(F.count("*").alias("n")).select("a", salts("n", SENDS).alias("rows"))
+    own = blocks.select(F.col("b").alias("doc"), F.col("b").alias("block"), F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("role")).withColumn("row", F.floor(F.col("salt") / SENDS).cast("int"))
+    other = pairs.join(blocks, "b").join(spread, "a").select(F.col("a").alias("doc"), F.col("b").alias("block"), F.pmod(F.xxhash64("a"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("role"), F.pmod(F.xxhash64("b"), F.col("rows")).cast("int").alias("row"))
+    sends = own.unionByName(other).groupBy("doc", "row").agg(F.collect_list(F.struct("block", "salt", "role")).alias("sends")).drop("row")
     sends = written(sends, "sends")
     kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.binary())
 
@@ -212,7 +228,8 @@ def compared(pairs: DataFrame, source: DataFrame, encode: Callable[[np.ndarray],
                     b.append(block)
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
-    texts = source.join(bounded(sends, BROADCAST_ROWS), "doc").select("doc", "__text", "sends")
+    small = (sends.agg(F.sum(F.size("sends"))).first()[0] or 0) <= BROADCAST_ROWS
+    texts = source.join(F.broadcast(sends) if small else sends, "doc").select("doc", "__text", "sends")
     rows = texts.mapInArrow(fan, "block long, salt int, role int, doc long, n int, code binary")
     n = max(int(source.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1)
     return rows.repartition(n, "block", "salt").sortWithinPartitions("block", "salt", "role").mapInArrow(compare, "a long, b long")
@@ -232,49 +249,80 @@ def near_duplicates(df: DataFrame, text: str = "text", key: str = "doc_id") -> D
     return member.select(F.col("doc").cast(df.schema[key].dataType).alias(key), "n_shingles", F.when(linked, F.coalesce("root", "set_id", "doc")).otherwise(F.col("doc")).alias("component_id"), F.when(linked, F.coalesce("set_id", "doc")).otherwise(F.col("doc")).alias("set_id"))
 
 
-def enough(shared: Column, n: Column, m: Column, l: Column, k: Column) -> Column:
-    """Whether two sets of n and m shingles that share so many of their prefixes for l and k matches may link.
+def needed(n: Column, m: Column) -> Column:
+    """Least intersection of linked sets of n and m shingles."""
+    return F.ceil(F.lit(PERCENT) * (n + m) / (100 + PERCENT))
+
+
+def largest(n: Column, l: Column, place: Column) -> Column:
+    """Largest set with which one of n shingles can link if a shingle at this place is among the first l common ones."""
+    return F.floor(F.lit(100 + PERCENT) * (n - place + l - 1) / PERCENT) - n
+
+
+def meets(a: str, b: str) -> Column:
+    """Whether two postings of a shingle, with n, l and place after these prefixes, can be among the first common ones of a linked pair."""
+    col = lambda side, name: F.col(side + name)
+    l = F.least(col(a, "l"), col(b, "l"))
+    fits = F.least(col(a, "n"), col(b, "n")) * 100 >= F.greatest(col(a, "n"), col(b, "n")) * PERCENT
+    return fits & (col(b, "n") <= largest(col(a, "n"), l, col(a, "place"))) & (col(a, "n") <= largest(col(b, "n"), l, col(b, "place")))
+
+
+def partnered(mixed: DataFrame) -> DataFrame:
+    """The postings of mixed lists (with token, part, doc, n, l, place, root) that may meet one of another component.
 
-    Shingles that both hold up to the earlier of the two prefix ends are in both prefixes, so that what they share beyond is at most
-    what one set has beyond its prefix, ceil(0.8 n) - l.
+    For each list and band of set sizes, the two components with the widest reach stand for all; the summary is aggregated before
+    it is shuffled, and a list's summary has BANDS rows for each doubling of the set size at most.
     """
-    needed = F.ceil(F.lit(PERCENT) * (n + m) / (100 + PERCENT))
-    beyond = lambda size, matches: F.ceil(F.lit(PERCENT) * size / 100) - matches
-    return (shared >= F.least(l, k)) & (shared >= needed - F.greatest(beyond(n, l), beyond(m, k)))
+    reach = largest(F.col("n"), F.col("l"), F.col("place"))
+    band = F.floor(F.log2("n") * BANDS).cast("int")
+    one = mixed.withColumns({"band": band, "reach": reach}).groupBy("token", "band", "root").agg(F.max("reach").alias("reach"), F.min("n").alias("least"), F.count("*").alias("rows"))
+    one = written(one, "reaches")
+    best = one.groupBy("token", "band").agg(F.max(F.struct("reach", "root")).alias("first"), F.min("least").alias("least"), F.sum("rows").alias("rows"))
+    second = one.join(best, ["token", "band"]).where(F.col("root") != F.col("first.root")).groupBy("token", "band").agg(F.max("reach").alias("second"))
+    bands = best.join(second, ["token", "band"], "left").select("token", F.struct("band", "least", F.col("first.reach").alias("reach"), F.col("first.root").alias("root"), "second").alias("b"), "rows")
+    found = written(bands.groupBy("token").agg(F.collect_list("b").alias("bands"), F.sum("rows").alias("rows")), "bands")
+    other = lambda b: F.when(b["root"] != F.col("root"), b["reach"]).otherwise(b["second"])
+    some = F.exists("bands", lambda b: (b["least"] <= F.col("reach")) & (other(b) >= F.col("n")))
+    return lookup(mixed.withColumn("reach", reach), found, ["token"], "rows").where(some).select(*mixed.columns)
+
+
+def mixed_lists(lists: DataFrame, links: DataFrame) -> DataFrame:
+    """Postings of the lists that hold several components of the links, with each one's root and the least root of its part."""
+    roots = components(links).withColumnRenamed("node", "doc")
+    placed = lists.select("token", "part", "doc", "n", "l", "place").join(bounded(roots, BROADCAST_ROWS), "doc", "left").withColumn("root", F.coalesce("root", "doc"))
+    placed = written(placed, "placed")
+    several = placed.groupBy("token").agg(F.min("root").alias("low"), F.max("root").alias("high"), F.count("*").alias("rows")).where("low != high").select("token", "low", "rows")
+    mixed = written(lookup(placed, written(several, "several"), ["token"], "rows"), "mixed")
+    return written(partnered(mixed), "partnered")
 
 
 def candidate_links(source: DataFrame) -> DataFrame:
     """Verified links (a, b) between documents with different sets; they connect all that any links connect."""
-    fits = lambda n, m: 100 * F.least(n, m) >= PERCENT * F.greatest(n, m)
-    by = Window.partitionBy("token")
-    lists = postings(source, frequency_sketch(source)).withColumns({"many": F.count("*").over(by), "hub": F.min(F.struct("doc", "n", "l")).over(by)}).where("many > 1")
-    lists = written(lists.select("token", "doc", "n", "l", F.col("hub.doc").alias("hub"), F.col("hub.n").alias("hub_n"), F.col("hub.l").alias("hub_l")), "postings")
+    by = Window.partitionBy("token", "part")
+    hub = F.min(F.struct("doc", "n", "l", "place")).over(by)
+    lists = postings(source, frequency_sketch(source)).withColumns({"many": F.count("*").over(by), "hub": hub}).where("many > 1 or part >= 0")
+    lists = written(lists.select("token", "part", "doc", "n", "l", "place", *(F.col(f"hub.{c}").alias(f"hub_{c}") for c in ("doc", "n", "l", "place"))), "postings")
     # every document with the list head that it shares most with
-    first = lists.where("doc != hub").where(fits(F.col("n"), F.col("hub_n")))
-    first = first.groupBy(F.col("doc").alias("a"), F.col("hub").alias("b")).agg(F.count("*").alias("shared"), *(F.min(c).alias(c) for c in ("n", "l", "hub_n", "hub_l")))
-    first = first.where(enough(*map(F.col, ("shared", "n", "hub_n", "l", "hub_l"))))
-    first = first.groupBy("a").agg(F.max(F.struct("shared", -F.col("b"))).alias("best")).select("a", (-F.col("best.col2")).alias("b"))
+    first = lists.where("doc != hub_doc").where(meets("", "hub_"))
+    first = first.groupBy(F.col("doc").alias("a"), F.col("hub_doc").alias("b")).agg(F.count("*").alias("shared"), F.least(F.min("l"), F.min("hub_l")).alias("l"))
+    first = first.where("shared >= l").groupBy("a").agg(F.max(F.struct("shared", -F.col("b"))).alias("best")).select("a", (-F.col("best.col2")).alias("b"))
     links = written(verified(first, source), "links")
-    for turn in range(CONTRACTIONS + 1):
-        roots = written(components(links), "roots")
-        placed = lists.select("token", "doc", "n", "l").join(roots.withColumnRenamed("node", "doc"), "doc", "left").withColumn("root", F.coalesce("root", "doc"))
-        mixed = placed.withColumns({"low": F.min("root").over(by), "high": F.max("root").over(by)}).where("low != high")
-        mixed = written(mixed.select("token", "doc", "n", "l", "root", "low"), "mixed")
-        if turn == CONTRACTIONS:
-            break
+    for turn in range(CONTRACTIONS):
         # documents outside the list's first component try some of its members, another one in each list
-        drawn = F.min(F.when(F.col("root") == F.col("low"), F.struct(F.xxhash64("doc", "token", F.lit(turn)).alias("h"), "doc", "n"))).over(by)
-        tries = mixed.withColumn("member", drawn).where("root != low").where(fits(F.col("n"), F.col("member.n")))
-        tries = tries.groupBy(F.col("doc").alias("a"), F.col("member.doc").alias("b")).agg(F.count("*").alias("shared"))
+        mixed = mixed_lists(lists, links)
+        drawn = F.min(F.when(F.col("root") == F.col("low"), F.struct(F.xxhash64("doc", "token", F.lit(turn)).alias("h"), "doc", "n", "l", "place")))
+        drawn = mixed.groupBy("token").agg(drawn.alias("m"), F.count("*").alias("rows")).where("m is not null").select("token", "rows", *(F.col(f"m.{c}").alias(f"m_{c}") for c in ("doc", "n", "l", "place")))
+        tries = lookup(mixed.where("root != low"), written(drawn, "drawn"), ["token"], "rows").where(meets("", "m_"))
+        tries = tries.groupBy(F.col("doc").alias("a"), F.col("m_doc").alias("b")).agg(F.count("*").alias("shared"))
         rank = Window.partitionBy("a").orderBy(F.desc("shared"), F.xxhash64("a", "b"))
         tries = tries.withColumn("r", F.row_number().over(rank)).where(F.col("r") <= TRIES)
         links = written(links.unionByName(verified(tries, source)), "links")
-    # what is left: all pairs between components
-    left = mixed.select("token", *(F.col(c).alias(f"a_{c}") for c in ("doc", "n", "l", "root")))
-    right = mixed.select("token", *(F.col(c).alias(f"b_{c}") for c in ("doc", "n", "l", "root")))
-    second = left.join(right, "token").where((F.col("a_doc") > F.col("b_doc")) & (F.col("a_root") != F.col("b_root")) & fits(F.col("a_n"), F.col("b_n")))
-    second = second.groupBy(F.col("a_doc").alias("a"), F.col("b_doc").alias("b")).agg(F.count("*").alias("shared"), *(F.min(c).alias(c) for c in ("a_n", "a_l", "b_n", "b_l")))
-    second = second.where(enough(*map(F.col, ("shared", "a_n", "b_n", "a_l", "b_l"))))
+    # what is left: all pairs between components that can meet
+    mixed = mixed_lists(lists, links)
+    left = mixed.select("token", *(F.col(c).alias(f"a_{c}") for c in ("doc", "n", "l", "place", "root")))
+    right = mixed.select("token", *(F.col(c).alias(f"b_{c}") for c in ("doc", "n", "l", "place", "root")))
+    second = left.join(right, "token").where((F.col("a_doc") > F.col("b_doc")) & (F.col("a_root") != F.col("b_root")) & meets("a_", "b_"))
+    second = second.groupBy(F.col("a_doc").alias("a"), F.col("b_doc").alias("b")).agg(F.count("*").alias("shared"), F.least(F.min("a_l"), F.min("b_l")).alias("l")).where("shared >= l")
     return written(links.unionByName(verified(second, source)), "all-links")
 
 
