@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from tracewalk.llm.common import table, written
 from tracewalk.llm.decontaminate import clean
 from tracewalk.llm.language import identify
-from tracewalk.llm.lines import dedup_words
+from tracewalk.llm.lines import dedup_runs
 from tracewalk.llm.ngram_join import one_of_each
 from tracewalk.llm.packing import pack_documents
 
@@ -24,7 +24,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    cut = dedup_words(docs).where((F.col("n_removed") == 0) | (F.col("n_removed") < F.col("n_words")))
+    cut = dedup_runs(docs).where((F.col("n_removed") == 0) | (F.col("n_removed") < F.col("n_words")))
     kept = {c: F.col(c) for c in docs.columns}
     if "n_chars" in kept:
         kept["n_chars"] = F.when(F.col("n_removed") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars"))

@@ -5,7 +5,7 @@ import duckdb
 
 from tracewalk.llm import sql
 from tracewalk.llm.components import components
-from tracewalk.llm.lines import dedup_lines, dedup_words
+from tracewalk.llm.lines import dedup_runs
 from tracewalk.llm.ngram_join import choose_prefix, histogram, may_link, near_duplicates, one_of_each
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -100,54 +100,6 @@ def test_components_of_links(spark):
     assert components(spark.createDataFrame([], "a long, b long")).count() == 0
 
 
-def brute_lines(rows, least):
-    lines = {i: t.split("\n") for i, t in rows}
-    seqs = {i: [(p, tuple(WORD.findall(line))) for p, line in enumerate(ls)] for i, ls in lines.items()}
-    seqs = {i: [(p, w) for p, w in s if w] for i, s in seqs.items()}
-    first, runs = {}, []
-    for i in sorted(seqs):
-        s = seqs[i]
-        for a in range(len(s)):
-            n = 0
-            for b in range(a, len(s)):  # every run, not only the shortest
-                n += len(s[b][1])
-                if n >= least:
-                    k = tuple(w for _, w in s[a : b + 1])
-                    o = (i, s[a][0])
-                    first[k] = min(first.get(k, o), o)
-                    runs.append((k, i, s[a][0], s[b][0]))
-    gone = {}
-    for k, i, a, b in runs:
-        if first[k] != (i, a):
-            gone.setdefault(i, set()).update(range(a, b + 1))
-    return {i: "\n".join(x for p, x in enumerate(ls) if p not in gone.get(i, ())) for i, ls in lines.items()}
-
-
-def test_lines_equal_brute_force(spark):
-    rng = random.Random(9)
-    pool = [" ".join(rng.choice("abcdef") * rng.randint(1, 4) for _ in range(rng.randint(1, 25))) for _ in range(30)]
-    rows = []
-    for i in range(80):
-        body = [rng.choice(pool) for _ in range(rng.randint(0, 12))]
-        at = rng.randrange(len(pool) - 6)
-        body[rng.randint(0, len(body)) :] = pool[at : at + rng.randint(2, 6)]
-        rows.append((i, "\n".join(x if rng.random() > 0.1 else "" for x in body)))
-    got = {r["doc_id"]: r["text"] for r in dedup_lines(spark.createDataFrame(rows, "doc_id long, text string"), min_words=20).collect()}
-    assert got == brute_lines(rows, 20)
-
-
-def test_odd_rows_of_lines(spark, odd):
-    got = dedup_lines(odd)
-    assert got.columns == [*odd.columns, "n_lines", "n_removed"] and got.count() == odd.count()
-    by = {r["n"]: r for r in got.collect()}
-    assert by[3]["text"] is None and by[4]["text"] == "" and by[5]["n_removed"] == 0 and by[10]["text"] == "one two"
-    passage = "\n".join(f"{i} " + "some words of a passage that is repeated" for i in range(9))
-    rows = [(1, passage), (2, "own start\n" + passage + "\nown end"), (3, passage + "\n" + passage)]
-    got = {r["doc_id"]: r["text"] for r in dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert got == {1: passage, 2: "own start\nown end", 3: ""}
-    assert dedup_lines(odd.limit(0)).count() == 0
-
-
 def brute_words(rows, least):
     """Texts' words without later occurrences of any run of `least` words; the first one stays whole."""
     seen, out = {}, {}
@@ -171,8 +123,7 @@ def test_runs_inside_lines_are_deleted(spark):
     rows = [(1, one), (2, two), (3, three), (4, "a b " * 100), (5, f"{passage}\n"), (6, " ".join(half[:49]) + " end")]
     rows += [(10 + k, f"{say(rng.randrange(30))}\n  {' '.join(half[rng.randrange(8) :])} {say(rng.randrange(30))}") for k in range(20)]
     df = spark.createDataFrame(rows, "doc_id long, text string")
-    assert all(r["n_removed"] == 0 for r in dedup_lines(df).where("doc_id in (2, 3)").collect())  # lines alone can't find it
-    got = {r["doc_id"]: r for r in dedup_words(df).collect()}
+    got = {r["doc_id"]: r for r in dedup_runs(df).collect()}
     want = brute_words(rows, 50)
     assert {i: WORD.findall(r["text"]) for i, r in got.items()} == want
     assert got[2]["text"] == two.replace(passage + " ", "") and got[3]["text"] == three.split(" w" + half[0][1:])[0] and got[5]["text"] == ""
@@ -180,9 +131,36 @@ def test_runs_inside_lines_are_deleted(spark):
 
 
 def test_odd_rows_of_words(spark, odd):
-    got = dedup_words(odd)
+    got = dedup_runs(odd)
     assert got.columns == [*odd.columns, "n_words", "n_removed"] and got.count() == odd.count()
     by = {r["n"]: r for r in got.collect()}
     assert by[3]["text"] is None and by[4]["text"] == "" and by[8]["text"] == "   \t\n " and by[10]["text"] == "one two"
     assert len(by[5]["text"].split()) == 977 + 49 and by[6]["text"] == "tail" or by[6]["n_removed"] > 29_000
-    assert dedup_words(odd.limit(0)).count() == 0
+    assert dedup_runs(odd.limit(0)).count() == 0
+
+
+def test_runs_equal_brute_force(spark):
+    """Copies with edits, passages shared by many texts and texts that repeat themselves, in few and in many words."""
+    rng = random.Random(9)
+    pool = [" ".join(rng.choice("abcdef") * rng.randint(1, 4) for _ in range(rng.randint(1, 25))) for _ in range(30)]
+    rows = []
+    for i in range(120):
+        body = [rng.choice(pool) for _ in range(rng.randint(0, 12))]
+        at = rng.randrange(len(pool) - 6)
+        body[rng.randint(0, len(body)) :] = pool[at : at + rng.randint(2, 6)]
+        if i > 60:
+            body = rows[rng.randrange(i)][1].split(" ")
+            for _ in range(rng.randint(0, 3)):
+                body[rng.randrange(len(body))] = f"new{i}"
+        rows.append((i, " ".join(body)))
+    rows += [(200, "u v w " * 90), (201, "u v w " * 30 + "x " * 70)]
+    got = {r["doc_id"]: WORD.findall(r["text"]) for r in dedup_runs(spark.createDataFrame(rows, "doc_id long, text string"), min_words=20).collect()}
+    assert got == brute_words(rows, 20)
+
+
+def test_runs_equal_sql(spark, documents):
+    con = duckdb.connect()
+    con.execute("CREATE VIEW documents AS SELECT * FROM '/root/testdata/sf0.001/documents.parquet'")
+    want = sorted(con.execute(f"SELECT doc_id, n_words, n_removed, text FROM ({sql.RUN_DEDUP})").fetchall())
+    got = sorted(tuple(r) for r in dedup_runs(documents.select("doc_id", "text")).select("doc_id", "n_words", "n_removed", "text").collect())
+    assert got == want

@@ -1,20 +1,17 @@
-"""Line dedup: winnowed fingerprints of line hashes, joined positions, matches extended both ways, later runs deleted.
-
-A run is a sequence of non-blank lines of one text with min_words words or more. Its windows are the shortest runs that start,
-or end, at each of its lines. In every window the line with the least hash is selected; equal runs select equal lines, so
-every repeated run shares a fingerprint. Only fingerprints that occur twice or more are followed: their windows are compared by
-content, and every window but its first occurrence, in order of (id, line), is deleted. Windows that start at
-each line and windows that end at each line together cover exactly the lines that lie in any repeated run of min_words words, so
-that the deleted runs are the matches extended as far as they go on both sides.
-
-Lines compare by their words (case counts, white space doesn't). A blank line goes if it lies inside a deleted run. A null text
-stays null and an empty one empty. Rows with a null id are left alone; rows that share an id count as one document and
-are treated alike. A run repeated inside one text is deleted there too, all but its first occurrence. Other columns are
-kept, whatever their names, but for n_lines and n_removed, which are replaced.
-
-dedup_lines sees whole lines only. dedup_words does the same with single words: every run of min_words words is a window,
-wherever it begins and ends in a line, so that any such run that occurs again is deleted. It covers all that dedup_lines
-deletes (up to equal 64-bit hashes), but for words of the first occurrence itself, which stay when a run overlaps its own copy.
+"""Dedup of repeated runs: winnowed fingerprints, joined positions, matches extended both ways, later runs deleted.
+
+A run of min_words words is a window, wherever it begins and ends in a line. Of the hashes of its shorter runs (a third of
+min_words words each) every window selects the least; equal windows select equal runs, so that every repeated window shares a
+fingerprint. Neighbouring windows that select the same place form a group, the words of which reach as far to both sides as any
+window around that place: equal groups are whole matches and are compared by one hash. Only one group of each content is opened, and
+only where its fingerprint has other contents too: its windows are compared one by one. Every window but its first occurrence, in
+order of (id, hash of the text, word), is deleted, so that deleted runs are matches extended as far as they go on both sides.
+
+Hashes of lines in place of runs of words can't find a passage that begins or ends inside a line, hence the smaller units. Words compare exactly (case counts, white
+space doesn't). Of the white space around a deleted run, that before it stays. A null text stays null and an empty one empty. Rows with a null
+id are left alone; rows of one id and one text are one document and treated alike. A run repeated inside one text is
+deleted there too, but no word of the first occurrence, even where both overlap. Texts below min_words words are never changed. Equal
+ids with different texts go by the hash of the text. Other columns are kept, whatever their names, but for n_words and n_removed, which are replaced.
 """
 
 from __future__ import annotations
@@ -27,41 +24,9 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import run_hashes, steps, text_bytes, words, written
-
-MIN_WORDS = 50
-
-
-def line_table(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Of the non-blank lines: text, number inside the text, words, hash."""
-    none = np.zeros(0, np.int64)
-    if not len(data):
-        return none, none, none, none.astype(np.uint64)
-    word, start, _, _ = words(data, offsets, lower=False)
-    if not len(word):
-        return none, none, none, none.astype(np.uint64)
-    breaks = np.concatenate([[0], np.cumsum(data == 10)])
-    owner = np.searchsorted(offsets, start, "right") - 1
-    number = breaks[start] - breaks[offsets[owner]]
-    opens = np.flatnonzero((np.diff(owner, prepend=-1) != 0) | (np.diff(number, prepend=-1) != 0))
-    close = np.append(opens[1:], len(word))
-    return owner[opens], number[opens], close - opens, run_hashes(word, opens, close)
-
-
-def windows(owner: np.ndarray, size: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray]:
-    """First and last line of the distinct shortest windows that start or end at each line."""
-    n = len(owner)
-    upto = np.concatenate([[0], np.cumsum(size)])
-    line = np.arange(n)
-    last = np.searchsorted(upto, upto[:-1] + min_words, "left") - 1
-    ahead = last < n
-    ahead[ahead] = owner[last[ahead]] == owner[ahead]
-    first = np.searchsorted(upto, upto[1:] - min_words, "right") - 1
-    back = first >= 0
-    back[back] = owner[first[back]] == owner[back]
-    key = np.sort(np.concatenate([line[ahead] * n + last[ahead], first[back] * n + line[back]]))
-    key = key[np.diff(key, prepend=-1) != 0]
-    return key // max(n, 1), key % max(n, 1)
+from tracewalk.llm.common import bounded, lookup, run_hashes, steps, text_bytes, words, written
+
+MIN_WORDS, BROADCAST_ROWS = 50, 500_000
 
 
 def least(value: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarray:
@@ -83,110 +48,89 @@ def least(value: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarray:
     return out
 
 
-def fingerprints(df: DataFrame, text: str = "text", key: str = "doc_id", min_words: int = MIN_WORDS) -> DataFrame:
-    """key, fingerprint, line, and the windows (content hash, first line, last line) that select it."""
-    source = df.select(F.col(key).alias("__key"), F.col(text).cast("string").alias("__text")).where("__key is not null and __text is not null")
-    window = pa.struct([("content", pa.int64()), ("first", pa.int32()), ("last", pa.int32())])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in steps(batches, "__text"):
-            owner, number, size, hashes = line_table(*text_bytes(batch.column(1)))
-            first, last = windows(owner, size, min_words)
-            if not len(first):
-                continue
-            chosen = least(hashes, first, last)
-            order = np.argsort(chosen, kind="stable")
-            chosen, first, last = chosen[order], first[order], last[order]
-            opens = np.flatnonzero(np.diff(chosen, prepend=-1))
-            content = run_hashes(hashes, first, last + 1).view(np.int64)
-            lists = pa.ListArray.from_arrays(pa.array(np.append(opens, len(chosen)), pa.int32()), pa.StructArray.from_arrays([pa.array(content), pa.array(number[first].astype(np.int32)), pa.array(number[last].astype(np.int32))], fields=list(window)))
-            line = chosen[opens]
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(owner[line])), pa.array(hashes[line].view(np.int64)), pa.array(number[line].astype(np.int32)), lists], names=["key", "fingerprint", "line", "windows"])
-
-    return source.mapInArrow(run, f"key {df.schema[key].dataType.simpleString()}, fingerprint long, line int, windows array<struct<content:bigint,first:int,last:int>>")
-
-
-def repeated_runs(df: DataFrame, text: str = "text", key: str = "doc_id", min_words: int = MIN_WORDS) -> DataFrame:
-    """key and spans: the first and last lines of the windows to delete from each text."""
-    spark = df.sparkSession
-    found = fingerprints(df, text, key, min_words)
-    prints = found.select("fingerprint", "key", "line", "windows")
-    repeated = written(found.groupBy("fingerprint").agg(F.count("*").alias("n")).where("n > 1").select("fingerprint"), "line-fingerprints")
-    opened = prints.join(repeated, "fingerprint").select("key", F.explode("windows").alias("w")).select("key", "w.content", "w.first", "w.last")
-    opened = written(opened, "line-windows")
-    origin = opened.groupBy("content").agg(F.count("*").alias("n"), F.min(F.struct("key", "first")).alias("origin")).where("n > 1").select("content", "origin")
-    origin = written(origin, "line-origins")
-    later = opened.join(origin, "content").where(~((F.col("key") == F.col("origin.key")) & (F.col("first") == F.col("origin.first"))))
-    return later.groupBy("key").agg(F.array_sort(F.collect_set(F.struct("first", "last"))).alias("spans"))
-
-
-def dedup_lines(df: DataFrame, text: str = "text", key: str = "doc_id", min_words: int = MIN_WORDS) -> DataFrame:
-    """df with later repeated runs deleted from its text, and n_lines (as it was) and n_removed."""
-    names = [c for c in df.columns if c not in ("n_lines", "n_removed")]
-    own = {c: f"c{i}" for i, c in enumerate(names)}  # no name of df can clash with one used here
-    base = df.select(*(F.col(f"`{c}`").alias(o) for c, o in own.items()))
-    body, mark = F.col(own[text]), own[key]
-    spans = repeated_runs(base, own[text], mark, min_words).withColumnsRenamed({"key": "__key", "spans": "__spans"})
-    joined = base.join(spans, F.col(mark) == F.col("__key"), "left")
-    lines = F.split(body.cast("string"), "\n", -1)
-    goes = lambda i: F.exists("__spans", lambda s: (s["first"] <= i) & (i <= s["last"]))
-    joined = joined.withColumns({"n_lines": F.coalesce(F.size(lines), F.lit(0)), "__kept": F.when(F.col("__spans").isNotNull(), F.filter(lines, lambda line, i: ~goes(i)))})
-    cut = F.when(F.col("__kept").isNull(), body).otherwise(F.array_join("__kept", "\n"))
-    removed = F.when(F.col("__kept").isNull(), 0).otherwise(F.col("n_lines") - F.size("__kept"))
-    return joined.select(*((cut if c == text else F.col(o)).alias(c) for c, o in own.items()), "n_lines", removed.alias("n_removed"))
-
-
-def word_prints(word: np.ndarray, at: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Of the windows of min_words words: text, first word in the buffer, content; opens of the groups that select one run of words, and its hash."""
+def groups(word: np.ndarray, at: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of the groups of windows that select one place: text, first word in the buffer, windows, hash of the selected run."""
     run = max(1, min_words // 3)
     number = np.maximum(0, np.diff(at) - min_words + 1)
     owner = np.repeat(np.arange(len(number)), number)
     first = np.arange(number.sum()) - np.repeat(np.cumsum(number) - number, number) + at[owner]
     if not len(first):
         none = np.zeros(0, np.int64)
-        return none, none, none, none, none
+        return none, none, none, none
     begin = np.arange(len(word) - run + 1)
     hashes = run_hashes(word, begin, begin + run)
     chosen = least(hashes, first, first + min_words - run)
     opens = np.flatnonzero(np.diff(chosen, prepend=-1))  # selections only move ahead
-    return owner, first, run_hashes(word, first, first + min_words).view(np.int64), opens, hashes[chosen[opens]].view(np.int64)
+    return owner[opens], first[opens], np.diff(opens, append=len(first)), hashes[chosen[opens]].view(np.int64)
 
 
-def repeated_words(source: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """From __key, __mark (hash of the text) and __text: __key, __mark and the sorted first and last words (exclusive) of the runs to delete."""
-    kind = source.schema["__key"].dataType.simpleString()
+def prints(source: DataFrame, min_words: int) -> DataFrame:
+    """print, content (hash of all words of the group), key, mark, start and size (windows) of every group, from __key, __mark and __text."""
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches, "__text"):
             word, _, _, at = words(*text_bytes(batch.column(2)), lower=False)
-            some, n = np.unique(word_prints(word, at, min_words)[4], return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(n)], names=["fingerprint", "n"])
+            owner, first, size, mine = groups(word, at, min_words)
+            if len(owner):
+                content = run_hashes(word, first, first + size + min_words - 1).view(np.int64)
+                rows = pa.array(owner)
+                yield pa.RecordBatch.from_arrays([pa.array(mine), pa.array(content), batch.column(0).take(rows), batch.column(1).take(rows), pa.array((first - at[owner]).astype(np.int32)), pa.array(size.astype(np.int32))], names=["print", "content", "key", "mark", "start", "size"])
+
+    return source.mapInArrow(run, f"print long, content long, key {source.schema['__key'].dataType.simpleString()}, mark long, start int, size int")
+
+
+def opened_windows(source: DataFrame, opened: DataFrame, min_words: int) -> DataFrame:
+    """content, key, mark and start of every window of the opened groups (key, mark, start, size)."""
+    per_text = opened.groupBy("key", "mark").agg(F.collect_list(F.struct("start", "size")).alias("groups"))
+    per_text = bounded(written(per_text, "run-opened"), BROADCAST_ROWS)
+    texts = source.join(per_text, (F.col("__key") == F.col("key")) & (F.col("__mark") == F.col("mark"))).select("__key", "__mark", "__text", "groups")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches, "__text"):
             word, _, _, at = words(*text_bytes(batch.column(2)), lower=False)
-            owner, first, content, opens, prints = word_prints(word, at, min_words)
-            if len(opens):
-                mine = owner[opens]
-                lists = pa.ListArray.from_arrays(pa.array(np.append(opens, len(content)), pa.int32()), pa.array(content))
-                rows = pa.array(mine)
-                yield pa.RecordBatch.from_arrays([pa.array(prints), batch.column(0).take(rows), batch.column(1).take(rows), pa.array((first[opens] - at[mine]).astype(np.int32)), lists], names=["fingerprint", "key", "mark", "start", "contents"])
-
-    repeated = source.mapInArrow(count, "fingerprint long, n long").groupBy("fingerprint").agg(F.sum("n").alias("n")).where("n > 1").select("fingerprint")
-    repeated = written(repeated, "word-fingerprints")
-    prints = source.mapInArrow(run, f"fingerprint long, key {kind}, mark long, start int, contents array<long>")
-    opened = prints.join(repeated, "fingerprint").select("key", "mark", "start", F.posexplode("contents").alias("step", "content"))
-    opened = written(opened.select("content", "key", "mark", (F.col("start") + F.col("step")).alias("start")), "word-windows")
-    origin = opened.groupBy("content").agg(F.count("*").alias("n"), F.min(F.struct("key", "mark", "start")).alias("origin")).where("n > 1").select("content", "origin")
-    origin = written(origin, "word-origins")
+            lists = batch.column(3)
+            flat = lists.flatten()
+            owner = np.repeat(np.arange(batch.num_rows), np.diff(lists.offsets.to_numpy()))
+            size = flat.field("size").to_numpy().astype(np.int64)
+            begin = flat.field("start").to_numpy().astype(np.int64)
+            start = np.repeat(begin, size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
+            owner = np.repeat(owner, size)
+            first = start + at[owner]
+            rows = pa.array(owner)
+            yield pa.RecordBatch.from_arrays([pa.array(run_hashes(word, first, first + min_words).view(np.int64)), batch.column(0).take(rows), batch.column(1).take(rows), pa.array(start.astype(np.int32))], names=["content", "key", "mark", "start"])
+
+    return texts.mapInArrow(run, f"content long, key {source.schema['__key'].dataType.simpleString()}, mark long, start int")
+
+
+def repeated_runs(source: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
+    """From __key, __mark (hash of the text) and __text: __key, __mark and the sorted first and last words (exclusive) of the runs to delete."""
+    found = written(prints(source, min_words), "run-prints")
+    several = found.groupBy("print").agg(F.count("*").alias("rows")).where("rows > 1")
+    found = written(lookup(found, written(several, "run-repeated"), ["print"], "rows"), "run-groups")
+    place = F.struct("key", "mark", "start")
+    heads = written(found.groupBy("print", "content").agg(F.min(place).alias("head"), F.max("size").alias("size"), F.count("*").alias("rows")), "run-heads")
+    kinds = heads.groupBy("print").agg(F.count("*").alias("rows")).where("rows > 1")
+    # the first group of each content stands for all of them: the others repeat it as a whole
+    alike = (F.col("key") == F.col("head.key")) & (F.col("mark") == F.col("head.mark"))
+    followers = lookup(found, heads.where("rows > 1").select("print", "content", "head", "rows"), ["print", "content"], "rows").where(~(alike & (F.col("start") == F.col("head.start"))))
+    followers = written(followers.withColumn("alike", alike), "run-followers")
+    whole = followers.where(~F.col("alike")).select("key", "mark", F.col("start").alias("first"), (F.col("start") + F.col("size") + (min_words - 1)).alias("last"))
+    own = followers.where("alike")
+    opened = lookup(heads.select("print", "head", "size"), written(kinds, "run-kinds"), ["print"], "rows").select("head.key", "head.mark", "head.start", "size")
+    opened = opened.unionByName(own.select("key", "mark", "start", "size")).unionByName(own.select("head.key", "head.mark", "head.start", "size")).distinct()
+    windows = written(opened_windows(source, opened, min_words), "run-windows")
+    origin = windows.groupBy("content").agg(F.min(place).alias("origin"), F.count("*").alias("rows")).where("rows > 1")
     same = (F.col("key") == F.col("origin.key")) & (F.col("mark") == F.col("origin.mark"))
-    later = opened.join(origin, "content").where(~(same & (F.col("start") == F.col("origin.start"))))
+    later = lookup(windows, written(origin, "run-origins"), ["content"], "rows").where(~(same & (F.col("start") == F.col("origin.start"))))
     later = later.select("key", "mark", F.when(same, F.greatest("start", F.col("origin.start") + min_words)).otherwise(F.col("start")).alias("first"), (F.col("start") + min_words).alias("last"))
-    along = Window.partitionBy("key", "mark").orderBy("last", "first")
-    later = later.withColumns({"before": F.lag("last").over(along), "after": F.lead("first").over(along)})
-    opens, ends = F.col("before").isNull() | (F.col("first") > F.col("before")), F.col("after").isNull() | (F.col("after") > F.col("last"))
-    edges = later.where(opens | ends).groupBy("key", "mark").agg(F.array_sort(F.collect_list(F.when(opens, F.col("first")))).alias("__first"), F.array_sort(F.collect_list(F.when(ends, F.col("last")))).alias("__last"))
-    return edges.withColumnsRenamed({"key": "__key", "mark": "__mark"})
+    every = whole.unionByName(later)
+    # runs of one text that touch become one: `upto` is the furthest end of those that begin before
+    along = Window.partitionBy("key", "mark").orderBy("first", "last").rowsBetween(Window.unboundedPreceding, -1)
+    opens = every.withColumn("upto", F.max("last").over(along)).withColumn("opens", F.col("upto").isNull() | (F.col("first") > F.col("upto")))
+    number = Window.partitionBy("key", "mark").orderBy("first", "last").rowsBetween(Window.unboundedPreceding, 0)
+    merged = opens.withColumn("run", F.sum(F.col("opens").cast("int")).over(number)).groupBy("key", "mark", "run").agg(F.min("first").alias("first"), F.max("last").alias("last"))
+    runs = merged.groupBy("key", "mark").agg(F.array_sort(F.collect_list("first")).alias("__first"), F.array_sort(F.collect_list("last")).alias("__last"))
+    return runs.withColumnsRenamed({"key": "__key", "mark": "__mark"})
 
 
 def _without(data: bytes, start: np.ndarray, end: np.ndarray, first: list[int], last: list[int]) -> bytes:
@@ -202,7 +146,7 @@ def _without(data: bytes, start: np.ndarray, end: np.ndarray, first: list[int],
     return b"".join([*out, data[upto:]])
 
 
-def dedup_words(df: DataFrame, text: str = "text", key: str = "doc_id", min_words: int = MIN_WORDS) -> DataFrame:
+def dedup_runs(df: DataFrame, text: str = "text", key: str = "doc_id", min_words: int = MIN_WORDS) -> DataFrame:
     """df with later repeats of any run of min_words words deleted from its text, and n_words (as it was) and n_removed.
 
     The first occurrence is that of the least (id, hash of the text, word). Rows of one id and text are treated alike, rows with
@@ -214,7 +158,9 @@ def dedup_words(df: DataFrame, text: str = "text", key: str = "doc_id", min_word
     base = df.select(*((F.col(f"`{c}`").cast("string") if c == text else F.col(f"`{c}`")).alias(o) for c, o in zip(names, own, strict=True)))
     body = F.col(own[place])
     source = base.select(F.col(mark).alias("__key"), F.xxhash64(body).alias("__mark"), body.alias("__text")).where("__key is not null and __text is not null")
-    joined = base.join(repeated_words(source, min_words), (F.col(mark) == F.col("__key")) & (F.xxhash64(body) == F.col("__mark")), "left").select(*own, "__first", "__last")
+    runs = written(repeated_runs(source, min_words), "runs")
+    # a few changed texts meet their runs where they are; many are sent, with their runs, to other tasks
+    joined = base.join(bounded(runs, BROADCAST_ROWS), (F.col(mark) == F.col("__key")) & (F.xxhash64(body) == F.col("__mark")), "left").select(*own, "__first", "__last")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches, own[place]):

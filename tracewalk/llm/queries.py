@@ -65,16 +65,10 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from tracewalk.llm.lines import dedup_lines
+    """Texts without later repeats of runs of 50 words."""
+    from tracewalk.llm.lines import dedup_runs
 
-    return dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", F.col("n_lines").cast("long").alias("n_lines"), F.col("n_removed").cast("long").alias("n_removed"), "text")
-
-
-def op9_run_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The runs of 50 words that begin or end inside lines too."""
-    from tracewalk.llm.lines import dedup_words
-
-    return dedup_words(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "n_words", "n_removed", "text")
+    return dedup_runs(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "n_words", "n_removed", "text")
 
 
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -95,10 +89,9 @@ def queries() -> dict:
         "op7_license_scan": op7_license_scan,
         "op8_token_counts": op8_token_counts,
         "op9_line_dedup": op9_line_dedup,
-        "op9_run_dedup": op9_run_dedup,
         "op10_decontamination": op10_decontamination,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_ngram_join": sql.NGRAM_JOIN, "op9_line_dedup": sql.LINE_DEDUP}
+    return {"op2_ngram_join": sql.NGRAM_JOIN, "op9_line_dedup": sql.RUN_DEDUP}

@@ -27,28 +27,27 @@ JOIN (
   FROM w LEFT JOIN (SELECT doc_id, list_sort(list(g)) AS k FROM s GROUP BY doc_id) q ON q.doc_id = w.doc_id) t ON t.doc_id = d.doc_id
 """
 
-LINE_DEDUP = r"""
-WITH l AS (
-  SELECT doc_id, unnest(string_split(text, chr(10))) AS line, unnest(range(len(string_split(text, chr(10))))) AS pos
-  FROM documents WHERE text IS NOT NULL),
-w AS (SELECT doc_id, pos, regexp_extract_all(line, '[^\x20\x09-\x0D]+') AS ws FROM l),
-nb AS (
-  SELECT doc_id, pos, len(ws) AS n, array_to_string(ws, ' ') AS t,
-    sum(len(ws)) OVER (PARTITION BY doc_id ORDER BY pos) AS e, row_number() OVER (PARTITION BY doc_id ORDER BY pos) AS r
-  FROM w WHERE len(ws) > 0),
-g AS (SELECT doc_id, list(t ORDER BY r) AS ts FROM nb GROUP BY doc_id),
-win AS (
-  SELECT a.doc_id, a.r AS i, min(b.r) AS j FROM nb a JOIN nb b ON a.doc_id = b.doc_id AND b.r >= a.r AND b.e - a.e + a.n >= 50 GROUP BY a.doc_id, a.r
-  UNION
-  SELECT b.doc_id, max(a.r) AS i, b.r AS j FROM nb a JOIN nb b ON a.doc_id = b.doc_id AND a.r <= b.r AND b.e - a.e + a.n >= 50 GROUP BY b.doc_id, b.r),
-k AS (SELECT win.doc_id, i, j, array_to_string(ts[i:j], chr(10)) AS c FROM win JOIN g ON g.doc_id = win.doc_id),
-f AS (SELECT *, row_number() OVER (PARTITION BY c ORDER BY doc_id, i) AS o FROM k),
-d AS (
-  SELECT f.doc_id, a.pos AS p, b.pos AS q
-  FROM f JOIN nb a ON a.doc_id = f.doc_id AND a.r = f.i JOIN nb b ON b.doc_id = f.doc_id AND b.r = f.j WHERE f.o > 1),
-gone AS (SELECT DISTINCT l.doc_id, l.pos FROM l JOIN d ON d.doc_id = l.doc_id AND l.pos BETWEEN d.p AND d.q),
-s AS (
-  SELECT l.doc_id, count(*) AS n_lines, count(gone.pos) AS n_removed, coalesce(string_agg(l.line, chr(10) ORDER BY l.pos) FILTER (WHERE gone.pos IS NULL), '') AS text
-  FROM l LEFT JOIN gone ON gone.doc_id = l.doc_id AND gone.pos = l.pos GROUP BY l.doc_id)
-SELECT x.doc_id, coalesce(s.n_lines, 0) AS n_lines, coalesce(s.n_removed, 0) AS n_removed, s.text FROM documents x LEFT JOIN s ON s.doc_id = x.doc_id
+RUN_DEDUP = r"""
+WITH w AS (
+  SELECT doc_id, regexp_extract_all(text, '[^\x20\x09-\x0D]+') AS ws, regexp_extract_all(text, '[\x20\x09-\x0D]*[^\x20\x09-\x0D]+') AS pieces,
+    regexp_extract(text, '[\x20\x09-\x0D]*$') AS tail FROM documents WHERE text IS NOT NULL),
+k AS (SELECT doc_id, s, array_to_string(ws[s + 1:s + 50], ' ') AS c FROM (SELECT doc_id, ws, unnest(range(len(ws) - 49)) AS s FROM w WHERE len(ws) >= 50)),
+o AS (
+  SELECT doc_id, s, first_value(doc_id) OVER f AS d0, first_value(s) OVER f AS s0
+  FROM k WINDOW f AS (PARTITION BY c ORDER BY doc_id, s)),
+r AS (
+  SELECT doc_id, CASE WHEN d0 = doc_id THEN greatest(s, s0 + 50) ELSE s END AS p, s + 50 AS q
+  FROM o WHERE d0 <> doc_id OR s0 <> s),
+gone AS (SELECT DISTINCT doc_id, unnest(range(p, q)) AS i FROM r),
+v AS (SELECT doc_id, unnest(pieces) AS piece, unnest(ws) AS word, unnest(range(len(ws))) AS i FROM w),
+m AS (SELECT v.*, gone.i IS NOT NULL AS cut, substr(piece, 1, length(piece) - length(word)) AS gap FROM v LEFT JOIN gone ON gone.doc_id = v.doc_id AND gone.i = v.i),
+e AS (SELECT *, cut AND NOT coalesce(lag(cut) OVER t, false) AS opens, coalesce(lag(cut) OVER t, false) AS after FROM m WINDOW t AS (PARTITION BY doc_id ORDER BY i)),
+g AS (SELECT *, last_value(CASE WHEN opens THEN gap END IGNORE NULLS) OVER (PARTITION BY doc_id ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS before FROM e),
+x AS (
+  SELECT doc_id, count(*) FILTER (WHERE cut) AS n_removed, count(*) AS n_words,
+    string_agg(CASE WHEN after THEN before ELSE gap END || word, '' ORDER BY i) FILTER (WHERE NOT cut) AS body
+  FROM g GROUP BY doc_id)
+SELECT d.doc_id, coalesce(x.n_words, 0) AS n_words, coalesce(x.n_removed, 0) AS n_removed,
+  CASE WHEN coalesce(x.n_removed, 0) = 0 THEN d.text WHEN x.body IS NULL THEN '' ELSE x.body || w.tail END AS text
+FROM documents d LEFT JOIN w ON w.doc_id = d.doc_id LEFT JOIN x ON x.doc_id = d.doc_id
 """
