@@ -27,7 +27,23 @@ def test_held_out_toxicity(spark):
     rows = toxicity(table(spark, SF, "documents"), labels).join(labels, "doc_id").where("held_out").collect()
     clean_wrong = sum(r["predicted"] for r in rows if not r["toxic"]) / max(1, sum(not r["toxic"] for r in rows))
     found = sum(r["predicted"] for r in rows if r["toxic"]) / max(1, sum(r["toxic"] for r in rows))
-    assert clean_wrong < 0.02 and found > 0.4
+    assert clean_wrong < 0.02 and found > 0.6
+
+
+def test_terms_that_matter_together_only(spark):
+    """The label is exactly one of two words, each of which alone says nothing."""
+    import random
+
+    rng, rows, labels = random.Random(1), [], []
+    for i in range(6000):
+        a, b = rng.random() < 0.5, rng.random() < 0.5
+        said = [f"word{rng.randrange(300)}" for _ in range(30)] + ["alpha"] * a + ["beta"] * b
+        rng.shuffle(said)
+        rows.append((i, " ".join(said)))
+        labels.append((i, int(a != b)))
+    truth = dict(labels)
+    got = toxicity(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, toxic int")).where("held_out").collect()
+    assert np.mean([r["predicted"] == truth[r["doc_id"]] for r in got]) > 0.9
 
 
 def test_labels_and_ids_never_score(spark, odd):
@@ -124,6 +140,17 @@ def test_contamination(spark, shard):
     assert not kept & got
 
 
+def test_shards_change_nothing(spark):
+    bench = table(spark, SF, "benchmark")
+    docs = table(spark, "/root/testdata/sf0.001", "documents").select("doc_id", "text")
+    some = docs.where("doc_id % 3 = 0")
+    docs = docs.unionByName(some).unionByName(some.selectExpr("cast(null as long) doc_id", "text"))
+    n = bench.count()
+    want, *others = (sorted(map(str, contamination(docs, bench, shard_items=-(-n // k)).collect())) for k in (1, 2, 7))
+    assert len(want) == docs.count() and all(x == want for x in others) and any("contaminated=True" in x for x in want)
+    assert clean(docs, bench, shard_items=-(-n // 2)).count() == sum("contaminated=False" in x for x in want)
+
+
 def test_odd_rows_of_decontamination(spark, odd):
     bench = spark.createDataFrame([(1, "quick brown fox jumps over the lazy dog again and again."), (2, None), (3, ""), (4, "one")], "item_id long, text string")
     rows = {r["n"]: r for r in contamination(odd.select("doc_id", "text", "n"), bench, key="n").collect()}
