@@ -2,7 +2,7 @@
 
 Every text is cut into overlapping passages, each at least as long as the longest item wherever that lies. An item's score for a passage
 is the BM25 sum over their common terms as a share of the item's score for itself, so that one threshold serves all
-items. Pruning is safe: terms are processed as in dynamic pruning by maximal impact. Each item's frequent terms, with less than
+items. Document frequencies, item count and lengths are those of the whole benchmark, however many shards it has. Pruning is safe: terms are processed as in dynamic pruning by maximal impact. Each item's frequent terms, with less than
 half the threshold together, can't lift a passage over it alone; the others' block maxima must reach the rest in a block of items
 before the block is opened, and their exact sum before an item is scored in full. All passages of an Arrow slice take
 each step together. Retrieved pairs are verified: enough of the question's word runs, and of the answer's words in order.
@@ -16,13 +16,14 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import fold, shingles, steps, text_bytes, words
+from tracewalk.llm.common import fold, shingles, steps, text_bytes, words, written
 
 K1, B, THRESHOLD, BLOCK, QUESTION, ANSWER, SHARD = 1.2, 0.75, 0.5, 8, 0.6, 0.6, 50_000
 _GAPS = np.ones(256, bool)
@@ -49,10 +50,20 @@ def _runs(word: np.ndarray, k: int) -> np.ndarray:
     return shingles(word, np.array([0, len(word)]), k)[0]
 
 
+class Statistics(NamedTuple):
+    """Of a whole benchmark: items, mean and largest number of words, and the sorted terms of interest with the items that hold them."""
+
+    items: int
+    mean: float
+    span: int
+    terms: np.ndarray
+    df: np.ndarray
+
+
 class ItemIndex:
-    """Impacts of every term of the items, with block maxima and each term's part in the pruning."""
+    """Impacts of every term of the items, with block maxima and each term's part in the pruning; statistics: of all shards, where there are more."""
 
-    def __init__(self, items: list[tuple[int, str]], threshold: float = THRESHOLD):
+    def __init__(self, items: list[tuple[int, str]], threshold: float = THRESHOLD, statistics: Statistics | None = None):
         items = [(i, t) for i, t in items if t]
         self.threshold = threshold
         whole = _word_hashes([t for _, t in items])
@@ -68,8 +79,12 @@ class ItemIndex:
         term, item = pair // max(n, 1), pair % max(n, 1)
         df = np.bincount(term, minlength=len(self.terms))
         length = np.array([len(w) for w in self.item_words], float)
-        idf = np.log(1 + (n - df + 0.5) / (df + 0.5))
-        impact = idf[term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * length[item] / max(length.mean() if n else 1, 1)))
+        number, mean = n, length.mean() if n else 1
+        if statistics is not None:
+            number, mean, self.span = statistics.items, statistics.mean, statistics.span
+            df = statistics.df[np.searchsorted(statistics.terms, self.terms)] if n else df
+        idf = np.log(1 + (number - df + 0.5) / (df + 0.5))
+        impact = idf[term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * length[item] / max(mean, 1)))
         impact /= np.maximum(np.bincount(item, impact, n), 1e-12)[item]
         order = np.lexsort((term, -df[term], item))
         upto = np.cumsum(impact[order])
@@ -183,24 +198,64 @@ def passages(at: np.ndarray, span: int) -> tuple[np.ndarray, np.ndarray, np.ndar
     return text, first, np.minimum(first + 2 * span, at[text + 1])
 
 
-def matches(df: DataFrame, benchmark: DataFrame, text: str = "text", key: str = "doc_id", item: str = "item_id", item_text: str = "text", threshold: float = THRESHOLD, shard_items: int = SHARD) -> list[DataFrame]:
-    """For each shard of the benchmark: df's columns as c0, c1, ... and __hits, an array of the verified (item, score, question, answer, first word, last word)."""
+def _statistics(tests: DataFrame) -> tuple[DataFrame, tuple]:
+    """term and df over all items (written), and item count, mean and largest length."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in steps(batches, "text"):
+            found = _word_hashes(batch.column(batch.schema.get_field_index("text")).to_pylist())
+            distinct = [np.unique(w) for w in found]
+            sizes = np.array([len(w) for w in found if len(w)], np.int64)
+            term = np.concatenate([*distinct, np.zeros(0, np.uint64)]).view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(term), pa.array(np.zeros(len(term), np.int64)), pa.array(np.zeros(len(term), bool))], names=["term", "words", "whole"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(sizes), np.int64)), pa.array(sizes), pa.array(np.ones(len(sizes), bool))], names=["term", "words", "whole"])
+
+    seen = written(tests.select("text").mapInArrow(run, "term long, words long, whole boolean"), "item-terms")
+    one = seen.where("whole").agg(F.count("*"), F.avg("words"), F.max("words")).first()
+    return seen.where("not whole").groupBy("term").agg(F.count("*").alias("df")), (int(one[0]), float(one[1] or 1), int(one[2] or 1))
+
+
+def indexes(benchmark: DataFrame, item: str = "item_id", item_text: str = "text", threshold: float = THRESHOLD, shard_items: int = SHARD) -> Iterator[ItemIndex]:
+    """An index for each shard of the benchmark, all with the statistics of the whole."""
     tests = benchmark.select(F.col(item).cast("long").alias("item"), F.col(item_text).cast("string").alias("text")).where("text is not null and text != ''")
     shards = max(1, -(-tests.count() // shard_items))
-    out = []
+    if shards > 1:
+        df, whole = _statistics(tests)
+        df = written(df, "item-df")
     for shard in range(shards):
-        rows = tests.where(F.pmod(F.xxhash64("item", "text"), F.lit(shards)) == shard).orderBy("item", "text").collect()
-        out.append(_scan(df, ItemIndex([(r["item"], r["text"]) for r in rows], threshold), text))
-    return out
+        rows = [(r["item"], r["text"]) for r in tests.where(F.pmod(F.xxhash64("item", "text"), F.lit(shards)) == shard).orderBy("item", "text").collect()]
+        if shards == 1:
+            yield ItemIndex(rows, threshold)
+            continue
+        mine = np.unique(np.concatenate([*_word_hashes([t for _, t in rows]), np.zeros(0, np.uint64)]))
+        found = df.join(df.sparkSession.createDataFrame(pa.table({"term": mine.view(np.int64)})), "term").toArrow()
+        term, count = found.column("term").to_numpy().view(np.uint64), found.column("df").to_numpy()
+        order = np.argsort(term)
+        yield ItemIndex(rows, threshold, Statistics(*whole, term[order], count[order]))
+
+
+def matches(df: DataFrame, benchmark: DataFrame, text: str = "text", item: str = "item_id", item_text: str = "text", threshold: float = THRESHOLD, shard_items: int = SHARD) -> DataFrame:
+    """df's columns as c0, c1, ... and __hits, an array of the verified (item, score, question, answer, first word, last word).
+
+    Shards follow one another row by row, each one's rows written before the next, so that every row of df stays one row.
+    """
+    own = df.select(*(F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(df.columns)))
+    place, hits = f"c{df.columns.index(text)}", []
+    for k, index in enumerate(indexes(benchmark, item, item_text, threshold, shard_items)):
+        if k:
+            own = written(own, "shard-hits")
+        own = _scan(own, index, place).withColumnRenamed("__hits", f"h{k}")
+        hits.append(f"h{k}")
+    return own.select(*(c for c in own.columns if c not in hits), F.concat(*hits).alias("__hits"))
 
 
 _HIT = pa.struct([("item", pa.int64()), ("score", pa.float64()), ("question", pa.float64()), ("answer", pa.float64()), ("first_word", pa.int64()), ("last_word", pa.int64())])
 
 
 def _scan(df: DataFrame, index: ItemIndex, text: str) -> DataFrame:
-    names = df.columns
-    source = df.select(*(F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(names)), F.col(f"`{text}`").cast("string").alias("__text"))
-    place = len(names)
+    """df and the hits of its texts as __hits."""
+    source = df.withColumn("__text", F.col(text).cast("string"))
+    place = len(df.columns)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches, "__text"):
@@ -223,32 +278,18 @@ def _scan(df: DataFrame, index: ItemIndex, text: str) -> DataFrame:
                         hits[t].append({"item": index.ids[i], "score": float(score), "question": question, "answer": answer, "first_word": int(first[p] - at[t]), "last_word": int(last[p] - at[t])})
             yield pa.RecordBatch.from_arrays([*batch.columns[:place], pa.array(hits, pa.list_(_HIT))], names=[*batch.schema.names[:place], "__hits"])
 
-    fields = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(df.schema.fields))
+    fields = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in df.schema.fields)
     return source.mapInArrow(run, f"{fields}, __hits array<struct<item:bigint,score:double,question:double,answer:double,first_word:bigint,last_word:bigint>>")
 
 
-def _named(scanned: DataFrame, names: list[str]) -> DataFrame:
-    return scanned.select(*(F.col(f"c{i}").alias(c) for i, c in enumerate(names)))
-
-
 def contamination(df: DataFrame, benchmark: DataFrame, text: str = "text", key: str = "doc_id", **options) -> DataFrame:
-    """key, contaminated, n_items, items (sorted ids, comma between) and best score of every row; narrow for each shard."""
-    parts = [m.select(F.col("c0").alias("__key"), "__hits") for m in matches(df.select(F.col(key), F.col(text)), benchmark, text, key, **options)]
-    if len(parts) == 1:
-        rows = parts[0]
-    else:
-        rows = parts[0].unionByName(parts[1])
-        for p in parts[2:]:
-            rows = rows.unionByName(p)
-        rows = rows.groupBy("__key").agg(F.flatten(F.collect_list("__hits")).alias("__hits"))
+    """key, contaminated, n_items, items (sorted ids, comma between) and best score of every row, repeated and null keys among them; narrow for each shard."""
+    rows = matches(df.select(F.col(f"`{key}`").alias("key"), F.col(f"`{text}`").alias("text")), benchmark, "text", **options)
     items = F.array_sort(F.array_distinct(F.transform("__hits", lambda h: h["item"])))
-    return rows.select(F.col("__key").alias(key), (F.size("__hits") > 0).alias("contaminated"), F.size(items).alias("n_items"), F.array_join(F.transform(items, lambda x: x.cast("string")), ",").alias("items"), F.coalesce(F.array_max(F.transform("__hits", lambda h: h["score"])), F.lit(0.0)).alias("best_score"))
+    return rows.select(F.col("c0").alias(key), (F.size("__hits") > 0).alias("contaminated"), F.size(items).alias("n_items"), F.array_join(F.transform(items, lambda x: x.cast("string")), ",").alias("items"), F.coalesce(F.array_max(F.transform("__hits", lambda h: h["score"])), F.lit(0.0)).alias("best_score"))
 
 
-def clean(df: DataFrame, benchmark: DataFrame, text: str = "text", key: str = "doc_id", item: str = "item_id", item_text: str = "text", threshold: float = THRESHOLD, shard_items: int = SHARD) -> DataFrame:
-    """Rows of df without any verified hit, with df's columns; a larger benchmark's shards follow one another."""
-    names, shards = df.columns, max(1, -(-benchmark.count() // shard_items))
-    for shard in range(shards):
-        part = benchmark.where(F.pmod(F.xxhash64(item, item_text), F.lit(shards)) == shard)
-        df = _named(matches(df, part, text, key, item, item_text, threshold, 1 << 40)[0].where(F.size("__hits") == 0), names)
-    return df
+def clean(df: DataFrame, benchmark: DataFrame, text: str = "text", **options) -> DataFrame:
+    """Rows of df without any verified hit, with df's columns."""
+    found = matches(df, benchmark, text, **options).where(F.size("__hits") == 0)
+    return found.select(*(F.col(f"c{i}").alias(c) for i, c in enumerate(df.columns)))
