@@ -6,7 +6,8 @@ rows, with the declared language as a noisy label. How far declarations and suff
 priors, come from grouped counts of the languages that the text models alone choose; a host's prior rests on its
 suffix's, which rests on the prior of all rows.
 
-The languages are the most frequent declared ones (most_languages at most, in order of count and then name). A null
+The languages are all primary tags that are declared (en of en-US; two or three letters), in order of count and then name; most_languages bounds them above the
+number of languages that have a two-letter tag. Declarations and suffixes beyond the most_values most frequent ones count as not seen before. A null
 declaration, suffix or host is a value of its own; a null or empty text has no text evidence, so its likelihood is even. Ties
 go to the first language in that order. An empty table, or one without any declaration, gives language und with confidence 0.
 A row is accepted if it has letters, its confidence reaches min_confidence, and (if wanted is given) its language is
@@ -25,9 +26,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from tracewalk.llm.common import bounded, steps, text_bytes
+from tracewalk.llm.common import bounded, steps, text_bytes, written
 
 BITS, EVIDENCE, HOST_WEIGHT, MIN_CONFIDENCE = 16, 40.0, 20.0, 0.5
+_PRIMARY = r"^([a-z]{2,3})(?:[-_].*)?$"
+#: Of a row: likelihoods of its text; the same and that of its declaration; prior by its suffix.
+_ARRAYS = ("__evidence", "__declared_evidence", "__suffix_prior")
 _LETTER = np.zeros(256, bool)
 _LETTER[65:91] = _LETTER[97:123] = _LETTER[128:] = True
 
@@ -48,16 +52,18 @@ def _fit_text(source: DataFrame, languages: list[str]) -> np.ndarray:
     place = {x: i for i, x in enumerate(languages)}
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen = np.zeros(len(languages) << BITS, np.int64)
+        seen: dict[int, np.ndarray] = {}  # only of the languages that a task meets
         for batch in steps(batches, "__text"):
             mark = np.array([place.get(x, -1) for x in batch.column(1).to_pylist()])
             slot, owner = trigrams(*text_bytes(batch.column(0)))
             mine = mark[owner]
-            seen += np.bincount(((mine << BITS) + slot)[mine >= 0], minlength=len(seen))
-        some = np.flatnonzero(seen)
-        yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(seen[some])], names=["slot", "n"])
+            for k in np.unique(mark[mark >= 0]).tolist():
+                seen[k] = seen.get(k, 0) + np.bincount(slot[mine == k], minlength=1 << BITS)
+        for k, n in seen.items():
+            some = np.flatnonzero(n)
+            yield pa.RecordBatch.from_arrays([pa.array((k << BITS) + some), pa.array(n[some])], names=["slot", "n"])
 
-    rows = source.select("__text", "__declared").mapInArrow(count, "slot long, n long").groupBy("slot").agg(F.sum("n").alias("n")).toArrow()
+    rows = source.select("__text", "__label").mapInArrow(count, "slot long, n long").groupBy("slot").agg(F.sum("n").alias("n")).toArrow()
     counts = np.full(len(languages) << BITS, 0.5)
     counts[rows.column("slot").to_numpy()] += rows.column("n").to_numpy()
     counts = counts.reshape(len(languages), 1 << BITS)
@@ -75,14 +81,14 @@ def _text_evidence(logp: np.ndarray, data: np.ndarray, offsets: np.ndarray) -> t
     return total - total.max(1, keepdims=True), letters[offsets[1:]] - letters[offsets[:-1]]
 
 
-def identify(df: DataFrame, text: str = "text", declared: str = "lang", host: str = "source", suffix: Column | None = None, wanted: list[str] | None = None, most_languages: int = 32, min_confidence: float = MIN_CONFIDENCE, host_rows: int = 200_000) -> DataFrame:
+def identify(df: DataFrame, text: str = "text", declared: str = "lang", host: str = "source", suffix: Column | None = None, wanted: list[str] | None = None, most_languages: int = 256, most_values: int = 20_000, min_confidence: float = MIN_CONFIDENCE, host_rows: int = 200_000) -> DataFrame:
     """df with language, confidence (of the posterior), text_language and accepted; rows stay where they are."""
     names = [c for c in df.columns if c not in ("language", "confidence", "text_language", "accepted")]
     suffix = F.lit(None).cast("string") if suffix is None else suffix
     own = [f"c{i}" for i in range(len(names))]  # no name of df can clash with one used here
-    base = df.select(*(F.col(f"`{c}`").alias(o) for c, o in zip(names, own, strict=True)), F.col(text).cast("string").alias("__text"), F.lower(F.col(declared).cast("string")).alias("__declared"), F.col(host).cast("string").alias("__host"), suffix.alias("__suffix"))
-    top = base.where("__declared is not null and __declared != ''").groupBy("__declared").count().orderBy(F.desc("count"), "__declared").limit(most_languages).collect()
-    languages = [r["__declared"] for r in top]
+    base = df.select(*(F.col(f"`{c}`").alias(o) for c, o in zip(names, own, strict=True)), F.col(text).cast("string").alias("__text"), F.lower(F.col(declared).cast("string")).alias("__declared"), F.regexp_extract(F.lower(F.col(declared).cast("string")), _PRIMARY, 1).alias("__label"), F.col(host).cast("string").alias("__host"), suffix.alias("__suffix"))
+    top = base.where("__label != ''").groupBy("__label").count().orderBy(F.desc("count"), "__label").limit(most_languages).collect()
+    languages = [r["__label"] for r in top]
     if not languages:
         return df.select(*(F.col(f"`{c}`") for c in names)).withColumns({"language": F.lit("und"), "confidence": F.lit(0.0), "text_language": F.lit("und"), "accepted": F.lit(False)})
     logp = _fit_text(base, languages)
@@ -93,8 +99,6 @@ def identify(df: DataFrame, text: str = "text", declared: str = "lang", host: st
             yield pa.RecordBatch.from_arrays([pa.array(np.where(letters > 0, evidence.argmax(1), -1).astype(np.int32)), *batch.columns[1:]], names=["k", "declared", "host", "suffix"])
 
     chosen = base.select("__text", "__declared", "__host", "__suffix").mapInArrow(choose, "k int, declared string, host string, suffix string").where("k >= 0").groupBy("k", "declared", "host", "suffix").count()
-    from tracewalk.llm.common import written
-
     chosen = written(chosen, "language-votes")  # a row for each host and choice, counted once
     size = len(languages)
 
@@ -111,37 +115,37 @@ def identify(df: DataFrame, text: str = "text", declared: str = "lang", host: st
         whole = everywhere + len(values) + 1
         return {v: np.log((n + 1) / whole) for v, n in values.items()}, np.log(1 / whole)
 
-    declares, undeclared = likelihood("declared", 4 * most_languages)
-    suffixes, no_suffix = likelihood("suffix", 1000)
+    declares, undeclared = likelihood("declared", most_values)
+    suffixes, _ = likelihood("suffix", most_values)
     numbers = lambda xs: F.array(*(F.lit(float(x)) for x in xs))
-
-    def lookup(value: Column, found: dict, otherwise: np.ndarray) -> Column:
-        out = numbers(otherwise)
-        for v, row in found.items():
-            out = F.when(value.isNull() if v is None else value == v, numbers(row)).otherwise(out)
-        return out
-
     by_suffix = {v: np.exp(n) * prior for v, n in suffixes.items()}
     by_suffix = {v: p / p.sum() for v, p in by_suffix.items()}
     total = lambda c: F.aggregate(c, F.lit(0.0), lambda a, x: a + x)
-    hosts = table("host", "suffix").withColumn("rest", lookup(F.col("suffix"), by_suffix, prior))
+    rests = df.sparkSession.createDataFrame([(v, p.tolist()) for v, p in by_suffix.items()], "s_suffix string, rest array<double>")
+    hosts = table("host", "suffix").join(F.broadcast(rests), F.col("suffix").eqNullSafe(F.col("s_suffix")), "left").withColumn("rest", F.coalesce("rest", numbers(prior)))
     hosts = hosts.withColumn("host_prior", F.zip_with("n", "rest", lambda n, p: n + HOST_WEIGHT * p))
     hosts = hosts.select(F.col("host").alias("h_host"), F.col("suffix").alias("h_suffix"), F.transform("host_prior", lambda x: F.log(x / total(F.col("host_prior")))).alias("host_prior"))
 
+    declared_rows = {v: i for i, v in enumerate(declares)}
+    declared_table = np.stack([*declares.values(), undeclared])
+    suffix_rows = {v: i for i, v in enumerate(by_suffix)}
+    suffix_table = np.log(np.stack([*by_suffix.values(), prior]))
+
     def weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches, "__text"):
             place = batch.schema.get_field_index("__text")
             evidence, letters = _text_evidence(logp, *text_bytes(batch.column(place)))
-            lists = pa.ListArray.from_arrays(pa.array(np.arange(len(evidence) + 1) * size, pa.int32()), pa.array(evidence.ravel().astype(np.float64)))
+            row_of = lambda name, rows: np.array([rows.get(v, len(rows)) for v in batch.column(batch.schema.get_field_index(name)).to_pylist()], int)  # noqa: B023, E731
+            ends = pa.array(np.arange(len(evidence) + 1) * size, pa.int32())
+            lists = [pa.ListArray.from_arrays(ends, pa.array(x.ravel().astype(np.float64))) for x in (evidence, evidence + declared_table[row_of("__declared", declared_rows)], suffix_table[row_of("__suffix", suffix_rows)])]
             kept = [c for i, c in enumerate(batch.columns) if i != place]
-            yield pa.RecordBatch.from_arrays([*kept, lists, pa.array(letters)], names=[*(n for n in batch.schema.names if n != "__text"), "__evidence", "__letters"])
+            yield pa.RecordBatch.from_arrays([*kept, *lists, pa.array(letters)], names=[*(n for n in batch.schema.names if n != "__text"), *_ARRAYS, "__letters"])
 
     fields = [f for f in base.schema.fields if f.name != "__text"]
-    schema = T.StructType([*fields, T.StructField("__evidence", T.ArrayType(T.DoubleType())), T.StructField("__letters", T.LongType())])
+    schema = T.StructType([*fields, *(T.StructField(n, T.ArrayType(T.DoubleType())) for n in _ARRAYS), T.StructField("__letters", T.LongType())])
     weighed = base.mapInArrow(weigh, schema)
     joined = weighed.join(bounded(hosts, host_rows), F.col("__host").eqNullSafe(F.col("h_host")) & F.col("__suffix").eqNullSafe(F.col("h_suffix")), "left")
-    logit = F.zip_with("__evidence", lookup(F.col("__declared"), declares, undeclared), lambda a, b: a + b)
-    logit = F.zip_with(logit, F.coalesce("host_prior", lookup(F.col("__suffix"), {v: np.log(p) for v, p in by_suffix.items()}, np.log(prior))), lambda a, b: a + b)
+    logit = F.zip_with("__declared_evidence", F.coalesce("host_prior", "__suffix_prior"), lambda a, b: a + b)
     joined = joined.withColumn("__logit", F.transform(logit, lambda x: F.round(x, 9)))
     joined = joined.withColumn("__best", F.array_max("__logit"))
     joined = joined.withColumn("confidence", 1 / F.aggregate("__logit", F.lit(0.0), lambda a, x: a + F.exp(x - F.col("__best"))))
