@@ -20,10 +20,12 @@ from tracewalk.llm.packing import pack_documents
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with letters whose language is known with a confidence of one half; null and empty texts go, repeated rows stay, an empty table stays empty."""
     return identify(docs).where("accepted").select(*docs.columns)
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without later repeats of runs of 50 words; those of which nothing is left go, null texts and ids stay as they are."""
     cut = dedup_runs(docs).where((F.col("n_removed") == 0) | (F.col("n_removed") < F.col("n_words")))
     kept = {c: F.col(c) for c in docs.columns}
     if "n_chars" in kept:
@@ -32,14 +34,17 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The document with the least id of each group of near copies; empty texts and null ids are groups of their own, rows of one id stay together."""
     return one_of_each(docs)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents in which no benchmark item is verified; null and empty texts stay."""
     return clean(docs, table(spark, sf_dir, "benchmark"))
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of the documents in windows of 1024 tokens; a null or empty text is the end id alone."""
     return pack_documents(docs)
 
 
@@ -51,7 +56,7 @@ STAGES = [
     ("packing", packing),
 ]
 
-#: SQL has no tokenizer or trained language model, so the pipeline is tested against brute-force versions of its stages.
+#: SQL has no tokenizer or trained language model, so the pipeline is tested against brute-force versions of its stages (tests/llm/test_pipeline.py).
 ORACLE_SQL = None
 
 

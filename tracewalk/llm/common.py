@@ -10,17 +10,28 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tracewalk.session import ship
 
 #: Bytes of text that one numpy step handles at most (a longer single text forms a step of its own).
-STEP_BYTES = 1 << 20
+STEP_BYTES = 1 << 19
+
+
+#: Rows of a batch between Spark and its Python workers, in place of the default, which is made for numbers and not for whole texts.
+BATCH, BATCH_ROWS, DEFAULT_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", "2000", "10000"
+
+
+def text_batches(spark: SparkSession) -> SparkSession:
+    """The session, with smaller Arrow batches where it has the default ones (a run-time setting)."""
+    if spark.conf.get(BATCH, DEFAULT_ROWS) == DEFAULT_ROWS:
+        spark.conf.set(BATCH, BATCH_ROWS)
+    return spark
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return ship(spark).read.parquet(f"{sf_dir}/{name}.parquet")
+    return text_batches(ship(spark)).read.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def checkpoint_dir(spark: SparkSession) -> str:
@@ -38,7 +49,7 @@ def checkpoint_dir(spark: SparkSession) -> str:
 
 def written(df: DataFrame, label: str) -> DataFrame:
     """Write df as Parquet into the shared folder and read it back: lineage ends, lost executors cost nothing."""
-    spark = df.sparkSession
+    spark = text_batches(df.sparkSession)
     path = f"{checkpoint_dir(spark)}/tracewalk/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
@@ -49,6 +60,11 @@ def bounded(df: DataFrame, rows: int) -> DataFrame:
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
 
 
+def light(df: DataFrame, numbers: Column, most: int) -> DataFrame:
+    """df marked for broadcast if its rows hold `most` numbers at most; else as it is."""
+    return F.broadcast(df) if (df.agg(F.sum(numbers)).first()[0] or 0) <= most else df
+
+
 def lookup(left: DataFrame, right: DataFrame, on: list[str], number: str, parts: int = 1000) -> DataFrame:
     """left joined with right (one row for each value of `on`, and how many rows of left have it), without a hot value in one task.
 

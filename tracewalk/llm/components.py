@@ -25,7 +25,7 @@ def components(links: DataFrame) -> DataFrame:
         open_ = edges.join(lowest.select(F.col("u").alias("v")), "v", "left_semi").limit(1).count() or lowest.where("n > 1").limit(1).count()
         if not open_:
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
-        hung = edges.join(lowest.where("n > 1").select("u", "m"), "u").where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        hung = lookup(edges, lowest.where("n > 1").select("u", "m", F.col("n").alias("rows")), ["u"], "rows").where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         stars = lowest.select("u", F.col("m").alias("v")).unionByName(hung)
         stars = written(stars.distinct(), "stars")
         heads = stars.groupBy("v").agg(F.count("*").alias("rows")).join(lowest.select(F.col("u").alias("v"), "m"), "v")

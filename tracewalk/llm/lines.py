@@ -24,9 +24,9 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import bounded, lookup, run_hashes, steps, text_bytes, words, written
+from tracewalk.llm.common import light, lookup, run_hashes, steps, text_bytes, words, written
 
-MIN_WORDS, BROADCAST_ROWS = 50, 500_000
+MIN_WORDS, BROADCAST_NUMBERS = 50, 4_000_000
 
 
 def least(value: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarray:
@@ -82,7 +82,7 @@ def prints(source: DataFrame, min_words: int) -> DataFrame:
 def opened_windows(source: DataFrame, opened: DataFrame, min_words: int) -> DataFrame:
     """content, key, mark and start of every window of the opened groups (key, mark, start, size)."""
     per_text = opened.groupBy("key", "mark").agg(F.collect_list(F.struct("start", "size")).alias("groups"))
-    per_text = bounded(written(per_text, "run-opened"), BROADCAST_ROWS)
+    per_text = light(written(per_text, "run-opened"), 2 + 2 * F.size("groups"), BROADCAST_NUMBERS)
     texts = source.join(per_text, (F.col("__key") == F.col("key")) & (F.col("__mark") == F.col("mark"))).select("__key", "__mark", "__text", "groups")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -160,7 +160,7 @@ def dedup_runs(df: DataFrame, text: str = "text", key: str = "doc_id", min_words
     source = base.select(F.col(mark).alias("__key"), F.xxhash64(body).alias("__mark"), body.alias("__text")).where("__key is not null and __text is not null")
     runs = written(repeated_runs(source, min_words), "runs")
     # a few changed texts meet their runs where they are; many are sent, with their runs, to other tasks
-    joined = base.join(bounded(runs, BROADCAST_ROWS), (F.col(mark) == F.col("__key")) & (F.xxhash64(body) == F.col("__mark")), "left").select(*own, "__first", "__last")
+    joined = base.join(light(runs, 2 + 2 * F.size("__first"), BROADCAST_NUMBERS), (F.col(mark) == F.col("__key")) & (F.xxhash64(body) == F.col("__mark")), "left").select(*own, "__first", "__last")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches, own[place]):

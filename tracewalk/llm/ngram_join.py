@@ -30,12 +30,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import bounded, lookup, mix, shingles, steps, text_bytes, words, written
+from tracewalk.llm.common import bounded, light, lookup, mix, shingles, steps, text_bytes, words, written
 from tracewalk.llm.components import components
 
 WORDS, PERCENT = 5, 80
 #: Slice of shingles counted at once, occurrences from which a shingle's cell counts, and cells of the frequency sketch (one byte each).
-SLICE, OFTEN, SKETCH_BITS = 4_000_000, 4, 22
+SLICE, OFTEN, SKETCH_BITS = 1_000_000, 4, 22
 MAX_MATCHES, BLOCK_ROWS, BROADCAST_ROWS = 4, 64, 500_000
 #: Estimated documents of a shingle that one part of its list takes, and blocks that one row of a document's sends names.
 PART_DOCS, SENDS = 1 << 13, 1000
@@ -228,8 +228,7 @@ def compared(pairs: DataFrame, source: DataFrame, encode: Callable[[np.ndarray],
                     b.append(block)
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
-    small = (sends.agg(F.sum(F.size("sends"))).first()[0] or 0) <= BROADCAST_ROWS
-    texts = source.join(F.broadcast(sends) if small else sends, "doc").select("doc", "__text", "sends")
+    texts = source.join(light(sends, 1 + 2 * F.size("sends"), 4 * BROADCAST_ROWS), "doc").select("doc", "__text", "sends")
     rows = texts.mapInArrow(fan, "block long, salt int, role int, doc long, n int, code binary")
     n = max(int(source.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1)
     return rows.repartition(n, "block", "salt").sortWithinPartitions("block", "salt", "role").mapInArrow(compare, "a long, b long")

@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import steps, text_bytes
+from tracewalk.llm.common import steps, text_batches, text_bytes
 from tracewalk.llm.tokens import piece_tokenizer, tokenizer_path
 
 WINDOW, POOL, END = 1024, 2048, 0
@@ -112,6 +112,7 @@ def pack(sizes: list[int], capacity: int = WINDOW, cut: bool = True) -> list[lis
 def pack_documents(df: DataFrame, text: str = "text", key: str = "doc_id", window: int = WINDOW, pool: int = POOL, end: int = END, cut: bool = True, json_path: str | None = None, rank_path: str | None = None) -> DataFrame:
     """A row for each piece: key, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
     json_path, rank_path = json_path or tokenizer_path("byte_bpe_50k.json"), rank_path or tokenizer_path("byte_bpe_50k.tiktoken")
+    text_batches(df.sparkSession)
     source = df.select(F.col(key).alias("__key"), F.col(text).cast("string").alias("__text"))
     names = [key, "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
 

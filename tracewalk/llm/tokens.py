@@ -13,19 +13,21 @@ the library does by default. Ties do not exist; repeated rows give repeated resu
 from __future__ import annotations
 
 import base64
+import json
 import os
 import re
 from collections.abc import Iterator
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tracewalk.llm.common import _SPACE, kept, span_hashes, steps, text_bytes
+from tracewalk.llm.common import _SPACE, kept, span_hashes, steps, text_batches, text_bytes
 
 #: Slots of the piece table, ids that its pool holds before it starts anew, and ids of the longest piece it keeps.
-SLOTS, POOL_IDS, LONG_PIECE = 1 << 20, 6_000_000, 64
+SLOTS, POOL_IDS, LONG_PIECE = 1 << 19, 3_000_000, 64
 _UNSAFE = re.compile(r" (?:\s|$)")
 #: Characters that the libraries' white-space classes may treat differently.
 _ODD = re.compile("[\x0b\x0c\x1c-\x1f\x85\xa0\u1680\u180e\u2000-\u200b\u2028\u2029\u202f\u205f\u3000\ufeff]")
@@ -47,11 +49,10 @@ class PieceTokenizer:
         from tracewalk import _tokenizer_assets
         import regex
         import tiktoken
-        from tokenizers import Tokenizer
 
-        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        self.library = Tokenizer.from_file(json_path)
-        self.special = {t.content: i for i, t in self.library.get_added_tokens_decoder().items()}
+        self.json_path = json_path
+        with open(json_path, encoding="utf-8") as file:
+            self.special = {t["content"]: t["id"] for t in json.load(file)["added_tokens"]}
         with open(rank_path, "rb") as lines:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
         self.merge = tiktoken.Encoding("pieces", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
@@ -64,6 +65,14 @@ class PieceTokenizer:
         self.whole = self.prove(ranks)
         self.reset()
 
+    @cached_property
+    def library(self):
+        """The tokenizer library, loaded when the first text needs it."""
+        from tokenizers import Tokenizer
+
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
+        return Tokenizer.from_file(self.json_path)
+
     def prove(self, ranks: dict[bytes, int]) -> dict[bytes, int]:
         """Vocabulary strings that are one pre-token and encode alone as their own single token."""
         found = {}
@@ -79,7 +88,7 @@ class PieceTokenizer:
     def reset(self) -> None:
         """Piece table with the whole tokens alone."""
         self.key = [np.zeros(SLOTS, np.uint64), np.zeros(SLOTS, np.uint64)]
-        self.at, self.size = np.zeros(SLOTS, np.int64), np.zeros(SLOTS, np.int64)
+        self.at, self.size = np.zeros(SLOTS, np.int32), np.zeros(SLOTS, np.uint8)
         self.pool, self.used = np.zeros(POOL_IDS, np.uint32), 0
         data = np.frombuffer(b"".join(self.whole), np.uint8)
         end = np.cumsum([len(x) for x in self.whole])
@@ -156,7 +165,7 @@ class PieceTokenizer:
         keys = self._keys(data, start, end)
         slot = (keys[0] & np.uint64(SLOTS - 1)).astype(np.int64)
         hit = (self.key[0][slot] == keys[0]) & (self.key[1][slot] == keys[1])
-        at, size = self.at[slot], self.size[slot]
+        at, size = self.at[slot].astype(np.int64), self.size[slot].astype(np.int64)
         extra = np.zeros(0, np.uint32)
         if not hit.all():
             miss = np.flatnonzero(~hit)
@@ -209,6 +218,7 @@ def piece_tokenizer(json_path: str, rank_path: str) -> PieceTokenizer:
 def count_tokens(df: DataFrame, text: str = "text", keys: tuple[str, ...] = ("doc_id",), limit: int = 512, json_path: str | None = None, rank_path: str | None = None) -> DataFrame:
     """keys, n_bytes (UTF-8), n_tokens and over_limit (n_tokens > limit) for every row; narrow, no shuffle."""
     json_path, rank_path = json_path or tokenizer_path("byte_bpe_50k.json"), rank_path or tokenizer_path("byte_bpe_50k.tiktoken")
+    text_batches(df.sparkSession)
     source = df.select(*keys, F.col(text).cast("string").alias("__text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
