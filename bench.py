@@ -40,6 +40,8 @@ def main() -> None:
         queries[f"cluster_{k}"] = round(v, 3)
     ratios = {f"accelerated_over_plain_l{l}": round(queries[f"evaluate_accelerated_l{l}"] / queries[f"evaluate_plain_l{l}"], 3) for l in (8, 32)}
     ratios |= {f"factored_over_plain_l{l}": round(queries[f"evaluate_factored_l{l}"] / queries[f"evaluate_plain_l{l}"], 3) for l in (8, 32)}
+    ratios |= {f"{k}_over_plain_clustering": round(queries[f"cluster_graph_{k}"] / queries["cluster_graph_plain"], 3) for k in ("accelerated", "factored")}
+    ratios |= {f"plain_clustering_over_{k}": round(queries["cluster_graph_plain"] / queries[f"cluster_{k}"], 3) for k in ("kmedoids", "kmeans")}
     ratios["graph_over_kmedoids"] = round(queries["cluster_graph"] / queries["cluster_kmedoids"], 3)
     print(json.dumps({"metric": "headline queries and comparisons, total", "value": round(time.perf_counter() - start, 3), "unit": "sec", "queries": queries, "ratios": ratios, "sf": sf, "cpus": cpus}))
 

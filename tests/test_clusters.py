@@ -200,3 +200,61 @@ def test_parametric_properties(spark):
     assert abs(parametric.parametric_gap(spark, f, g, [gamma]).first()["gap"]) < 1e-12
     sims = spark.createDataFrame([("a", 0, 0, 3.0), ("a", 0, 1, 2.0), ("b", 0, 0, 1.0), ("b", 0, 1, 0.5)], "pattern string, p int, q int, sim double")
     assert parametric.best_single_pattern(sims).first()["pattern"] == "b"
+
+
+def test_baselines_of_cycles_equal_brute_force(spark):
+    """Attribute similarity with idle pairs, K-Medoids and Lloyd's rounds of whole cycles, on a trace of three regimes."""
+    from tracewalk.operators.baselines import cycle_baselines, cycle_pairs
+
+    rng = np.random.default_rng(3)
+    base = rng.integers(0, 20, (3, 15))
+    dense = np.array([np.maximum(base[c % 3] + rng.integers(-2, 3, 15), 0) for c in range(18)], float)
+    rows = [(c, "a", x // 3, "pqr"[x % 3], float(v)) for c, r in enumerate(dense) for x, v in enumerate(r) if v > 0]
+    cells = spark.createDataFrame(rows, "cycle long, lun string, extent long, pattern string, cnt double")
+    pairs = {(r["i"], r["j"]): (r["alike"], r["dot"]) for r in cycle_pairs(cells).collect()}
+    active = dense[:, (dense > 0).any(0)]
+    whole = len({x // 3 for x in np.flatnonzero((dense > 0).any(0))}) * len({x % 3 for x in np.flatnonzero((dense > 0).any(0))})
+    for (i, j), (alike, dot) in pairs.items():
+        total = active[i] + active[j]
+        want = np.where(total > 0, 1 - np.abs(active[i] - active[j]) / np.where(total > 0, total, 1), 1).sum() + whole - active.shape[1]
+        assert abs(alike - want / whole) < 1e-9 and abs(dot - active[i] @ active[j]) < 1e-9
+    assert len(pairs) == 18 * 17 // 2
+    got = cycle_baselines(cells, (3,)).toPandas()
+    similar = np.eye(18)
+    for (i, j), (alike, _) in pairs.items():
+        similar[i, j] = similar[j, i] = alike
+    mine = got[got["method"] == "kmedoids"].sort_values("cycle")
+    label, heads = mine["cluster"].to_numpy(), mine[mine["is_head"]].sort_values("cluster")["cycle"].to_numpy()
+    assert len(heads) == 3 and (np.round(similar[:, heads], 12).argmax(1) == label).all()
+    for q in range(3):  # a fixed point: every head is the member with the greatest sum of similarities
+        members = np.flatnonzero(label == q)
+        assert similar[np.ix_(members, members)].sum(1).max() <= similar[heads[q], members].sum() + 1e-8
+    label = got[got["method"] == "kmeans"].sort_values("cycle")["cluster"].to_numpy()
+    centre = np.array([dense[label == q].mean(0) for q in range(3)])
+    assert (((dense[:, None] - centre[None]) ** 2).sum(2).argmin(1) == label).all()  # a fixed point of Lloyd's rounds
+
+
+def test_options_act_in_both_engines(spark):
+    """Start weights, seeds that lie apart and seeds among similar extents: both engines choose alike."""
+    from tracewalk.operators.spatial import Options, spatial_clusters
+
+    rng = np.random.default_rng(5)
+    e = rng.integers(0, 30, (24, 3)).astype(float) + 1
+    wide = spark.createDataFrame([(0, "a", i, *map(float, r)) for i, r in enumerate(e)], "cycle long, lun string, extent long, w_0 double, w_1 double, w_2 double")
+    for o in (Options(alpha0=(2.5, 0.25, 0.25), seed_spread=0.97, max_iter=1), Options(near=4, max_iter=1)):
+        found = {}
+        for engine in ("grouped", "frame"):
+            got = spatial_clusters(wide, 3, o, engine)
+            found[engine] = (sorted((r["extent"], r["cluster"]) for r in got.assign.collect()), sorted((r["cluster"], r["extent"]) for r in got.centroids.collect()))
+        assert found["grouped"] == found["frame"], o
+    weighted = spatial_clusters(wide, 3, Options(alpha0=(2.5, 0.25, 0.25), learn=False)).weights.first()["alpha"]
+    assert list(weighted) == [2.5, 0.25, 0.25]
+
+
+def test_block_products_equal_the_join(spark, sf):
+    from tracewalk.sources.traces import order_trace
+
+    t = order_trace(spark, sf)
+    rows = [{(r["i"], r["j"], r["pattern"]): r["sim"] for r in temporal.pattern_cycle_similarity(t.cells, t.patterns, max_lag=lag, strategy=s).collect()} for lag in (None, 5) for s in ("join", "gram")]
+    for one, two in (rows[:2], rows[2:]):
+        assert one.keys() == two.keys() and max(abs(one[k] - two[k]) for k in one) < 1e-9

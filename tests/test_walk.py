@@ -77,6 +77,8 @@ def test_series_and_repair():
     bad = np.array([[1.0, -1.0], [-1.0, 1.0]])
     good = matrix.full_rank(bad)
     assert np.linalg.matrix_rank(good, tol=1e-12) == 2 and abs(matrix.frobenius_gap(bad, good) - 1e-8) < 1e-14
+    for l in range(10):
+        assert np.allclose(matrix.doubled_series(a, l), matrix.series_inverse(a, l) - np.eye(5))
     assert matrix.multiplication_count(8, "power") == (7, 7) and matrix.multiplication_count(8, "series")[0] == 5
     assert matrix.multiplication_count(31, "series")[1] < matrix.multiplication_count(31, "power")[1]
 

@@ -48,6 +48,23 @@ def finite_series(mat: np.ndarray, l: int, start: int = 0) -> np.ndarray:
     return out - (one if start else 0)
 
 
+def doubled_series(mat: np.ndarray, l: int) -> np.ndarray:
+    """Sum of the powers 1 to l by doubling the sum's length: about 2 log l products and no inverse."""
+
+    def sums(n: int, onward: bool) -> tuple[np.ndarray, np.ndarray | None]:
+        if n == 1:
+            return mat, mat
+        half, power_ = sums(n // 2, True)
+        square = power_ @ power_ if onward or n < 4 or n % 2 else None
+        total = half + (square if n < 4 else power_ @ half)
+        if n % 2 == 0:
+            return total, square
+        following = square @ mat
+        return total + following, following
+
+    return sums(l, False)[0] if l > 0 else np.zeros_like(mat)
+
+
 def full_rank(mat: np.ndarray, tiny: float = 1e-8) -> np.ndarray:
     """The matrix with its zero singular values replaced by distinct tiny ones."""
     u, s, vt = np.linalg.svd(mat)
@@ -96,11 +113,17 @@ def walk_dense(counts: np.ndarray, alpha: np.ndarray, c: float = 0.2, l: int = 8
     step = np.zeros((n + m, n + m))
     step[:n, n:] = safe_divide(counts * alpha, (counts @ alpha)[:, None])
     step[n:, :n] = safe_divide(counts, counts.sum(0)[None, :]).T
-    scaled = (1 - c) * step
     if mode == "series":
-        return c * finite_series(scaled, l, start=1)
-    total, now = np.zeros_like(step), np.eye(n + m)
-    for _ in range(l):
+        # the graph is bipartite: walks of even length stay on one side, those of odd length take one more step
+        there, back = (1 - c) * step[:n, n:], (1 - c) * step[n:, :n]
+        if l >= 2:
+            step[:n, :n], step[n:, n:] = doubled_series(there @ back, l // 2), doubled_series(back @ there, l // 2)
+        short = np.eye(m) + doubled_series(back @ there, (l - 1) // 2)
+        step[:n, n:], step[n:, :n] = there @ short, short @ back
+        return c * step
+    scaled = (1 - c) * step
+    total, now = scaled.copy(), scaled
+    for _ in range(l - 1):
         now = now @ scaled
         total += now
     return c * total

@@ -43,22 +43,17 @@ def row_similarity(wide: DataFrame, m: int, metric: str = "cosine", max_pairs: f
 
 
 def _alike_matrix(e: np.ndarray) -> np.ndarray:
-    total = e[:, None, :] + e[None, :, :]
-    return (1 - np.abs(e[:, None, :] - e[None, :, :]) / np.where(total > 0, total, 1)).mean(2)
+    """Attribute similarity of all pairs, one pattern after the other: n x n numbers at a time."""
+    out = np.zeros((len(e), len(e)))
+    for column in e.T:
+        total = column[:, None] + column[None]
+        out += 1 - np.abs(column[:, None] - column[None]) / np.where(total > 0, total, 1)
+    return out / max(e.shape[1], 1)
 
 
 def kmedoids_cycle(e: np.ndarray, k: int, max_iter: int = 20) -> tuple[np.ndarray, np.ndarray]:
     """Labels and medoids of one cycle by attribute similarity; the densest extents seed."""
-    s = np.round(_alike_matrix(e), 12)
-    heads = np.lexsort((np.arange(len(e)), -np.round(s.sum(1), 9)))[: min(k, len(e))]
-    for _ in range(max_iter):
-        label = s[:, heads].argmax(1)
-        label[heads] = np.arange(len(heads))
-        new = np.array([(mine := np.flatnonzero(label == q))[np.round(s[np.ix_(mine, mine)].sum(1), 9).argmax()] for q in range(len(heads))])
-        if np.array_equal(new, heads):
-            break
-        heads = new
-    return label, heads
+    return kmedoids_matrix(_alike_matrix(e), k, max_iter)
 
 
 def kmeans_cycle(e: np.ndarray, k: int, max_iter: int = 20) -> tuple[np.ndarray, np.ndarray]:
@@ -77,18 +72,103 @@ def kmeans_cycle(e: np.ndarray, k: int, max_iter: int = 20) -> tuple[np.ndarray,
     return label, heads
 
 
-def baseline_clusters(wide: DataFrame, m: int, k: int, method: str) -> DataFrame:
+def baseline_clusters(wide: DataFrame, m: int, k: int, method: str, max_iter: int = 20) -> DataFrame:
     """cycle, lun, extent, cluster, is_head of every cycle; method kmedoids or kmeans. A cycle must fit into one task."""
     columns, fit = counts(m), {"kmedoids": kmedoids_cycle, "kmeans": kmeans_cycle}[method]
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values(["lun", "extent"], kind="stable").reset_index(drop=True)
-        label, heads = fit(frame[columns].to_numpy(float), k)
+        label, heads = fit(frame[columns].to_numpy(float), k, max_iter)
         return pd.DataFrame({"cycle": frame["cycle"], "lun": frame["lun"], "extent": frame["extent"], "cluster": label.astype("int32"), "is_head": np.isin(np.arange(len(frame)), heads)})
 
     return wide.groupBy("cycle").applyInPandas(run, "cycle long, lun string, extent long, cluster int, is_head boolean")
 
 
+def cycle_pairs(cells: DataFrame) -> DataFrame:
+    """i, j, alike, dot of cycles i < j: attribute similarity over all (extent, pattern) pairs of the trace, and inner product of the counts.
+
+    One sparse self-join on (pattern, extent): where neither cycle has a count both are alike, where one has they aren't at all.
+    """
+    sides = {x: cells.select(F.col("cycle").alias(x), "pattern", "lun", "extent", F.col("cnt").alias(f"n_{x}")) for x in "ij"}
+    both = sides["i"].join(sides["j"], ["pattern", "lun", "extent"]).where("i < j").groupBy("i", "j").agg(F.sum(alike(F.col("n_i"), F.col("n_j"))).alias("some"), F.count("*").alias("common"), F.sum(F.col("n_i") * F.col("n_j")).alias("dot"))
+    active = cells.groupBy("cycle").agg(F.count("*").alias("n"))
+    all_pairs = active.select(F.col("cycle").alias("i"), F.col("n").alias("a")).join(active.select(F.col("cycle").alias("j"), F.col("n").alias("b")), F.col("i") < F.col("j"))
+    every = cells.select("lun", "extent").distinct().agg(F.count("*").alias("x")).join(cells.select("pattern").distinct().agg(F.count("*").alias("y"))).select((F.col("x") * F.col("y")).alias("every"))
+    joined = all_pairs.join(both, ["i", "j"], "left").join(F.broadcast(every)).fillna(0, ["some", "common", "dot"])
+    return joined.select("i", "j", ((F.col("some") + F.col("every") - F.col("a") - F.col("b") + F.col("common")) / F.col("every")).alias("alike"), "dot")
+
+
+def kmedoids_matrix(s: np.ndarray, k: int, max_iter: int = 20) -> tuple[np.ndarray, np.ndarray]:
+    """Labels and medoids by a matrix of similarities; the densest members seed."""
+    s = np.round(s, 12)
+    heads = np.lexsort((np.arange(len(s)), -np.round(s.sum(1), 9)))[: min(k, len(s))]
+    for _ in range(max_iter):
+        label = s[:, heads].argmax(1)
+        label[heads] = np.arange(len(heads))
+        new = np.array([(mine := np.flatnonzero(label == q))[np.round(s[np.ix_(mine, mine)].sum(1), 9).argmax()] for q in range(len(heads))])
+        if np.array_equal(new, heads):
+            break
+        heads = new
+    return label, heads
+
+
+def kmeans_gram(gram: np.ndarray, total: np.ndarray, k: int, max_iter: int = 20) -> tuple[np.ndarray, np.ndarray]:
+    """Labels and nearest members of the centres by Lloyd's rounds on inner products alone: a centre is the mean of its members.
+
+    Members spread by total seed.
+    """
+    n = len(gram)
+    k = min(k, n)
+    order = np.lexsort((np.arange(n), total))
+    seeds = order[((np.arange(k) + 0.5) * n / k).astype(int)]
+    own = np.diag(gram)
+    distance = own[:, None] - 2 * gram[:, seeds] + own[seeds][None]
+    label = np.round(distance, 9).argmin(1)
+    for _ in range(max_iter):
+        one = np.eye(k)[label]
+        size = np.maximum(one.sum(0), 1)
+        cross = gram @ one / size
+        centre = np.einsum("nq,nq->q", one, cross) / size
+        distance = np.where(one.sum(0) > 0, own[:, None] - 2 * cross + centre, np.inf)
+        new = np.round(distance, 9).argmin(1)
+        if np.array_equal(new, label):
+            break
+        label = new
+    heads = np.array([np.where(label == q, np.round(distance[:, q], 9), np.inf).argmin() if (label == q).any() else int(seeds[q]) for q in range(k)])
+    return label, heads
+
+
+#: Cycles that one matrix of cycle pairs may have.
+MOST_CYCLES = 5000
+
+
+def cycle_baselines(cells: DataFrame, ks: tuple[int, ...], methods: tuple[str, ...] = ("kmedoids", "kmeans")) -> DataFrame:
+    """method, k, cycle, cluster, is_head: K-Medoids on attribute similarity and K-Means on the counts, both of whole cycles.
+
+    The pairs come from distributed joins and sums; the rounds run on one cycles x cycles matrix, whose size is checked.
+    """
+    from tracewalk.plans.work import written
+
+    spark, cells = cells.sparkSession, written(cells, "cycle-cells")
+    rows = cells.groupBy("cycle").agg(F.sum("cnt").alias("total"), F.sum(F.col("cnt") * F.col("cnt")).alias("square")).orderBy("cycle").limit(MOST_CYCLES + 1).collect()
+    if len(rows) > MOST_CYCLES:
+        raise ValueError(f"more than {MOST_CYCLES} cycles")
+    place, n = {r["cycle"]: x for x, r in enumerate(rows)}, len(rows)
+    similar, gram = np.eye(n), np.diag([float(r["square"]) for r in rows]) if n else np.zeros((0, 0))
+    pairs = cycle_pairs(cells).toArrow()
+    i, j = (np.array([place[x] for x in pairs.column(c).to_pylist()], int) for c in "ij")
+    similar[i, j] = similar[j, i] = pairs.column("alike").to_numpy()
+    gram[i, j] = gram[j, i] = pairs.column("dot").to_numpy()
+    total, out = np.array([float(r["total"]) for r in rows]), []
+    for method in methods:
+        for k in ks:
+            if n:
+                label, heads = kmedoids_matrix(similar, k) if method == "kmedoids" else kmeans_gram(gram, total, k)
+                chosen = set(heads.tolist())
+                out += [(method, k, r["cycle"], int(q), x in chosen) for x, (r, q) in enumerate(zip(rows, label, strict=True))]
+    return spark.createDataFrame(out, "method string, k int, cycle long, cluster int, is_head boolean")
+
+
 def kmeans_distributed(df: DataFrame, columns: list[str], k: int, keep: list[str], seed: int = 7) -> DataFrame:
     """Spark ML's K-Means over all rows: keep and cluster."""
     from pyspark.ml.clustering import KMeans

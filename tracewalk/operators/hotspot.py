@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from tracewalk.operators.cells import KEY, w
+from tracewalk.operators.walk import small
 
 TEMPERATURES = ("cold", "warm", "hot")
 
@@ -26,7 +27,7 @@ def temperature(wide: DataFrame, patterns: tuple[str, ...], by: str = "quantile"
         order = Window.partitionBy("cycle", "pattern").orderBy(F.col("mean").desc(), "cluster")
         ranked = mean.withColumns({"r": F.row_number().over(order), "n": F.count("*").over(Window.partitionBy("cycle", "pattern"))})
         label = F.when(F.col("r") == 1, "hot").when(F.col("r") == F.col("n"), "cold").otherwise("warm")
-        return placed.join(F.broadcast(ranked.select("cycle", "pattern", "cluster", label.alias("temp"))), ["cycle", "pattern", "cluster"]).where("cnt > 0").select(*KEY, "pattern", "cnt", "temp")
+        return placed.join(small(ranked.select("cycle", "pattern", "cluster", label.alias("temp")), 4), ["cycle", "pattern", "cluster"]).where("cnt > 0").select(*KEY, "pattern", "cnt", "temp")
     active = _long(wide, patterns).where("cnt > 0")
     if by == "binned":
         from tracewalk.operators.discretize import DEFAULT_EDGES, fixed_bin

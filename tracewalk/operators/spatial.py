@@ -14,8 +14,10 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tracewalk.functions.matrix import walk_dense
 from tracewalk.operators.cells import KEY, counts, w
 from tracewalk.operators.walk import LENGTH, RESTART, dot, factors_of, names, small, solve_kernel
+from tracewalk.plans.work import written
 
 DIGITS = 12
 
@@ -31,9 +33,11 @@ class Options:
     coords: str = "cluster"  # cluster, all
     zero_pair: int = 1
     learn: bool = True
-    walk: str = "series"  # series, power
+    walk: str = "series"  # series, power (both on the factored form); dense_power, dense_series: whole matrices, to compare run times
     seeding: str = "density"  # density, random
     seed_spread: float | None = None
+    alpha0: tuple[float, ...] | None = None  # start weights of the patterns, 1 each where not given
+    near: int | None = None  # a seed is denser than its `near` most similar extents, not than all that share a pattern
     max_iter: int = 20
     tol: float = 1e-6
 
@@ -57,7 +61,7 @@ def extent_density(factors: DataFrame, m: int, kind: str = "similarity") -> Data
         profile = marked.groupBy("cycle", "__support").agg(F.count("*").alias("many"))
         other = profile.withColumnsRenamed({"__support": "__other"})
         degree = profile.select("cycle", "__support").join(other, "cycle").where(F.col("__support").bitwiseAND(F.col("__other")) != 0).groupBy("cycle", "__support").agg((F.sum("many") - 1).cast("double").alias("density"))
-        return marked.join(F.broadcast(degree), ["cycle", "__support"]).drop("__support")
+        return marked.join(small(degree, 2), ["cycle", "__support"]).drop("__support")
     sums = factors.groupBy("cycle").agg(*(F.sum(f"a_{j}").alias(f"t_{j}") for j in range(m)))
     joined = factors.join(small(sums, m), "cycle")
     return joined.withColumn("density", dot([F.col(x) for x in names("l", m)], [F.col(f"t_{j}") - F.col(f"a_{j}") for j in range(m)])).drop(*names("t", m))
@@ -83,6 +87,22 @@ def neighbourhood_maxima(dense: DataFrame, m: int, g: int | None = None, tau: fl
     return dense.join(best, [*KEY], "left").withColumn("is_max", F.col("best").isNull() | (F.round("density", DIGITS) >= F.col("best"))).drop("best")
 
 
+def spread_centroids(dense: DataFrame, cosine: DataFrame, m: int, k: int, spread: float) -> DataFrame:
+    """Seeds in the order of seed_centroids, each with a cosine below `spread` to all before; where they run out, the rest in that order."""
+    turn = F.struct((~F.col("is_max")).alias("x"), (-F.round("density", DIGITS)).alias("y"), "lun", "extent")
+    all_ = dense.select(*KEY, turn.alias("turn")).join(cosine.select(*KEY, *names("a", m)), [*KEY])
+    left, chosen = all_, None
+    for q in range(k):
+        best = left.groupBy("cycle").agg(F.min(F.struct("turn", *names("a", m))).alias("b")).select("cycle", F.col("b.turn").alias("head"), *(F.col(f"b.a_{j}").alias(f"h_{j}") for j in range(m)))
+        best = written(best, "spread-seed")
+        one = best.select("cycle", F.lit(q).alias("cluster"), F.col("head.lun").alias("lun"), F.col("head.extent").alias("extent"))
+        chosen = one if chosen is None else chosen.unionByName(one)
+        left = left.join(small(best.drop("head"), m), "cycle").where(dot([F.col(x) for x in names("a", m)], [F.col(f"h_{j}") for j in range(m)]) < spread).select(*all_.columns)
+    rest = all_.select(*KEY, "turn").join(chosen.select(*KEY, "cluster"), [*KEY], "left")
+    order = Window.partitionBy("cycle").orderBy(F.col("cluster").isNull(), "cluster", "turn")
+    return rest.withColumn("cluster", F.row_number().over(order) - 1).where(F.col("cluster") < k).select("cycle", "cluster", "lun", "extent")
+
+
 def seed_centroids(dense: DataFrame, k: int) -> DataFrame:
     """cycle, cluster, lun, extent: local maxima by density first, then the rest by density."""
     order = Window.partitionBy("cycle").orderBy(F.col("is_max").desc(), F.round("density", DIGITS).desc(), "lun", "extent")
@@ -166,19 +186,35 @@ def one_round(wide: DataFrame, m: int, centroids: DataFrame, alpha: DataFrame |
     return placed, heads, weights
 
 
+def start_weights(wide: DataFrame, m: int, o: Options) -> DataFrame | None:
+    """cycle, alpha with the start weights of the options, if there are any."""
+    if o.alpha0 is None:
+        return None
+    return wide.select("cycle").distinct().withColumn("alpha", F.array(*(F.lit(float(x)) for x in o.alpha0)))
+
+
 def first_centroids(wide: DataFrame, m: int, o: Options) -> DataFrame:
     if o.seeding == "random":
         order = Window.partitionBy("cycle").orderBy(F.xxhash64("lun", "extent"), "lun", "extent")
         return wide.select(*KEY, (F.row_number().over(order) - 1).alias("cluster")).where(F.col("cluster") < o.k).select("cycle", "cluster", "lun", "extent")
     form = "cosine" if o.density == "cosine" else o.form
-    dense = extent_density(factors_of(wide, m, None, o.c, o.l, form, o.walk), m, "neighbours" if o.density == "neighbours" else "similarity")
-    return seed_centroids(local_maxima(dense, m), o.k)
+    alpha = start_weights(wide, m, o)
+    factors = factors_of(wide, m, alpha, o.c, o.l, form, o.walk)
+    dense = extent_density(factors, m, "neighbours" if o.density == "neighbours" else "similarity")
+    dense = neighbourhood_maxima(dense, m, o.near) if o.near else local_maxima(dense, m)
+    if o.seed_spread is None:
+        return seed_centroids(dense, o.k)
+    return spread_centroids(dense, factors_of(wide, m, alpha, o.c, o.l, "cosine", o.walk), m, o.k, o.seed_spread)
 
 
 # --- one cycle in numpy --------------------------------------------------------------------------------------------
 
 
 def _factors(e: np.ndarray, alpha: np.ndarray, o: Options, form: str | None = None) -> tuple[np.ndarray, np.ndarray]:
+    if o.walk.startswith("dense"):
+        if (form or o.form) != "raw":
+            raise ValueError("whole matrices are for raw scores alone")
+        return walk_dense(e, alpha, o.c, o.l, o.walk.removeprefix("dense_"))[: len(e), : len(e)], np.eye(len(e))
     d, totals = e @ alpha, e.sum(0)
     inverse = np.where(d > 0, 1 / np.where(d > 0, d, 1), 0)
     k, root = solve_kernel(totals, e.T @ (e * inverse[:, None]), alpha, o.c, o.l, o.walk)
@@ -205,6 +241,11 @@ def _seeds(e: np.ndarray, alpha: np.ndarray, o: Options, draw: np.ndarray) -> np
     density = np.round(density, DIGITS)
     tops = np.where(on, density[:, None], -np.inf).max(0)
     is_max = ((density[:, None] >= tops) | ~on).all(1)
+    if o.near:
+        score = np.round(left @ right.T, DIGITS)
+        np.fill_diagonal(score, -np.inf)
+        near = np.argsort(-score, axis=1, kind="stable")[:, : min(o.near, n - 1)]
+        is_max = density >= density[near].max(1) if n > 1 else np.ones(1, bool)
     order = np.lexsort((np.arange(n), -density, ~is_max))
     if o.seed_spread is None:
         return order[:k]
@@ -221,7 +262,7 @@ def _seeds(e: np.ndarray, alpha: np.ndarray, o: Options, draw: np.ndarray) -> np
 def cluster_cycle(e: np.ndarray, o: Options, draw: np.ndarray | None = None) -> dict:
     """Labels, scores, centroids, weights and the log of one cycle; e holds the counts of active extents in key order."""
     n, m = e.shape
-    alpha = np.ones(m)
+    alpha = np.ones(m) if o.alpha0 is None else np.array(o.alpha0, float)
     heads = _seeds(e, alpha, o, np.arange(n) if draw is None else draw)
     k, log, seen, best, before = len(heads), [], set(), None, None
     for t in range(1, o.max_iter + 1):
@@ -229,7 +270,7 @@ def cluster_cycle(e: np.ndarray, o: Options, draw: np.ndarray | None = None) ->
         scores = np.round(left @ right[heads].T, DIGITS)
         label = scores.argmax(1)
         label[heads] = np.arange(k)
-        sums_l, sums_a = np.zeros((k, m)), np.zeros((k, m))
+        sums_l, sums_a = np.zeros((k, left.shape[1])), np.zeros((k, left.shape[1]))
         np.add.at(sums_l, label, left)
         np.add.at(sums_a, label, right)
         size = np.bincount(label, minlength=k)
@@ -241,12 +282,12 @@ def cluster_cycle(e: np.ndarray, o: Options, draw: np.ndarray | None = None) ->
         if best is None or value > best[0]:
             best = (value, label, scores[np.arange(n), label], heads, alpha.copy())
         new = np.empty(k, np.int64)
-        whole = right.T @ right
         for q in range(k):
             mine = np.flatnonzero(label == q)
-            gram = right[mine].T @ right[mine] if o.coords == "cluster" else whole
+            over = right[mine] if o.coords == "cluster" else right
             gap = left[mine] - left[mine].mean(0)
-            new[q] = mine[np.round(((gap @ gram) * gap).sum(1), DIGITS).argmin()]
+            square = ((gap @ (over.T @ over)) * gap).sum(1) if len(over) > over.shape[1] else ((gap @ over.T) ** 2).sum(1)
+            new[q] = mine[np.round(square, DIGITS).argmin()]
         if o.learn:
             other = e[new][label]
             total = e + other
@@ -295,10 +336,10 @@ def spatial_clusters(wide: DataFrame, m: int, options: Options = Options(), engi
 
 def _frame_clusters(wide: DataFrame, m: int, o: Options) -> ClusterResult:
     """The loop with distributed steps; only counts of live cycles reach the driver, and the small state is written each round."""
-    from tracewalk.plans.work import written
-
     wide = written(wide, "wide")
-    heads, alpha = written(first_centroids(wide, m, o), "heads"), None
+    alpha = start_weights(wide, m, o)
+    alpha = written(alpha, "weights") if alpha is not None else None
+    heads = written(first_centroids(wide, m, o), "heads")
     live, finished, log, before = wide, None, None, None
     for t in range(1, o.max_iter + 1):
         placed, new, weights = one_round(live, m, heads, alpha, o)
@@ -319,7 +360,7 @@ def _frame_clusters(wide: DataFrame, m: int, o: Options) -> ClusterResult:
             live_cycles = written(moved.join(wide_open, "cycle", "left_semi"), "live")
             if not live_cycles.limit(1).count():
                 break
-            live = wide.join(F.broadcast(live_cycles), "cycle", "left_semi")
+            live = wide.join(small(live_cycles, 1), "cycle", "left_semi")
         heads, alpha, before = new, weights, state.select(*KEY, "cluster")
     best = log.groupBy("cycle").agg(F.max(F.struct("objective", -F.col("t"))).alias("b")).select("cycle", (-F.col("b.col2")).alias("t"))
     return ClusterResult(finished.join(best, ["cycle", "t"]).select(*KEY, "cluster", "score"), all_heads.join(best, ["cycle", "t"]).select("cycle", "cluster", "lun", "extent"), log.join(best, ["cycle", "t"]).select("cycle", "alpha"), log.select("cycle", "t", "objective", F.lit(None).cast("long").alias("changed"), "alpha"))

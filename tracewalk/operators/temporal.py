@@ -1,7 +1,8 @@
 """Similarity of cycles and clustering of cycles with entropy-learnt pattern weights.
 
 With one pattern, the walk similarity of two extents only depends on the second one's count, so that the similarity profile of an extent
-over two cycles reduces to three sums of squared counts for each pair of cycles. One sparse self-join on (pattern, extent) gives them; neither
+over two cycles reduces to three sums of squared counts for each pair of cycles. A sparse self-join on (pattern, extent) gives them, or, where
+extents are active in so many cycles that its rows would be too many, the products of blocks of extents; neither
 an extent-by-extent matrix nor a dense cycle-by-extent cube is built.
 """
 
@@ -10,11 +11,12 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tracewalk.operators.cells import KEY, counts
-from tracewalk.operators.walk import dot, names
+from tracewalk.operators.walk import dot, names, small
 
 
 def profile(cells: DataFrame) -> DataFrame:
@@ -27,7 +29,52 @@ def _sigma(x, y, z):
     return 1 - F.sqrt(F.greatest(F.lit(0.0), x + y - 2 * z) / (x + y + 2 * z))
 
 
-def pattern_cycle_similarity(cells: DataFrame, patterns: tuple[str, ...], n_extents: int | None = None, idle: str = "similar", max_lag: int | None = None) -> DataFrame:
+#: Extents of one block of the products strategy.
+BLOCK_EXTENTS = 256
+
+
+def _joined_sums(y: DataFrame, max_lag: int | None) -> DataFrame:
+    """i, j, pattern, z (sum of products), both (extents active in both) by a self-join: a row for each pair of cycles of each extent."""
+    left = y.select("pattern", "lun", "extent", F.col("cycle").alias("i"), F.col("y").alias("yi"))
+    right = y.select("pattern", "lun", "extent", F.col("cycle").alias("j"), F.col("y").alias("yj"))
+    ahead = F.col("i") < F.col("j")
+    if max_lag is not None:
+        ahead = ahead & (F.col("j") - F.col("i") <= max_lag)
+    return left.join(right, ["pattern", "lun", "extent"]).where(ahead).groupBy("i", "j", "pattern").agg(F.sum(F.col("yi") * F.col("yj")).alias("z"), F.count("*").alias("both"))
+
+
+def _block_sums(y: DataFrame, n_extents: int, max_lag: int | None) -> DataFrame:
+    """The same by matrix products: a row for each pair of cycles of each block of extents. A task holds cycles x cycles numbers."""
+    blocks = max(1, -(-n_extents // BLOCK_EXTENTS))
+
+    def products(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
+        cycles, row = np.unique(frame["cycle"].to_numpy(), return_inverse=True)
+        column = frame.groupby(["lun", "extent"], sort=False).ngroup().to_numpy()
+        v = np.zeros((len(cycles), column.max() + 1))
+        v[row, column] = frame["y"].to_numpy()
+        on = (v > 0).astype(float)
+        i, j = np.triu_indices(len(cycles), 1)
+        z, both = (v @ v.T)[i, j], (on @ on.T)[i, j]
+        keep = both > 0
+        if max_lag is not None:
+            keep &= cycles[j] - cycles[i] <= max_lag
+        return pd.DataFrame({"i": cycles[i[keep]], "j": cycles[j[keep]], "pattern": key[0], "z": z[keep], "both": both[keep].astype(np.int64)})
+
+    dealt = y.withColumn("block", F.pmod(F.xxhash64("lun", "extent"), F.lit(blocks)))
+    parts = dealt.groupBy("pattern", "block").applyInPandas(products, "i long, j long, pattern string, z double, both long")
+    return parts.groupBy("i", "j", "pattern").agg(F.sum("z").alias("z"), F.sum("both").alias("both"))
+
+
+def shared_sums(y: DataFrame, n_extents: int, max_lag: int | None = None, strategy: str = "auto") -> DataFrame:
+    """join, gram (block products), or auto: that with fewer rows before their sums. The results are the same."""
+    if strategy == "auto":
+        number = y.groupBy("pattern", "lun", "extent").agg(F.count("*").cast("double").alias("n")).agg(F.sum(F.col("n") * (F.col("n") - 1) / 2)).first()[0] or 0
+        cycles, kinds = y.agg(F.count_distinct("cycle"), F.count_distinct("pattern")).first()
+        strategy = "gram" if number > 4 * kinds * -(-n_extents // BLOCK_EXTENTS) * cycles * (cycles - 1) / 2 else "join"
+    return _joined_sums(y, max_lag) if strategy == "join" else _block_sums(y, n_extents, max_lag)
+
+
+def pattern_cycle_similarity(cells: DataFrame, patterns: tuple[str, ...], n_extents: int | None = None, idle: str = "similar", max_lag: int | None = None, strategy: str = "auto") -> DataFrame:
     """i, j, pattern, sim for all cycles i < j (within max_lag if given).
 
     idle says what two cycles share in an extent that is idle in both: similar (1), dissimilar (0) or skip (not counted).
@@ -36,12 +83,10 @@ def pattern_cycle_similarity(cells: DataFrame, patterns: tuple[str, ...], n_exte
         n_extents = cells.select("lun", "extent").distinct().count()
     y = profile(cells)
     each = y.groupBy("cycle", "pattern").agg(F.sum(F.col("y") * F.col("y")).alias("xx"), F.count("*").alias("active"))
-    left = y.select("pattern", "lun", "extent", F.col("cycle").alias("i"), F.col("y").alias("yi"))
-    right = y.select("pattern", "lun", "extent", F.col("cycle").alias("j"), F.col("y").alias("yj"))
     ahead = F.col("i") < F.col("j")
     if max_lag is not None:
         ahead = ahead & (F.col("j") - F.col("i") <= max_lag)
-    shared = left.join(right, ["pattern", "lun", "extent"]).where(ahead).groupBy("i", "j", "pattern").agg(F.sum(F.col("yi") * F.col("yj")).alias("z"), F.count("*").alias("both"))
+    shared = shared_sums(y, n_extents, max_lag, strategy)
     cycle = cells.select("cycle").distinct()
     pairs = cycle.select(F.col("cycle").alias("i")).join(cycle.select(F.col("cycle").alias("j")), ahead)
     grid = pairs.withColumn("pattern", F.explode(F.array(*map(F.lit, patterns))))
@@ -145,7 +190,7 @@ def cycle_cluster_similarity(sim: DataFrame, labels: DataFrame) -> DataFrame:
     ones = labels.select(F.col("cycle").alias("i"), F.col("cycle").alias("j"), F.lit(1.0).alias("sim"))
     full = both_ways(sim).unionByName(ones)
     size = labels.groupBy("cluster").agg(F.count("*").alias("n"))
-    mass = full.join(F.broadcast(labels.select(F.col("cycle").alias("i"), F.col("cluster").alias("p"))), "i").join(F.broadcast(labels.select(F.col("cycle").alias("j"), F.col("cluster").alias("q"))), "j").groupBy("p", "q").agg(F.sum("sim").alias("mass"))
+    mass = full.join(small(labels.select(F.col("cycle").alias("i"), F.col("cluster").alias("p")), 2), "i").join(small(labels.select(F.col("cycle").alias("j"), F.col("cluster").alias("q")), 2), "j").groupBy("p", "q").agg(F.sum("sim").alias("mass"))
     return mass.join(size.select(F.col("cluster").alias("p"), F.col("n").alias("np")), "p").join(size.select(F.col("cluster").alias("q"), F.col("n").alias("nq")), "q").withColumn("sim", F.col("mass") / (F.col("np") * F.col("nq")))
 
 

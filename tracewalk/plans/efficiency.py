@@ -43,10 +43,14 @@ def evaluations(wide: DataFrame, m: int, l: int) -> dict[str, float]:
     return {"plain": timed(lambda: dense_evaluation(wide, m, l, "power")), "accelerated": timed(lambda: dense_evaluation(wide, m, l, "series")), "factored": timed(lambda: factored_evaluation(wide, m, l))}
 
 
-def clusterings(wide: DataFrame, m: int, k: int = 3) -> dict[str, float]:
-    """Seconds of whole clusterings."""
+def clusterings(wide: DataFrame, m: int, k: int = 3, rounds: int = 3) -> dict[str, float]:
+    """Seconds of whole clusterings: by this library's default, by walks on whole matrices (plain and accelerated) and on the factored form with the same number of rounds, and by the methods without a graph."""
+    graph = lambda walk_: timed(lambda: spatial.spatial_clusters(wide, m, Options(k=k, walk=walk_, max_iter=rounds)).assign)
     return {
         "graph": timed(lambda: spatial.spatial_clusters(wide, m, Options(k=k, form="cosine")).assign),
+        "graph_plain": graph("dense_power"),
+        "graph_accelerated": graph("dense_series"),
+        "graph_factored": graph("series"),
         "kmedoids": timed(lambda: baselines.baseline_clusters(wide, m, k, "kmedoids")),
         "kmeans": timed(lambda: baselines.baseline_clusters(wide, m, k, "kmeans")),
     }

@@ -245,7 +245,7 @@ def temps(cells: str) -> str:
         t AS (SELECT c.*, CASE WHEN cnt > b THEN 'hot' WHEN cnt > a THEN 'warm' ELSE 'cold' END AS temp FROM c JOIN q USING (pattern)), nn AS (SELECT count(DISTINCT (lun, extent)) AS n FROM c)"""
 
 
-HOT = {"events": (event_cells(DAY // 4), 4), "lineitem": (LINE_CELLS, 12)}
+HOT = {"events": (event_cells(QUARTER_HOUR), 96), "lineitem": (LINE_CELLS, 12)}
 
 
 def hot(name: str) -> str:
@@ -262,7 +262,87 @@ POPULATION = 'SELECT win AS "window", pattern, count(DISTINCT (lun, extent)) AS
 
 
 def duration(minutes: tuple[int, ...]) -> str:
-    return f"WITH {hot('events')}, {_PER} SELECT pattern, minutes, round(avg(CASE WHEN n_cycles * 360 > minutes THEN 1.0 ELSE 0.0 END), 6) AS share FROM per CROSS JOIN (SELECT unnest({[float(m) for m in minutes]}::DOUBLE[]) AS minutes) GROUP BY ALL"
+    return f"WITH {hot('events')}, {_PER} SELECT pattern, minutes, round(avg(CASE WHEN n_cycles * 15 > minutes THEN 1.0 ELSE 0.0 END), 6) AS share FROM per CROSS JOIN (SELECT unnest({[float(m) for m in minutes]}::DOUBLE[]) AS minutes) GROUP BY ALL"
+
+
+TEMPERATURE_FIXED = f"""WITH w AS ({wide(LINE_CELLS, LINE)}),
+    l AS ({' UNION ALL '.join(f"SELECT cycle, lun, extent, extent % 3 AS cluster, '{p}' AS pattern, w{i} AS cnt FROM w" for i, p in enumerate(LINE))}),
+    m AS (SELECT cycle, pattern, cluster, round(avg(cnt), 9) AS mean FROM l GROUP BY ALL),
+    r AS (SELECT *, row_number() OVER (PARTITION BY cycle, pattern ORDER BY mean DESC, cluster) AS r, count(*) OVER (PARTITION BY cycle, pattern) AS n FROM m)
+    SELECT l.cycle, l.pattern, CASE WHEN r.r = 1 THEN 'hot' WHEN r.r = r.n THEN 'cold' ELSE 'warm' END AS temp, count(*) AS cells
+    FROM l JOIN r ON r.cycle = l.cycle AND r.pattern = l.pattern AND r.cluster = l.cluster WHERE l.cnt > 0 GROUP BY ALL"""
+
+# --- sums of series, repair, quotients ---
+
+_M = range(4)
+#: Powers of .64 times the month's matrix, applied to the places 1 to 4.
+SERIES = f"""WITH RECURSIVE {steps(LINE_CELLS, LINE)},
+    v AS (SELECT cycle, 0 AS k, 1.0::DOUBLE AS v0, 2.0::DOUBLE AS v1, 3.0::DOUBLE AS v2, 4.0::DOUBLE AS v3 FROM b
+      UNION ALL SELECT v.cycle, k + 1, {', '.join('0.64 * (' + ' + '.join(f'b{i}_{j} * v{j}' for j in _M) + ')' for i in _M)} FROM v JOIN b ON b.cycle = v.cycle WHERE k < 90),
+    t AS (SELECT cycle, k, v0 + 2 * v1 + 3 * v2 + 4 * v3 AS t FROM v)
+    SELECT cycle, CAST(l AS BIGINT) AS l, round(sum(t), 6) AS total FROM t CROSS JOIN (SELECT unnest([1, 2, 3, -1]) AS l) WHERE l < 0 OR k <= l GROUP BY ALL"""
+_G = {(p, q): " + ".join(f"0.4096 * b{p}_{j} * b{q}_{j}" for j in _M) for p in range(3) for q in range(3)}
+#: The rank of three rows by the minors of their Gram matrix.
+REPAIR = f"""WITH {steps(LINE_CELLS, LINE)}, g AS (SELECT cycle, {', '.join(f'{x} AS g{p}{q}' for (p, q), x in _G.items())} FROM b)
+    SELECT cycle, CAST(CASE WHEN g00 * (g11 * g22 - g12 * g21) - g01 * (g10 * g22 - g12 * g20) + g02 * (g10 * g21 - g11 * g20) > 1e-16 THEN 3
+      WHEN greatest(g00 * g11 - g01 * g10, g00 * g22 - g02 * g20, g11 * g22 - g12 * g21) > 1e-16 THEN 2 WHEN greatest(g00, g11, g22) > 1e-16 THEN 1 ELSE 0 END AS BIGINT) AS rank_before,
+      4::BIGINT AS rank_after, true AS near FROM g"""
+CURVE = f"""WITH c AS ({LINE_CELLS}), s AS (SELECT cycle, pattern, extent % 3 AS cluster, count(*) AS n, sum(cnt) AS s FROM c GROUP BY ALL),
+    e AS (SELECT cycle, pattern, sum(cnt) AS e FROM c GROUP BY ALL),
+    fg AS (SELECT p.pattern, sum(CASE WHEN p.cluster = q.cluster THEN q.s / e.e / q.n ELSE 0 END) AS f, sum(CASE WHEN p.cluster <> q.cluster THEN q.s / e.e / q.n ELSE 0 END) AS g
+      FROM s p JOIN s q ON p.cycle = q.cycle AND p.pattern = q.pattern JOIN e ON e.cycle = p.cycle AND e.pattern = p.pattern GROUP BY p.pattern),
+    curve AS (SELECT x / 16.0::DOUBLE AS gamma, max(f - x / 16.0::DOUBLE * g) AS gap FROM fg CROSS JOIN (SELECT unnest(range(17)) AS x) GROUP BY x)"""
+_SAMPLE = "SELECT * FROM (VALUES " + ", ".join(
+    f"(0::BIGINT, '{lun}', {x}::BIGINT, '{p}', {n}::DOUBLE)" for lun, x, row in (("0x0021", 0, (354, 435, 11, 0)), ("0x0023", 2, (324, 117, 0, 0)), ("0x002f", 0, (0, 0, 78, 961)), ("0x0031", 12, (0, 0, 0, 205))) for p, n in zip(LINE, row, strict=True) if n
+) + ") x(cycle, lun, extent, pattern, cnt)"
+_Q = (1 - C) ** 2
+_NEXT = lambda a: ", ".join("(" + " + ".join(f"{a}.b{i}_{k} * b.b{k}_{j}" for k in _M) + f") AS b{i}_{j}" for i in _M for j in _M)
+_WALK = lambda j, terms: f"{W2} * (s{j}" + "".join(f" + {_Q ** t} * (" + " + ".join(f"s{i} * {a}.b{i}_{j}" for i in _M) + ")" for t, a in terms) + ")"
+_POWERS = (("2", ()), ("4", ((1, "b"),)), ("8", ((1, "b"), (2, "b2"), (3, "b3"))))
+TABLE1 = f"""WITH {steps(_SAMPLE, LINE)}, b2 AS (SELECT b.cycle, {_NEXT('b')} FROM b), b3 AS (SELECT b.cycle, {_NEXT('b2')} FROM b JOIN b2 USING (cycle)),
+    f AS ({' UNION ALL '.join(f"SELECT {l}::BIGINT AS l, s.lun, {', '.join(f'{_WALK(j, terms)} AS l{j}' for j in _M)}, a0, a1, a2, a3 FROM s JOIN b ON b.cycle = s.cycle JOIN b2 ON b2.cycle = s.cycle JOIN b3 ON b3.cycle = s.cycle" for l, terms in _POWERS)})
+    SELECT u.l, u.lun AS u_lun, v.lun AS v_lun, round({score(4)}, 6) AS score FROM f u JOIN f v ON u.l = v.l"""
+
+_ALIKE = "(" + " + ".join(f"CASE WHEN u.w{i} + v.w{i} > 0 THEN 1 - abs(u.w{i} - v.w{i}) / (u.w{i} + v.w{i}) ELSE 1 END" for i in range(4)) + ") / 4"
+KMEDOIDS1 = f"""WITH w AS ({wide(LINE_CELLS, LINE)}), d AS (SELECT u.cycle, u.lun, u.extent, round(sum(round({_ALIKE}, 12)), 9) AS d FROM w u JOIN w v ON u.cycle = v.cycle GROUP BY ALL),
+    h AS (SELECT w.*, q FROM (SELECT *, row_number() OVER (PARTITION BY cycle ORDER BY d DESC, lun, extent) - 1 AS q FROM d) x JOIN w USING (cycle, lun, extent) WHERE q < 3),
+    a AS (SELECT u.cycle, u.lun, u.extent, v.q, row_number() OVER (PARTITION BY u.cycle, u.lun, u.extent ORDER BY (u.lun = v.lun AND u.extent = v.extent) DESC, round({_ALIKE}, 12) DESC, v.q) AS r FROM w u JOIN h v ON u.cycle = v.cycle)
+    SELECT cycle, extent, q AS cluster FROM a WHERE r = 1"""
+KMEANS1 = f"""WITH w AS ({wide(LINE_CELLS, LINE)}), o AS (SELECT *, row_number() OVER (PARTITION BY cycle ORDER BY w0 + w1 + w2 + w3, lun, extent) - 1 AS r, count(*) OVER (PARTITION BY cycle) AS n FROM w),
+    s AS (SELECT o.*, q FROM o CROSS JOIN (SELECT unnest(range(3)) AS q) WHERE q < least(3, n) AND r = CAST(floor((q + 0.5) * n / least(3, n)) AS BIGINT)),
+    a AS (SELECT u.cycle, u.lun, u.extent, v.q, row_number() OVER (PARTITION BY u.cycle, u.lun, u.extent ORDER BY round({' + '.join(f'power(u.w{i} - v.w{i}, 2)' for i in range(4))}, 9), v.q) AS r FROM w u JOIN s v ON u.cycle = v.cycle)
+    SELECT cycle, extent, q AS cluster FROM a WHERE r = 1"""
+PATHS = f"""WITH RECURSIVE c AS ({_SAMPLE}), n AS (SELECT lun || ':' || extent AS x, pattern, cnt FROM c),
+    st AS (SELECT x AS src, pattern AS dst, cnt / sum(cnt) OVER (PARTITION BY x) AS p FROM n UNION ALL SELECT pattern, x, cnt / sum(cnt) OVER (PARTITION BY pattern) FROM n),
+    wk AS (SELECT src || '>' || dst AS path, dst, p, 1 AS k FROM st WHERE src = '0x0021:0' UNION ALL SELECT path || '>' || st.dst, st.dst, wk.p * st.p, k + 1 FROM wk JOIN st ON st.src = wk.dst WHERE k < 4)
+    SELECT path, round(p, 6) AS p FROM wk WHERE dst = '0x002f:0'"""
+
+START_ROUND1 = f"""WITH {steps(LINE_CELLS, LINE, "SELECT DISTINCT cycle, 2.0::DOUBLE AS al0, 1.0::DOUBLE AS al1, 0.5::DOUBLE AS al2, 0.5::DOUBLE AS al3 FROM w")},
+    f AS (SELECT s.*, {left(4, 4)} FROM s JOIN b USING (cycle)), {density(4)}, {placed(4, 'f', 'h', 'k1')} SELECT cycle, extent, cluster, round(score, 6) AS score FROM k1"""
+NEAR_MAXIMA = f"""WITH {factors(LINE_CELLS, LINE, 4)}, {density(4)},
+    p AS (SELECT u.cycle, u.lun, u.extent, round(v.density, 12) AS d, row_number() OVER (PARTITION BY u.cycle, u.lun, u.extent ORDER BY round({score(4)}, 12) DESC, v.lun, v.extent) AS r
+          FROM t u JOIN t v ON u.cycle = v.cycle AND (u.lun <> v.lun OR u.extent <> v.extent)),
+    x AS (SELECT cycle, lun, extent, max(d) AS best FROM p WHERE r <= 3 GROUP BY ALL)
+    SELECT t.cycle, t.extent, x.best IS NULL OR round(t.density, 12) >= x.best AS is_max FROM t LEFT JOIN x ON x.cycle = t.cycle AND x.lun = t.lun AND x.extent = t.extent"""
+
+
+def cycle_quality(cells: str, patterns: tuple[str, ...]) -> str:
+    return f"""WITH {unified_cycles(cells, patterns)}, y2 AS (SELECT DISTINCT cycle FROM c), al AS (SELECT i, j, sim FROM u UNION ALL SELECT j, i, sim FROM u UNION ALL SELECT cycle, cycle, 1.0 FROM y2),
+        la AS (SELECT k, cycle, cycle % k AS cluster FROM y2 CROSS JOIN (SELECT unnest([2, 3]) AS k)), hd AS (SELECT k, cluster, min(cycle) AS cycle FROM la GROUP BY ALL),
+        ma AS (SELECT a.k, a.cluster AS p, b.cluster AS q, sum(sim) AS mass, avg(sim) AS mean FROM al JOIN la a ON a.cycle = al.i JOIN la b ON b.cycle = al.j AND b.k = a.k GROUP BY ALL),
+        du AS (SELECT k, min(mass) FILTER (WHERE p = q) / max(mass) FILTER (WHERE p < q) AS dunn, min(mean) FILTER (WHERE p = q) / max(mean) FILTER (WHERE p < q) AS dunn_mean FROM ma GROUP BY k),
+        mu AS (SELECT h.k, h.cluster, avg(sim) AS mu FROM hd h JOIN la ON la.k = h.k AND la.cluster = h.cluster JOIN al ON al.i = la.cycle AND al.j = h.cycle GROUP BY ALL),
+        ra AS (SELECT a.k, a.cluster AS p, max(coalesce(sim / nullif(x.mu + z.mu, 0), 0)) AS r FROM hd a JOIN hd b ON a.k = b.k AND a.cluster <> b.cluster JOIN al ON al.i = a.cycle AND al.j = b.cycle
+               JOIN mu x ON x.k = a.k AND x.cluster = a.cluster JOIN mu z ON z.k = b.k AND z.cluster = b.cluster GROUP BY ALL)
+        SELECT du.k, round(dunn, 6) AS dunn, round(dunn_mean, 6) AS dunn_mean, round(avg(r), 6) AS dbi FROM du JOIN ra ON ra.k = du.k GROUP BY du.k, dunn, dunn_mean"""
+
+
+def cycle_attributes(cells: str) -> str:
+    """Attribute similarity over all (extent, pattern) pairs of the trace, idle ones too, by joining every cycle with every pair."""
+    return f"""WITH c AS ({cells}), x AS (SELECT * FROM (SELECT DISTINCT lun, extent FROM c) CROSS JOIN (SELECT DISTINCT pattern FROM c)), y AS (SELECT DISTINCT cycle FROM c),
+        g AS (SELECT y.cycle, x.*, coalesce(c.cnt, 0) AS cnt FROM y CROSS JOIN x LEFT JOIN c ON c.cycle = y.cycle AND c.lun = x.lun AND c.extent = x.extent AND c.pattern = x.pattern)
+        SELECT a.cycle AS i, b.cycle AS j, round(avg(CASE WHEN a.cnt + b.cnt > 0 THEN 1 - abs(a.cnt - b.cnt) / (a.cnt + b.cnt) ELSE 1 END), 6) AS alike, round(sum(a.cnt * b.cnt), 6) AS dot
+        FROM g a JOIN g b ON a.lun = b.lun AND a.extent = b.extent AND a.pattern = b.pattern AND a.cycle < b.cycle GROUP BY ALL"""
 
 
 SQL: dict[str, str] = {
@@ -271,7 +351,10 @@ SQL: dict[str, str] = {
     "w_cells_orders": ORDER_CELLS,
     "w_trace_summary": each(summary),
     "w_cycle_groups": each(groups),
-    "w_lun_day": "SELECT CAST(user_id % 7 AS VARCHAR) AS lun, CAST(hour(ts) AS BIGINT) AS hour, event_type AS pattern, CAST(count(*) AS DOUBLE) AS cnt FROM events GROUP BY ALL",
+    "w_lun_day": f"WITH c AS ({event_cells(QUARTER_HOUR)}), d AS (SELECT CAST(ceil(min(cycle) / 96) * 96 AS BIGINT) AS a FROM c) SELECT lun, CAST(floor((cycle - a) / 4) AS BIGINT) AS hour, pattern, sum(cnt) AS cnt FROM c, d WHERE cycle >= a AND cycle < a + 96 GROUP BY ALL",
+    "w_totals": f"SELECT cycle, extent, w0 + w1 AS random, w2 + w3 AS sequential FROM ({wide(LINE_CELLS, LINE)})",
+    "w_table1": TABLE1,
+    "w_paths": PATHS,
     "w_structure_edges": each(shared_patterns, ("events", "lineitem")),
     "w_reachable": f"WITH c AS ({LINE_CELLS}), p AS (SELECT DISTINCT a.cycle, a.pattern, b.pattern AS other FROM c a JOIN c b USING (cycle, lun, extent)) SELECT DISTINCT p.cycle, p.pattern, p.other FROM p",
     "w_case_1": "SELECT * FROM (VALUES ('1', 0::BIGINT, 1::BIGINT, 0.133628::DOUBLE), ('1', 0, 2, 0.028648)) t(example, u_extent, v_extent, score)",
@@ -295,6 +378,8 @@ SQL: dict[str, str] = {
     "w_objective_round1": OBJECTIVE,
     "w_spatial_round2": SPATIAL_ROUND2,
     "w_cluster_profile": CLUSTER_PROFILE,
+    "w_start_weights_round1": START_ROUND1,
+    "w_near_maxima": NEAR_MAXIMA,
     "w_cycle_pattern_similarity": each(lambda c, p: f"WITH {cycle_sims(c, p)} SELECT i, j, pattern, round(sim, 6) AS sim FROM sims"),
     "w_cycle_idle_forms": stacked({k: f"WITH {cycle_sims(event_cells(DAY), EVENT, k)} SELECT pattern, round(avg(sim), 6) AS mean FROM sims GROUP BY pattern" for k in ("similar", "dissimilar", "skip")}, "idle"),
     "w_cycle_unified": each(lambda c, p: f"WITH {unified_cycles(c, p)} SELECT i, j, round(sim, 6) AS sim FROM u"),
@@ -302,14 +387,26 @@ SQL: dict[str, str] = {
     "w_similar_blocks": f"WITH {unified_cycles(ORDER_CELLS, ORDER)}, k AS (SELECT i, i - row_number() OVER (ORDER BY i) AS g FROM u WHERE j = i + 1 AND round(sim, 9) >= 0.3) SELECT min(i) AS start, count(*) + 1 AS length FROM k GROUP BY g",
     "w_cycle_three": CYCLE_THREE,
     "w_entropy": ENTROPY,
+    "w_cycle_objective": each(lambda c, p: f"""WITH {unified_cycles(c, p)}, y2 AS (SELECT DISTINCT cycle FROM c), al AS ({_BOTH} UNION ALL SELECT cycle, cycle, 1.0 FROM y2),
+        ma AS (SELECT i % 3 AS p, j % 3 AS q, avg(sim) AS sim FROM al GROUP BY ALL), ib AS (SELECT sum(sim) FILTER (WHERE p = q) AS a, sum(sim) FILTER (WHERE p <> q) AS b FROM ma)
+        SELECT round(a, 6) AS inside, round(b, 6) AS between, round(a / b, 6) AS objective FROM ib"""),
+    "w_beta_update": ENTROPY.replace("SELECT pattern, round(0.2 * sum(-r * ln(r)), 6) AS entropy FROM r GROUP BY pattern", ", h AS (SELECT pattern, 1 / greatest(0.2 * sum(-r * ln(r)), 1e-9) AS x FROM r GROUP BY pattern) SELECT pattern, round((0.2 + x / (SELECT sum(x) FROM h)) / 2, 6) AS beta FROM h"),
+    "w_cosine_pairs": f"WITH {factors(LINE_CELLS, LINE, 4)}, o AS (SELECT *, {' + '.join(f'l{j} * a{j}' for j in range(4))} AS own FROM f) SELECT u.cycle, u.lun, u.extent AS u_extent, v.extent AS v_extent, round(sqrt(({score(4)}) * ({score(4, 'v', 'u')}) / (u.own * v.own)), 6) AS score FROM o u JOIN o v ON u.cycle = v.cycle AND u.lun = v.lun",
+    "w_largest_scores": f"WITH {factors(LINE_CELLS, LINE, 2)}, p AS (SELECT u.cycle, {score(4)} AS s FROM f u JOIN f v ON u.cycle = v.cycle), t AS (SELECT cycle, s / max(s) OVER (PARTITION BY cycle) AS s FROM p) SELECT cycle, count(*) FILTER (WHERE round(s, 9) >= 0.5) AS half, count(*) AS pairs FROM t GROUP BY cycle",
+    "w_pairs_above": f"WITH {factors(LINE_CELLS, LINE, 4)}, p AS (SELECT u.cycle, u.extent AS u_extent, v.extent AS v_extent, {score(4)} AS s FROM f u JOIN f v ON u.cycle = v.cycle) SELECT cycle, u_extent, v_extent, round(s, 6) AS score FROM p WHERE s >= 0.0100003",
+    "w_kmedoids_round1": KMEDOIDS1,
+    "w_kmeans_round1": KMEANS1,
+    "w_row_distance": f"WITH w AS ({wide(LINE_CELLS, LINE)}) SELECT u.cycle, u.lun, u.extent AS u_extent, v.extent AS v_extent, round(1 / (1 + sqrt({' + '.join(f'power(u.w{i} - v.w{i}, 2)' for i in range(4))})), 6) AS sim FROM w u JOIN w v ON u.cycle = v.cycle AND u.lun = v.lun",
     "w_cycle_density": f"WITH {unified_cycles(LINE_CELLS, LINE)} SELECT i AS cycle, round(sum(sim), 6) AS density FROM ({_BOTH}) GROUP BY i",
     "w_temporal_round1": TEMPORAL_ROUND1,
     "w_predict_next": PREDICT,
     "w_quality_fixed": QUALITY_FIXED,
+    "w_quality_cycles_fixed": stacked({k: cycle_quality(*TRACES[k]) for k in ("orders", "events")}),
+    "w_cycle_attributes": stacked({k: cycle_attributes(TRACES[k][0]) for k in ("orders", "events")}),
     "w_efficiency": "SELECT l, l - 1 AS plain, CAST(ceil(log2(l + 1)) AS BIGINT) + 1 AS accelerated FROM (SELECT unnest(range(2, 33)) AS l)",
     "w_hot_population": both_hot(POPULATION),
     "w_hot_burstiness": both_hot(f', {_PER}, bh AS (SELECT win, pattern, n_cycles, count(*) AS extents FROM per GROUP BY ALL) SELECT win AS "window", pattern, n_cycles, extents, round(extents / sum(extents) OVER (PARTITION BY win, pattern), 6) AS share FROM bh'),
-    "w_duration_share": duration((300, 450, 800, 1200)),
+    "w_duration_share": duration((15, 30, 75, 450)),
     "w_longest_run": f"WITH {hot('lineitem')}, g AS (SELECT *, cycle - row_number() OVER (PARTITION BY win, pattern, lun, extent ORDER BY cycle) AS g FROM hot), r AS (SELECT win, pattern, lun, extent, g, count(*) AS n FROM g GROUP BY ALL), x AS (SELECT win, pattern, lun, extent, max(n) AS run FROM r GROUP BY ALL) SELECT pattern, run, count(*) AS extents FROM x GROUP BY ALL",
     "w_hot_overlap": both_hot(""", d AS (SELECT DISTINCT win, pattern, lun, extent FROM hot), n AS (SELECT pattern, win, count(*) AS k FROM d GROUP BY ALL),
         o AS (SELECT a.pattern, a.win, count(*) AS common FROM d a JOIN d b ON a.pattern = b.pattern AND a.lun = b.lun AND a.extent = b.extent AND b.win = a.win + 1 GROUP BY ALL)
@@ -317,9 +414,11 @@ SQL: dict[str, str] = {
     "w_hot_stability": both_hot(f', pp AS ({POPULATION.replace("round(", "(").replace(", 6) AS pct", ") AS pct")}) SELECT pattern, round(avg(pct), 6) AS mean, round(stddev_pop(pct) / avg(pct), 6) AS cv FROM pp GROUP BY pattern'),
     "w_hot_moves": stacked({k: f"WITH {temps(c)}, z AS (SELECT min(cycle) AS a, max(cycle) AS b FROM t), x AS (SELECT pattern, lun, extent, cycle, temp AS f, NULL AS g FROM t UNION ALL SELECT pattern, lun, extent, cycle - 1, NULL, temp FROM t), y AS (SELECT pattern, lun, extent, cycle, coalesce(max(f), 'idle') AS from_temp, coalesce(max(g), 'idle') AS to_temp FROM x GROUP BY ALL) SELECT pattern, from_temp, to_temp, count(*) AS n FROM y, z WHERE cycle >= a AND cycle < b GROUP BY ALL" for k, (c, _) in HOT.items()}),
     "w_hot_drift": stacked({k: f"WITH {temps(c)}, m AS (SELECT cycle, lun, pattern, sum(extent * cnt) / sum(cnt) AS centre FROM t WHERE temp = 'hot' GROUP BY ALL) SELECT cycle, lun, pattern, round(centre, 6) AS centre, round(centre - lag(centre) OVER (PARTITION BY lun, pattern ORDER BY cycle), 6) AS shift FROM m" for k, (c, _) in HOT.items()}),
+    "w_temperature_fixed": TEMPERATURE_FIXED,
+    "w_hot_skew": both_hot(", e AS (SELECT pattern, lun, extent, CAST(count(*) AS DOUBLE) AS k FROM hot GROUP BY ALL), m AS (SELECT pattern, k - avg(k) OVER (PARTITION BY pattern) AS d FROM e) SELECT pattern, CASE WHEN avg(d * d) > 1e-18 THEN round(avg(d * d * d) / power(avg(d * d), 1.5), 5) END AS skew FROM m GROUP BY pattern"),
     "w_temperature_binned": f"WITH c AS ({LINE_CELLS}) SELECT pattern, CASE WHEN cnt >= 200 THEN 'hot' WHEN cnt < 10 THEN 'cold' ELSE 'warm' END AS temp, count(*) AS cells FROM c GROUP BY ALL",
     "w_placement": f"""WITH {hot('events')}, {_PER}, pp AS ({POPULATION.replace("round(", "(").replace(", 6) AS pct", ") AS pct")}), m AS (SELECT pattern, avg(pct) AS pct FROM pp GROUP BY pattern),
-        s AS (SELECT pattern, avg(CASE WHEN n_cycles * 360 > 450 THEN 1.0 ELSE 0.0 END) AS share FROM per GROUP BY pattern)
+        s AS (SELECT pattern, avg(CASE WHEN n_cycles * 15 > 30 THEN 1.0 ELSE 0.0 END) AS share FROM per GROUP BY pattern)
         SELECT pattern, round(pct, 6) AS pct, round(coalesce(share, 0), 6) AS share, CASE WHEN pct <= 20 AND coalesce(share, 0) >= 0.5 THEN 'tier' WHEN 1 - coalesce(share, 0) >= 0.7 AND pattern IN ('view', 'click') THEN 'prefetch'
           WHEN pct > 20 AND coalesce(share, 0) >= 0.5 THEN 'wide fast tier' WHEN 1 - coalesce(share, 0) >= 0.7 THEN 'cache' ELSE 'cache and tier' END AS advice FROM m LEFT JOIN s USING (pattern)""",
     "w_device_plan": f"WITH {temps(LINE_CELLS)}, h AS (SELECT lun, extent, sum(CASE WHEN temp = 'hot' THEN cnt ELSE 0 END) AS heat FROM t GROUP BY ALL), r AS (SELECT *, row_number() OVER (ORDER BY round(heat, 9) DESC, lun, extent) AS r FROM h) SELECT lun, extent, round(heat, 6) AS heat, CASE WHEN r <= greatest(1, n // 10) AND heat > 0 THEN 'fast' ELSE 'slow' END AS device FROM r, nn",
@@ -340,9 +439,12 @@ SQL: dict[str, str] = {
     "w_rw_ratio": f"WITH c AS ({LINE_CELLS}) SELECT cycle, sum(CASE WHEN pattern IN ('RR', 'SR') THEN cnt ELSE 0 END) AS reads, sum(CASE WHEN pattern IN ('RW', 'SW') THEN cnt ELSE 0 END) AS writes, round(sum(CASE WHEN pattern IN ('RR', 'SR') THEN cnt ELSE 0 END) / nullif(sum(CASE WHEN pattern IN ('RW', 'SW') THEN cnt ELSE 0 END), 0), 6) AS ratio FROM c GROUP BY cycle",
     "w_dominant_pattern": each(lambda c, _: f"WITH c AS ({c}), g AS (SELECT cycle, pattern, sum(cnt) AS v FROM c GROUP BY ALL), r AS (SELECT *, sum(v) OVER (PARTITION BY cycle) AS whole, row_number() OVER (PARTITION BY cycle ORDER BY v DESC, pattern) AS r FROM g) SELECT cycle, pattern, round(v / whole, 6) AS share FROM r WHERE r = 1"),
     "w_histogram_cube": f"WITH c AS ({LINE_CELLS}), b AS (SELECT pattern, CAST(CASE {' '.join(f'WHEN cnt >= {e} THEN {i}' for i, e in reversed(list(enumerate((0, 1, 2, 5, 10, 25, 50, 100, 200, 400, 700, 1001)))))} END AS BIGINT) AS bin, cnt FROM c) SELECT pattern, bin, count(*) AS cells, sum(cnt) AS cnt, CAST(grouping(pattern, bin) AS BIGINT) AS level FROM b GROUP BY CUBE (pattern, bin)",
-    "w_series_identity": "SELECT unnest(range(1, 10)) AS l, true AS equal",
-    "w_repair": "SELECT 1::BIGINT AS rank_before, 2::BIGINT AS rank_after, 1e-8::DOUBLE AS gap",
-    "w_parametric": "SELECT true AS decreasing, true AS convex, 1::BIGINT AS roots, 2.0::DOUBLE AS gamma",
+    "w_series_identity": SERIES,
+    "w_repair": REPAIR,
+    "w_parametric": CURVE + " SELECT gamma, round(gap, 6) AS gap FROM curve",
+    "w_parametric_optimum": CURVE + """, st AS (SELECT gamma, gap, lag(gap) OVER o AS p, lag(gamma) OVER o AS x, lead(gap) OVER o AS n, lead(gamma) OVER o AS y FROM curve WINDOW o AS (ORDER BY gamma))
+        SELECT bool_and(p IS NULL OR gap < p) AS decreasing, bool_and(p IS NULL OR n IS NULL OR (n - gap) / (y - gamma) >= (gap - p) / (gamma - x) - 1e-9) AS convex, CAST(sum(CASE WHEN p > 0 AND gap <= 0 THEN 1 ELSE 0 END) AS BIGINT) AS roots,
+          (SELECT round(max(f / g), 6) FROM fg) AS gamma, (SELECT pattern FROM fg ORDER BY f / g DESC LIMIT 1) AS pattern FROM st""",
     "w_stream_cells": event_cells(QUARTER_HOUR),
     "op_rollup_lun": f"WITH c AS ({event_cells(DAY)}) SELECT lun, pattern, sum(cnt) AS cnt, CAST(grouping(lun, pattern) AS BIGINT) AS level FROM c GROUP BY ROLLUP (lun, pattern)",
     "op_asof_temperature": "SELECT event_id, before FROM (SELECT event_id, event_type, lag(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before FROM events) WHERE event_type = 'purchase'",
@@ -360,4 +462,14 @@ SQL: dict[str, str] = {
     "op_conversation_turns": "SELECT CAST(turn AS BIGINT) AS cycle, role AS pattern, CAST(count(*) AS DOUBLE) AS cnt FROM conversations GROUP BY ALL",
     "op_conditional_counts": "SELECT event_type, count(*) FILTER (WHERE value > 50) AS large, count(*) AS n, round(stddev_pop(value), 6) AS spread, round(quantile_cont(value, 0.25), 6) AS q1 FROM events GROUP BY event_type",
     "op_sql_recursive": f"WITH c AS ({LINE_CELLS}) SELECT DISTINCT a.pattern AS p, b.pattern AS q, 1::BIGINT AS steps FROM c a JOIN c b USING (cycle, lun, extent)",
+    "op_lateral_orders": "SELECT n_name, count(o_orderkey) AS n, max(o_totalprice) AS top FROM nation LEFT JOIN customer ON c_nationkey = n_nationkey LEFT JOIN orders ON o_custkey = c_custkey GROUP BY n_name",
+    "op_map_profile": "WITH p AS (SELECT CAST(user_id AS BIGINT) AS extent, event_type, CAST(count(*) AS DOUBLE) AS n FROM events GROUP BY ALL) SELECT extent, count(*) AS patterns, round(sum(n) FILTER (WHERE event_type = 'view') / sum(n), 6) AS view_share, coalesce(string_agg(event_type, ',' ORDER BY event_type) FILTER (WHERE n >= 2), '') AS often FROM p GROUP BY extent",
+    "op_multisets": "SELECT 'except' AS kind, user_id, count(*) AS n FROM (SELECT user_id FROM events WHERE event_type = 'view' EXCEPT ALL SELECT user_id FROM events WHERE event_type = 'click') GROUP BY ALL UNION ALL SELECT 'intersect', user_id, count(*) FROM (SELECT user_id FROM events WHERE event_type = 'view' INTERSECT ALL SELECT user_id FROM events WHERE event_type = 'click') GROUP BY ALL",
+    "op_window_more": "SELECT event_id, round(cume_dist() OVER (PARTITION BY event_type ORDER BY value), 6) AS cd, nth_value(event_id, 3) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS third, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW) AS day FROM events",
+    "op_json_parts": "WITH k AS (SELECT event_type, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events) SELECT event_type, CAST(sum(k) AS BIGINT) AS k, CAST(sum(k) AS BIGINT) AS k_variant, CAST(sum(k) AS BIGINT) AS k_back FROM k GROUP BY event_type",
+    "op_active_months": f"WITH s AS (SELECT extent, min(cycle) AS a, max(cycle) AS b FROM ({LINE_CELLS}) GROUP BY extent) SELECT cycle, count(*) AS extents FROM (SELECT unnest(range(a, b + 1)) AS cycle FROM s) GROUP BY cycle",
+    "op_cogroup_volumes": f"SELECT coalesce(a.lun, b.lun) AS lun, coalesce(a.n, 0) AS lines, coalesce(b.n, 0) AS orders, coalesce(a.s, 0) + coalesce(b.s, 0) AS cnt FROM (SELECT lun, count(*) AS n, sum(cnt) AS s FROM ({LINE_CELLS}) GROUP BY lun) a FULL JOIN (SELECT lun, count(*) AS n, sum(cnt) AS s FROM ({ORDER_CELLS}) GROUP BY lun) b ON a.lun = b.lun",
+    "op_join_hints": "SELECT hint, c_mktsegment, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey CROSS JOIN (SELECT unnest(['broadcast', 'merge', 'shuffle_hash']) AS hint) GROUP BY ALL",
+    "op_sketches": "SELECT event_type, count(DISTINCT user_id) AS n, true AS near FROM events GROUP BY event_type",
+    "op_filters": "WITH e AS (SELECT event_type, CASE WHEN event_id % 3 > 0 THEN event_id % 2 END AS odd FROM events) SELECT event_type, odd, count(*) AS n FROM e WHERE regexp_matches(event_type, '^(c|p).*') AND event_type IN ('click', 'purchase', 'view') AND odd IS DISTINCT FROM 1 GROUP BY ALL",
 }

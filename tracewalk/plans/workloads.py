@@ -8,13 +8,14 @@ from pyspark.sql import functions as F
 
 from tracewalk.functions import matrix
 from tracewalk.operators import baselines, discretize, graph, hotspot, parametric, placement, quality, reduce, spatial, temporal, walk
-from tracewalk.operators.cells import KEY, compress, counts, to_wide, unpivot_counts
+from tracewalk.operators.cells import KEY, compress, counts, to_wide, unpivot_counts, with_totals
 from tracewalk.operators.spatial import Options
 from tracewalk.plans.work import shared_folder, written
 from tracewalk.sources import traces
 from tracewalk.sources.traces import DAY, Trace, event_trace, line_trace, order_trace, table
 
-SIX_HOURS = DAY // 4
+#: Minutes of the cycles of events and of the durations asked for.
+QUARTER, DURATIONS = 15, (15, 30, 75, 450)
 FIXED = Options(k=3, l=4)
 
 
@@ -63,9 +64,16 @@ def w_cycle_groups(spark, sf_dir):
 
 
 def w_lun_day(spark, sf_dir):
+    """Accesses of each volume by hour on the first whole day of the trace."""
     t = event_trace(spark, sf_dir, traces.QUARTER_HOUR)
-    # hours of the day over all days: slot = hour, volumes apart
-    return t.cells.groupBy("lun", F.floor((F.col("cycle") % 96) / 4).cast("long").alias("hour"), "pattern").agg(F.sum("cnt").alias("cnt"))
+    day = t.cells.agg((F.ceil(F.min("cycle") / 96) * 96).cast("long")).first()[0] or 0
+    return placement.lun_activity(t.cells, day, 96, 4).withColumnRenamed("slot", "hour")
+
+
+def w_totals(spark, sf_dir):
+    """Random and sequential totals of every extent."""
+    t = line_trace(spark, sf_dir)
+    return with_totals(wide_of(t), {"random": (0, 1), "sequential": (2, 3)}).select("cycle", "extent", "random", "sequential")
 
 
 def w_structure_edges(spark, sf_dir):
@@ -158,6 +166,26 @@ def w_walk_pairs_l4(spark, sf_dir):
     return _walk_pairs(spark, sf_dir, 4)
 
 
+def w_cosine_pairs(spark, sf_dir):
+    """The cosine form within volumes."""
+    t = line_trace(spark, sf_dir)
+    scores = _within_volume(walk.factors_of(wide_of(t), t.m, l=4, form="cosine"), t.m)
+    return scores.select("cycle", F.col("u_lun").alias("lun"), "u_extent", "v_extent", r6("score").alias("score"))
+
+
+def w_largest_scores(spark, sf_dir):
+    """Scores as shares of the month's largest: how many reach a half."""
+    t = line_trace(spark, sf_dir)
+    scaled = walk.normalise(walk.pair_scores(walk.factors_of(wide_of(t), t.m, l=2), t.m))
+    return scaled.groupBy("cycle").agg(F.count_if(F.round("score", 9) >= 0.5).alias("half"), F.count("*").alias("pairs"))
+
+
+def w_pairs_above(spark, sf_dir):
+    """Pairs whose score reaches a threshold, by blocks that can."""
+    t = line_trace(spark, sf_dir)
+    return walk.pairs_above(walk.factors_of(wide_of(t), t.m, l=4), t.m, 0.0100003).select("cycle", "u_extent", "v_extent", r6("score").alias("score"))
+
+
 def w_top_neighbours(spark, sf_dir):
     t = line_trace(spark, sf_dir)
     return walk.top_neighbours(walk.factors_of(wide_of(t), t.m, l=2), t.m, 3).select("cycle", "u_extent", "v_extent", F.col("rank").cast("long").alias("rank"), r6("score").alias("score"))
@@ -276,6 +304,32 @@ def w_spatial_round2(spark, sf_dir):
     return placed.select("cycle", "extent", F.col("cluster").cast("long").alias("cluster"), r6("score").alias("score"))
 
 
+def w_start_weights_round1(spark, sf_dir):
+    """One round from start weights that the user gives."""
+    t = line_trace(spark, sf_dir)
+    wide, o = wide_of(t), Options(k=3, l=4, alpha0=(2.0, 1.0, 0.5, 0.5))
+    alpha = spatial.start_weights(wide, t.m, o)
+    placed, _, _ = spatial.one_round(wide, t.m, spatial.first_centroids(wide, t.m, o), alpha, o)
+    return placed.select("cycle", "extent", F.col("cluster").cast("long").alias("cluster"), r6("score").alias("score"))
+
+
+def w_spatial_one_pattern(spark, sf_dir):
+    """Clusters by one pattern alone, for each pattern: nearly all of the weight on it and no learning."""
+    t = line_trace(spark, sf_dir)
+    wide, out = written(wide_of(t), "wide"), {}
+    for i, p in enumerate(t.patterns):
+        alpha = tuple(t.m - 0.03 * (t.m - 1) if i == j else 0.03 for j in range(t.m))
+        out[p] = spatial.spatial_clusters(wide, t.m, Options(alpha0=alpha, learn=False)).trace.groupBy("t").agg(F.avg("objective").alias("objective"), F.count("*").alias("cycles"))
+    return stacked(out, "pattern")
+
+
+def w_near_maxima(spark, sf_dir):
+    """Extents denser than their three most similar ones."""
+    t = line_trace(spark, sf_dir)
+    dense = spatial.extent_density(walk.factors_of(wide_of(t), t.m, l=4), t.m)
+    return spatial.neighbourhood_maxima(dense, t.m, 3).select("cycle", "extent", "is_max")
+
+
 def w_cluster_profile(spark, sf_dir):
     t, placed, _, _, _ = _rounds(spark, sf_dir, 1)
     return spatial.cluster_profile(placed, t.m).select("cycle", F.col("cluster").cast("long").alias("cluster"), "size", *(r6(f"mean_{i}").alias(f"mean_{i}") for i in range(t.m)), r6("diversity").alias("diversity"))
@@ -361,6 +415,25 @@ def w_entropy(spark, sf_dir):
     return temporal.pattern_entropy(t.cells, labels, t.patterns).select("pattern", r6("entropy").alias("entropy"))
 
 
+def w_cycle_objective(spark, sf_dir):
+    """Mean similarity inside and between fixed clusters of cycles (cycle mod 3), and the objective."""
+    parts = {}
+    for name, t in three(spark, sf_dir).items():
+        mass = temporal.cycle_cluster_similarity(_unified(t), t.cells.select("cycle").distinct().withColumn("cluster", F.col("cycle") % 3))
+        inside, between = (F.sum(F.when((F.col("p") == F.col("q")) == same, F.col("sim")).otherwise(0.0)) for same in (True, False))
+        parts[name] = mass.agg(inside.alias("inside"), between.alias("between")).select(r6("inside").alias("inside"), r6("between").alias("between"), r6(F.col("inside") / F.col("between")).alias("objective"))
+    return stacked(parts)
+
+
+def w_beta_update(spark, sf_dir):
+    """Pattern weights after one update from the entropies of fixed clusters (cycle mod 3)."""
+    t = order_trace(spark, sf_dir)
+    labels = t.cells.select("cycle").distinct().withColumn("cluster", F.col("cycle") % 3)
+    found = {r["pattern"]: r["entropy"] for r in temporal.pattern_entropy(t.cells, labels, t.patterns).collect()}
+    beta = temporal.update_beta(found, {p: 1 / len(t.patterns) for p in t.patterns})
+    return spark.createDataFrame([(p, round(b, 6)) for p, b in beta.items()], "pattern string, beta double")
+
+
 def w_cycle_density(spark, sf_dir):
     t = line_trace(spark, sf_dir)
     return temporal.cycle_density(_unified(t)).select("cycle", r6("density").alias("density"))
@@ -398,7 +471,9 @@ def w_quality_fixed(spark, sf_dir):
 
 
 def quality_table(t: Trace, ks: tuple[int, ...], form: str = "cosine") -> DataFrame:
-    """method, k, dunn, dbi: mean indices of the three methods over the cycles, all judged on the same factors.
+    """method, k, dunn (sums of similarities), dunn_mean (means), infinite (share of cycles with nothing between clusters, left out of both), dbi:
+
+    mean indices of the three methods over the cycles, all judged on the same factors.
 
     Every method and k is a trial of its own; a trial's cycle is a cycle of its own, so that all are judged in one pass.
     """
@@ -420,26 +495,80 @@ def quality_table(t: Trace, ks: tuple[int, ...], form: str = "cosine") -> DataFr
     many = len(trials)
     own = lambda df: df.withColumn("cycle", F.col("cycle") * many + F.col("trial"))
     placed = own(factors.join(written(labels, "labels"), list(KEY)))
-    both = quality.dunn(placed, t.m, "mean").join(quality.dbi(placed, own(heads), t.m), "cycle", "left")
-    mean = both.groupBy((F.col("cycle") % many).cast("int").alias("trial")).agg(F.avg(F.when(F.col("dunn") < float("inf"), F.col("dunn"))).alias("dunn"), F.avg("dbi").alias("dbi"))
+    both = quality.dunn(placed, t.m).join(quality.dunn(placed, t.m, "mean").withColumnRenamed("dunn", "dunn_mean"), "cycle").join(quality.dbi(placed, own(heads), t.m), "cycle", "left")
+    finite = lambda c: F.avg(F.when(F.col(c) < float("inf"), F.col(c))).alias(c)
+    mean = both.groupBy((F.col("cycle") % many).cast("int").alias("trial")).agg(finite("dunn"), finite("dunn_mean"), F.avg((F.col("dunn") == float("inf")).cast("double")).alias("infinite"), F.avg("dbi").alias("dbi"))
     names = wide.sparkSession.createDataFrame(trials, "trial int, method string, k int")
-    return mean.join(F.broadcast(names), "trial").select("method", "k", "dunn", "dbi")
+    return mean.join(F.broadcast(names), "trial").select("method", "k", "dunn", "dunn_mean", "infinite", "dbi")
 
 
 def w_quality_spatial_k(spark, sf_dir):
     return stacked({name: quality_table(t, (2, 3, 4, 5, 6, 7, 8)) for name, t in (("orders", order_trace(spark, sf_dir)), ("events", event_trace(spark, sf_dir)))})
 
 
-def w_quality_temporal_k(spark, sf_dir):
-    t, out = order_trace(spark, sf_dir), None
+def cycle_quality_table(t: Trace, ks: tuple[int, ...]) -> DataFrame:
+    """method, k, dunn, dunn_mean, dbi of partitions of cycles: learnt, by K-Medoids on attribute similarity and by K-Means, all judged on the blended similarity with equal weights."""
     sims = written(_cycle_sims(t), "cycle-sims")
-    for k in (2, 4, 8):
-        for name, learn in (("graph", True), ("kmedoids", False)):
-            got = temporal.temporal_clusters(t.cells, t.patterns, k=k, learn=learn, sims=sims)
-            sim = temporal.cycle_similarity(sims, got.beta)
-            part = quality.cycle_dunn(sim, got.labels).join(quality.cycle_dbi(sim, got.labels, got.centroids)).select(F.lit(name).alias("method"), F.lit(k).alias("k"), "dunn", "dbi")
-            out = part if out is None else out.unionByName(part)
-    return out
+    rows = baselines.cycle_baselines(t.cells, ks)
+    labels, heads = rows.select("method", "k", "cycle", "cluster"), rows.where("is_head").select("method", "k", "cycle", "cluster")
+    for k in ks:
+        got = temporal.temporal_clusters(t.cells, t.patterns, k=k, sims=sims)
+        mark = lambda df, n=k: df.select(F.lit("graph").alias("method"), F.lit(n).alias("k"), "cycle", "cluster")
+        labels, heads = labels.unionByName(mark(got.labels)), heads.unionByName(mark(got.centroids))
+    labels, heads = written(labels, "cycle-labels"), written(heads, "cycle-heads")
+    return cycle_indices(temporal.cycle_similarity(sims, {p: 1 / len(t.patterns) for p in t.patterns}), labels, heads, ("method", "k"))
+
+
+def cycle_indices(sim: DataFrame, labels: DataFrame, heads: DataFrame, by: tuple[str, ...]) -> DataFrame:
+    sim = written(sim, "blended")
+    parts = [quality.cycle_dunn(sim, labels, by), quality.cycle_dunn(sim, labels, by, "mean").withColumnRenamed("dunn", "dunn_mean"), quality.cycle_dbi(sim, labels, heads, by)]
+    return parts[0].join(parts[1], list(by)).join(parts[2], list(by))
+
+
+def w_quality_temporal_k(spark, sf_dir):
+    return stacked({name: cycle_quality_table(t, (2, 3, 4, 5, 6, 7, 8)) for name, t in (("orders", order_trace(spark, sf_dir)), ("events", event_trace(spark, sf_dir)))})
+
+
+def w_quality_cycles_fixed(spark, sf_dir):
+    """Indices of two fixed partitions of cycles (cycle mod 3 and mod 2) with the least cycles as centroids."""
+    parts = {}
+    for name, t in (("orders", order_trace(spark, sf_dir)), ("events", event_trace(spark, sf_dir))):
+        cycles = t.cells.select("cycle").distinct()
+        labels = cycles.select(F.explode(F.array(F.lit(2), F.lit(3))).alias("k"), "cycle").withColumn("cluster", F.col("cycle") % F.col("k"))
+        heads = labels.groupBy("k", "cluster").agg(F.min("cycle").alias("cycle"))
+        parts[name] = cycle_indices(_unified(t), labels, heads, ("k",)).select(F.col("k").cast("long").alias("k"), r6("dunn").alias("dunn"), r6("dunn_mean").alias("dunn_mean"), r6("dbi").alias("dbi"))
+    return stacked(parts)
+
+
+def w_cycle_attributes(spark, sf_dir):
+    """Attribute similarity and inner product of every pair of cycles: what the baselines of cycles rest on."""
+    return stacked({name: baselines.cycle_pairs(t.cells).select("i", "j", r6("alike").alias("alike"), r6("dot").alias("dot")) for name, t in (("orders", order_trace(spark, sf_dir)), ("events", event_trace(spark, sf_dir)))})
+
+
+def w_cycle_baselines(spark, sf_dir):
+    """Labels of K-Medoids and K-Means of cycles."""
+    t = order_trace(spark, sf_dir)
+    return baselines.cycle_baselines(t.cells, (3,)).select("method", "cycle", "cluster", "is_head")
+
+
+def w_cost_split(spark, sf_dir):
+    """Operations of each part of the clustering of every month."""
+    from tracewalk.plans.efficiency import cost_breakdown
+
+    t = line_trace(spark, sf_dir)
+    wide = wide_of(t)
+    size = wide.groupBy("cycle").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+    got = spatial.spatial_clusters(wide, t.m, Options(max_iter=2))
+    return cost_breakdown(got.trace.groupBy("cycle").agg(F.max("t").alias("t")), size, t.m)
+
+
+def w_walks_agree(spark, sf_dir):
+    """Clusters by plain and accelerated walks on whole matrices and on the factored form: Rand index of each pair over all months."""
+    t = line_trace(spark, sf_dir)
+    wide = written(wide_of(t), "wide")
+    plain, fast, factored = (written(spatial.spatial_clusters(wide, t.m, Options(walk=x, max_iter=3)).assign, "labels") for x in ("dense_power", "dense_series", "series"))
+    key = lambda df: df.withColumn("cluster", F.concat_ws(":", "cycle", "cluster"))
+    return stacked({name: quality.rand_index(key(plain), key(other), list(KEY)).select(r6("rand").alias("rand")) for name, other in (("accelerated", fast), ("factored", factored))}, "walk")
 
 
 def w_efficiency(spark, sf_dir):
@@ -452,10 +581,10 @@ def w_efficiency(spark, sf_dir):
 
 
 def _temps(spark, sf_dir) -> dict[str, tuple[DataFrame, int, int]]:
-    """Temperature, cycles of a window and extents of two traces."""
-    events, lines = event_trace(spark, sf_dir, SIX_HOURS), line_trace(spark, sf_dir)
+    """Temperature, cycles of a window and extents of two traces: quarter hours in days, months in years."""
+    events, lines = event_trace(spark, sf_dir, traces.QUARTER_HOUR), line_trace(spark, sf_dir)
     one = lambda t, n: (hotspot.temperature(wide_of(t), t.patterns), n, t.cells.select("lun", "extent").distinct().count())
-    return {"events": one(events, 4), "lineitem": one(lines, 12)}
+    return {"events": one(events, 96), "lineitem": one(lines, 12)}
 
 
 def _hot(spark, sf_dir) -> dict[str, tuple[DataFrame, int]]:
@@ -472,7 +601,7 @@ def w_hot_burstiness(spark, sf_dir):
 
 def w_duration_share(spark, sf_dir):
     h, _ = _hot(spark, sf_dir)["events"]
-    return hotspot.duration_share(h, 360, (300, 450, 800, 1200)).select("pattern", "minutes", r6("share").alias("share"))
+    return hotspot.duration_share(h, QUARTER, DURATIONS).select("pattern", "minutes", r6("share").alias("share"))
 
 
 def w_longest_run(spark, sf_dir):
@@ -504,6 +633,37 @@ def w_temperature_clusters(spark, sf_dir):
     return hotspot.temperature(wide, t.patterns, "cluster", got.assign).groupBy("pattern", "temp").agg(F.count("*").alias("cells"))
 
 
+def _cluster_temps(spark, sf_dir) -> dict[str, tuple[DataFrame, int, int, int]]:
+    """Temperatures by learnt clusters, cycles of a window, extents and minutes of a cycle of two traces."""
+    out = {}
+    for name, t, n, minutes in (("events", event_trace(spark, sf_dir, traces.QUARTER_HOUR), 96, QUARTER), ("lineitem", line_trace(spark, sf_dir), 12, 30 * 24 * 60)):
+        wide = written(wide_of(t), "wide")
+        got = spatial.spatial_clusters(wide, t.m, Options(form="cosine"))
+        out[name] = (written(hotspot.temperature(wide, t.patterns, "cluster", got.assign), "temps"), n, t.cells.select("lun", "extent").distinct().count(), minutes)
+    return out
+
+
+def w_hot_clusters_population(spark, sf_dir):
+    """Population of hotspots where the hot extents of a cycle are those of its hottest learnt cluster."""
+    return stacked({k: hotspot.population_size(hotspot.hot_occurrences(t, n), size) for k, (t, n, size, _) in _cluster_temps(spark, sf_dir).items()})
+
+
+def w_hot_clusters_duration(spark, sf_dir):
+    return stacked({k: hotspot.duration_share(hotspot.hot_occurrences(t, n), minutes, DURATIONS) for k, (t, n, _, minutes) in _cluster_temps(spark, sf_dir).items()})
+
+
+def w_temperature_fixed(spark, sf_dir):
+    """Temperatures by the rank of fixed clusters (extent mod 3)."""
+    t = line_trace(spark, sf_dir)
+    wide = wide_of(t)
+    fixed = wide.select(*KEY, (F.col("extent") % 3).cast("int").alias("cluster"))
+    return hotspot.temperature(wide, t.patterns, "cluster", fixed).groupBy("cycle", "pattern", "temp").agg(F.count("*").alias("cells"))
+
+
+def w_hot_skew(spark, sf_dir):
+    return stacked({k: hotspot.hot_skew(h).select("pattern", F.round("skew", 5).alias("skew")) for k, (h, _) in _hot(spark, sf_dir).items()})
+
+
 def w_temperature_binned(spark, sf_dir):
     t = line_trace(spark, sf_dir)
     return hotspot.temperature(wide_of(t), t.patterns, "binned").groupBy("pattern", "temp").agg(F.count("*").alias("cells"))
@@ -511,7 +671,7 @@ def w_temperature_binned(spark, sf_dir):
 
 def w_placement(spark, sf_dir):
     h, n = _hot(spark, sf_dir)["events"]
-    share = hotspot.duration_share(h, 360, (450,))
+    share = hotspot.duration_share(h, QUARTER, (30,))
     return placement.placement_advice(hotspot.population_size(h, n), share, ("view", "click")).select("pattern", r6("pct").alias("pct"), r6("share").alias("share"), "advice")
 
 
@@ -615,6 +775,24 @@ def w_kmeans(spark, sf_dir):
     return baselines.baseline_clusters(wide_of(t), t.m, 3, "kmeans")
 
 
+def w_kmedoids_round1(spark, sf_dir):
+    """Assignment of every extent to its month's densest ones by attribute similarity."""
+    t = line_trace(spark, sf_dir)
+    return baselines.baseline_clusters(wide_of(t), t.m, 3, "kmedoids", 1).select("cycle", "extent", F.col("cluster").cast("long").alias("cluster"))
+
+
+def w_kmeans_round1(spark, sf_dir):
+    """Assignment of every extent to the seeds of its month, which spread by total count."""
+    t = line_trace(spark, sf_dir)
+    return baselines.baseline_clusters(wide_of(t), t.m, 3, "kmeans", 1).select("cycle", "extent", F.col("cluster").cast("long").alias("cluster"))
+
+
+def w_row_distance(spark, sf_dir):
+    """Similarity by the Euclidean distance of count vectors, within volumes."""
+    t = line_trace(spark, sf_dir)
+    return _own_volume(baselines.row_similarity(wide_of(t), t.m, "euclid"), "sim")
+
+
 def w_kmeans_embeddings(spark, sf_dir):
     """Agreement of distributed K-Means on embeddings with their labels."""
     e = table(spark, sf_dir, "embeddings")
@@ -649,26 +827,64 @@ def w_histogram_cube(spark, sf_dir):
 # --- series, repair, parametric ------------------------------------------------------------------------------------
 
 
+def _transitions(spark, sf_dir, share: float = 0.64) -> dict[int, np.ndarray]:
+    """The pattern-to-pattern matrix of every month (rows of active patterns sum to 1), times a share below 1."""
+    t = line_trace(spark, sf_dir)
+    out = {}
+    for r in walk.kernel_sums(wide_of(t), t.m).select("cycle", "totals", "cross").collect():
+        b = np.zeros((t.m, t.m))
+        b[np.triu_indices(t.m)] = r["cross"]
+        b = np.triu(b) + np.triu(b, 1).T
+        out[r["cycle"]] = share * matrix.safe_divide(b, np.array(r["totals"], float)[:, None])
+    return out
+
+
 def w_series_identity(spark, sf_dir):
-    """Largest gap between the finite series and the summed powers, by length."""
-    rng = np.random.default_rng(5)
-    a = rng.normal(size=(5, 5))
-    a *= 0.8 / np.abs(np.linalg.eigvals(a)).max()
-    rows = [(l, bool(np.abs(matrix.finite_series(a, l) - matrix.series_inverse(a, l)).max() < 1e-9)) for l in range(1, 10)]
-    return spark.createDataFrame(rows, "l long, equal boolean")
+    """The finite series of each month's transition matrix, by length, and the infinite one (-1): entries (i, j) summed with weights i * j."""
+    rows, place = [], np.arange(1, 5)
+    for cycle, b in _transitions(spark, sf_dir).items():
+        if matrix.is_convergent(b):
+            rows += [(cycle, l, round(float(place @ matrix.finite_series(b, l) @ place), 6)) for l in (1, 2, 3)]
+            rows.append((cycle, -1, round(float(place @ matrix.series_inverse(b) @ place), 6)))
+    return spark.createDataFrame(rows, "cycle long, l long, total double")
 
 
 def w_repair(spark, sf_dir):
-    bad = np.array([[1.0, -1.0], [-1.0, 1.0]])
-    good = matrix.full_rank(bad)
-    return spark.createDataFrame([(int(np.linalg.matrix_rank(bad)), int(np.linalg.matrix_rank(good, tol=1e-12)), round(matrix.frobenius_gap(bad, good), 12))], "rank_before long, rank_after long, gap double")
+    """Each month's matrix with its last row replaced by its first one, repaired: ranks and the gap to it."""
+    rows = []
+    for cycle, b in _transitions(spark, sf_dir).items():
+        bad = b.copy()
+        bad[-1] = bad[0]
+        good = matrix.full_rank(bad)
+        rows.append((cycle, int(np.linalg.matrix_rank(bad, tol=1e-10)), int(np.linalg.matrix_rank(good, tol=1e-10)), bool(matrix.frobenius_gap(bad, good) < 1e-7)))
+    return spark.createDataFrame(rows, "cycle long, rank_before long, rank_after long, near boolean")
+
+
+def _pattern_sums(spark, sf_dir) -> list:
+    """pattern, f, g: mean one-pattern similarity inside and between fixed clusters (extent mod 3), summed over months."""
+    t = line_trace(spark, sf_dir)
+    sums = t.cells.withColumn("cluster", F.col("extent") % 3).groupBy("cycle", "pattern", "cluster").agg(F.count("*").alias("n"), F.sum("cnt").alias("s"))
+    total = sums.groupBy("cycle", "pattern").agg(F.sum("s").alias("e"))
+    left, right = (sums.select("cycle", "pattern", *(F.col(c).alias(f"{x}_{c}") for c in ("cluster", "n", "s"))) for x in "pq")
+    pairs = left.join(right, ["cycle", "pattern"]).join(total, ["cycle", "pattern"]).withColumn("sim", F.col("q_s") / F.col("e") / F.col("q_n"))
+    inside = F.col("p_cluster") == F.col("q_cluster")
+    return pairs.groupBy("pattern").agg(F.sum(F.when(inside, F.col("sim")).otherwise(0.0)).alias("f"), F.sum(F.when(inside, 0.0).otherwise(F.col("sim"))).alias("g")).orderBy("pattern").collect()
 
 
 def w_parametric(spark, sf_dir):
-    f, g = np.array([3.0, 1.0, 2.0]), np.array([2.0, 0.5, 2.5])
-    gamma, weight, rounds = parametric.optimal_ratio(f, g)
-    curve = parametric.parametric_gap(spark, f, g, [x / 4 for x in range(13)])
-    return parametric.check_parametric(curve).select("decreasing", "convex", F.col("roots").cast("long").alias("roots"), F.lit(gamma).alias("gamma"))
+    """The gap curve of inside less gamma times between similarity over all weights."""
+    rows = _pattern_sums(spark, sf_dir)
+    f, g = (np.array([r[c] for r in rows]) for c in "fg")
+    return parametric.parametric_gap(spark, f, g, [x / 16 for x in range(17)]).select("gamma", r6("gap").alias("gap"))
+
+
+def w_parametric_optimum(spark, sf_dir):
+    """The greatest quotient by root search, its best pattern, and the properties of the curve."""
+    rows = _pattern_sums(spark, sf_dir)
+    f, g = (np.array([r[c] for r in rows]) for c in "fg")
+    gamma, weight, _ = parametric.optimal_ratio(f, g)
+    curve = parametric.parametric_gap(spark, f, g, [x / 16 for x in range(17)])
+    return parametric.check_parametric(curve).select("decreasing", "convex", F.col("roots").cast("long").alias("roots"), F.lit(round(gamma, 6)).alias("gamma"), F.lit(rows[int(weight.argmax())]["pattern"]).alias("pattern"))
 
 
 # --- streaming -----------------------------------------------------------------------------------------------------
@@ -800,4 +1016,93 @@ def op_sql_recursive(spark, sf_dir):
         SELECT p, q, CAST(min(d) AS BIGINT) AS steps FROM reach GROUP BY p, q""")
 
 
+def op_lateral_orders(spark, sf_dir):
+    """Number and largest price of each nation's orders, by a lateral subquery."""
+    for name in ("nation", "customer", "orders"):
+        table(spark, sf_dir, name).createOrReplaceTempView(f"tw_{name}")
+    return spark.sql("""
+        SELECT n.n_name, t.n, t.top FROM tw_nation n, LATERAL (
+          SELECT count(*) AS n, max(o.o_totalprice) AS top FROM tw_customer c JOIN tw_orders o ON o.o_custkey = c.c_custkey WHERE c.c_nationkey = n.n_nationkey) t""")
+
+
+def op_map_profile(spark, sf_dir):
+    """Each address's counts as a map from pattern to count, and what map functions make of it."""
+    each = event_trace(spark, sf_dir).cells.groupBy("extent", "pattern").agg(F.sum("cnt").alias("cnt"))
+    profile = each.groupBy("extent").agg(F.map_from_entries(F.collect_list(F.struct("pattern", "cnt"))).alias("m"))
+    share = F.transform_values("m", lambda k, v: v / F.aggregate(F.map_values("m"), F.lit(0.0), lambda a, x: a + x))
+    return profile.select("extent", F.size("m").cast("long").alias("patterns"), r6(F.try_element_at(share, F.lit("view"))).alias("view_share"), F.array_join(F.array_sort(F.map_keys(F.map_filter("m", lambda k, v: v >= 2))), ",").alias("often"))
+
+
+def op_multisets(spark, sf_dir):
+    """Rows of one kind beyond, and in common with, those of another, with repeats."""
+    e = table(spark, sf_dir, "events")
+    views, clicks = (e.where(F.col("event_type") == k).select("user_id") for k in ("view", "click"))
+    return stacked({"except": views.exceptAll(clicks), "intersect": views.intersectAll(clicks)}, "kind").groupBy("kind", "user_id").agg(F.count("*").alias("n"))
+
+
+def op_window_more(spark, sf_dir):
+    """Cumulative distribution, third value and a time range frame."""
+    e = table(spark, sf_dir, "events")
+    by_value = Window.partitionBy("event_type").orderBy("value")
+    in_time = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    last_day = Window.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(-DAY, 0)
+    return e.select("event_id", r6(F.cume_dist().over(by_value)).alias("cd"), F.nth_value("event_id", 3).over(in_time).alias("third"), F.count("*").over(last_day).alias("day"))
+
+
+def op_json_parts(spark, sf_dir):
+    """Properties by a schema and as a variant, and back to text."""
+    e = table(spark, sf_dir, "events").select("event_type", "props", F.from_json("props", "k bigint").alias("p"), F.try_parse_json("props").alias("v"))
+    back = F.from_json(F.to_json("p"), "k bigint")["k"]
+    return e.groupBy("event_type").agg(F.sum("p.k").alias("k"), F.sum(F.try_variant_get("v", "$.k", "bigint")).alias("k_variant"), F.sum(back).alias("k_back"))
+
+
+def op_active_months(spark, sf_dir):
+    """Every month from an address's first to its last one, by a table function."""
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="cycle: bigint")
+    class Months:
+        def eval(self, first: int, last: int):
+            for cycle in range(first, last + 1):
+                yield (cycle,)
+
+    spark.udtf.register("tw_months", Months)
+    line_trace(spark, sf_dir).cells.groupBy("extent").agg(F.min("cycle").alias("a"), F.max("cycle").alias("b")).createOrReplaceTempView("tw_spans")
+    return spark.sql("SELECT m.cycle, count(*) AS extents FROM tw_spans, LATERAL tw_months(a, b) m GROUP BY m.cycle")
+
+
+def op_cogroup_volumes(spark, sf_dir):
+    """Volumes of two traces side by side: cells of each, and the share of the larger one."""
+    import pandas as pd
+
+    lines, orders = (t.cells.select("lun", "cnt") for t in (line_trace(spark, sf_dir), order_trace(spark, sf_dir)))
+
+    def both(key, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({"lun": [key[0]], "lines": [len(a)], "orders": [len(b)], "cnt": [float(a["cnt"].sum() + b["cnt"].sum())]})
+
+    return lines.groupBy("lun").cogroup(orders.groupBy("lun")).applyInPandas(both, "lun string, lines long, orders long, cnt double")
+
+
+def op_join_hints(spark, sf_dir):
+    """One join by each physical strategy."""
+    orders, customer = table(spark, sf_dir, "orders"), table(spark, sf_dir, "customer")
+    one = lambda hint: orders.join(customer.hint(hint), F.col("o_custkey") == F.col("c_custkey")).groupBy("c_mktsegment").agg(F.count("*").alias("n"))
+    return stacked({h: one(h) for h in ("broadcast", "merge", "shuffle_hash")}, "hint")
+
+
+def op_sketches(spark, sf_dir):
+    """Distinct users of each kind, exactly and by a mergeable sketch of each day (within a tenth)."""
+    e = table(spark, sf_dir, "events")
+    daily = e.groupBy("event_type", F.to_date("ts").alias("d")).agg(F.hll_sketch_agg("user_id").alias("s"))
+    merged = daily.groupBy("event_type").agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("about"))
+    exact = e.groupBy("event_type").agg(F.count_distinct("user_id").alias("n"))
+    return exact.join(merged, "event_type").select("event_type", "n", (F.abs(F.col("about") - F.col("n")) <= 0.1 * F.col("n")).alias("near"))
+
+
+def op_filters(spark, sf_dir):
+    """Regular expressions, sets of patterns and null-safe equality in one filter."""
+    e = table(spark, sf_dir, "events").withColumn("odd", F.when(F.col("event_id") % 3 > 0, F.col("event_id") % 2))
+    return e.where(F.col("event_type").rlike("^(c|p).*") & F.col("event_type").isin("click", "purchase", "view") & ~F.col("odd").eqNullSafe(F.lit(1))).groupBy("event_type", "odd").agg(F.count("*").alias("n"))
+
+
 ALL = {name: f for name, f in list(globals().items()) if callable(f) and (name.startswith("w_") or name.startswith("op_"))}
