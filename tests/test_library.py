@@ -9,7 +9,7 @@ from tracewalk.operators.cells import compress, to_wide, unpivot_counts
 from tracewalk.plans import oracles, workloads
 from tracewalk.sources import traces
 
-QUICK = ["w_trace_summary", "w_structure_edges", "w_case_1", "w_walk_pairs_l4", "w_spatial_round1", "w_cycle_unified", "w_entropy", "w_hot_population", "w_hot_moves", "w_quality_fixed", "w_bins_width", "w_stream_cells", "op_window_functions", "op_rollup_lun"]
+QUICK = ["w_trace_summary", "w_structure_edges", "w_case_1", "w_case_2", "w_case_3", "w_case_4", "w_table1", "w_paths", "w_efficiency", "w_walk_pairs_l4", "w_spatial_round1", "w_cycle_unified", "w_entropy", "w_hot_population", "w_hot_moves", "w_quality_fixed", "w_bins_width", "w_stream_cells", "op_window_functions", "op_rollup_lun"]
 
 
 def plain(rows, names):
