@@ -174,6 +174,20 @@ def test_every_notice_of_a_block():
     assert found(" ".join(TEMPLATES.values())) == set(TEMPLATES) - {"Apache-2.0"} or found(" ".join(TEMPLATES.values())) == set(TEMPLATES)
 
 
+def test_licenses_are_searched_by_compression():
+    """A template that saves no bytes as a dictionary is never compared by its wording; every notice lies whole in a part that it makes smaller."""
+    scanner = LicenseScanner()
+    around = "words of some other matter stand here in a row ".split() * 40
+    for name in scanner.names:
+        have = around[:301] + scanner.words[name] + around[:200]
+        parts = scanner.candidates(have)[name]
+        assert any(a <= 301 and 301 + len(scanner.words[name]) <= b for a, b in parts), name
+    scanner.search = dict.fromkeys(scanner.names, scanner.alone)  # no dictionaries, no candidates
+    compared = []
+    scanner.differences = lambda *a: compared.append(a)
+    assert not any(scanner.find(x) for x in TEMPLATES.values()) and not compared
+
+
 def test_url_scores_equal_unhashed_models(spark):
     """More contexts than a table of 2^18 slots can tell apart."""
     import random
