@@ -233,3 +233,18 @@ def test_suffix_of_a_page_decides(spark):
     got = {r["page_id"]: r for r in identify_pages(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
     assert len(got) == len(rows) and got[0]["language"] == "de" and got[1]["language"] == "fr"
     assert got[100]["text_language"] == got[101]["text_language"] and (got[100]["language"], got[101]["language"]) == ("de", "fr")
+
+
+def test_languages_need_no_workers_of_another_kind(spark, odd, monkeypatch):
+    """Executors hold the workers of Arrow batches alone: no rows go through an RDD, and the workers' path is set before the first task."""
+    from pyspark import SparkContext
+
+    from tracewalk.session import ROOT
+
+    def refused(*a, **b):
+        raise AssertionError("rows of a list need Python workers of another kind")
+
+    monkeypatch.setitem(spark.sparkContext.environment, "PYTHONPATH", "/elsewhere")
+    monkeypatch.setattr(SparkContext, "parallelize", refused)
+    assert identify(odd).count() == odd.count()
+    assert ROOT in spark.sparkContext.environment["PYTHONPATH"]

@@ -26,7 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from tracewalk.llm.common import bounded, steps, text_bytes, written
+from tracewalk.llm.common import bounded, steps, text_batches, text_bytes, written
 
 BITS, EVIDENCE, HOST_WEIGHT, MIN_CONFIDENCE = 16, 40.0, 20.0, 0.5
 _PRIMARY = r"^([a-z]{2,3})(?:[-_].*)?$"
@@ -83,6 +83,7 @@ def _text_evidence(logp: np.ndarray, data: np.ndarray, offsets: np.ndarray) -> t
 
 def identify(df: DataFrame, text: str = "text", declared: str = "lang", host: str = "source", suffix: Column | None = None, wanted: list[str] | None = None, most_languages: int = 256, most_values: int = 20_000, min_confidence: float = MIN_CONFIDENCE, host_rows: int = 200_000) -> DataFrame:
     """df with language, confidence (of the posterior), text_language and accepted; rows stay where they are."""
+    text_batches(df.sparkSession)
     names = [c for c in df.columns if c not in ("language", "confidence", "text_language", "accepted")]
     suffix = F.lit(None).cast("string") if suffix is None else suffix
     own = [f"c{i}" for i in range(len(names))]  # no name of df can clash with one used here
@@ -121,7 +122,8 @@ def identify(df: DataFrame, text: str = "text", declared: str = "lang", host: st
     by_suffix = {v: np.exp(n) * prior for v, n in suffixes.items()}
     by_suffix = {v: p / p.sum() for v, p in by_suffix.items()}
     total = lambda c: F.aggregate(c, F.lit(0.0), lambda a, x: a + x)
-    rests = df.sparkSession.createDataFrame([(v, p.tolist()) for v, p in by_suffix.items()], "s_suffix string, rest array<double>")
+    # as an Arrow table: rows of a list go through Python workers of another kind, which the executors would hold beside those of the batches
+    rests = df.sparkSession.createDataFrame(pa.table({"s_suffix": pa.array(list(by_suffix), pa.string()), "rest": pa.array([p.tolist() for p in by_suffix.values()], pa.list_(pa.float64()))}))
     hosts = table("host", "suffix").join(F.broadcast(rests), F.col("suffix").eqNullSafe(F.col("s_suffix")), "left").withColumn("rest", F.coalesce("rest", numbers(prior)))
     hosts = hosts.withColumn("host_prior", F.zip_with("n", "rest", lambda n, p: n + HOST_WEIGHT * p))
     hosts = hosts.select(F.col("host").alias("h_host"), F.col("suffix").alias("h_suffix"), F.transform("host_prior", lambda x: F.log(x / total(F.col("host_prior")))).alias("host_prior"))
